@@ -15,6 +15,12 @@ def tokenizer_file(name: str) -> str:
     return _tokenizer_assets.path(name)
 
 
+def op1_substring_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from planreuse.llm.substring_dedup import remove_repeats
+
+    return remove_repeats(table(spark, sf_dir, "documents"), with_text=False).drop("kept")
+
+
 def op3_sentencepiece(spark: SparkSession, sf_dir: str) -> DataFrame:
     from planreuse.llm.sentence_pieces import encode_documents
 
@@ -28,6 +34,7 @@ def op9_decontamination(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
+    "op1_substring_dedup": op1_substring_dedup,
     "op3_sentencepiece": op3_sentencepiece,
     "op9_decontamination": op9_decontamination,
 }
