@@ -27,6 +27,19 @@ def op3_sentencepiece(spark: SparkSession, sf_dir: str) -> DataFrame:
     return encode_documents(table(spark, sf_dir, "documents"), tokenizer_file("piece_bpe_32k.model"), digest_only=True)
 
 
+def op4_toxicity(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from planreuse.llm.toxicity import learn, score_documents
+
+    docs = table(spark, sf_dir, "documents")
+    return score_documents(docs, learn(docs, table(spark, sf_dir, "labels")))
+
+
+def op7_html_extraction(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from planreuse.llm.html_text import extract_pages
+
+    return extract_pages(table(spark, sf_dir, "pages"))
+
+
 def op9_decontamination(spark: SparkSession, sf_dir: str) -> DataFrame:
     from planreuse.llm.decontaminate import contamination
 
@@ -36,6 +49,8 @@ def op9_decontamination(spark: SparkSession, sf_dir: str) -> DataFrame:
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
     "op1_substring_dedup": op1_substring_dedup,
     "op3_sentencepiece": op3_sentencepiece,
+    "op4_toxicity": op4_toxicity,
+    "op7_html_extraction": op7_html_extraction,
     "op9_decontamination": op9_decontamination,
 }
 ORACLES: dict[str, str] = {}
