@@ -152,13 +152,13 @@ def _subtrees(rows: DataFrame) -> DataFrame:
     return rows.repartition(F.col("g")).sortWithinPartitions("g").mapInArrow(run, _REPEATS)
 
 
-def repeated_windows(docs: DataFrame, window: int = 50, gram: int = _GRAM, group_rows: int = 1000) -> DataFrame:
+def repeated_windows(docs: DataFrame, window: int = 50, gram: int = _GRAM, group_rows: int = 32_768) -> DataFrame:
     """Runs of windows (id, at, n) that also start in a document with a smaller id. docs: (id, text) without nulls."""
     rows = _anchor_rows(docs, window, gram)
     counts = rows.groupBy("anchor").agg(F.min("id").alias("lo"), F.max("id").alias("hi"), F.count(F.lit(1)).alias("n")).where("lo < hi")
     # joined on a new expression, so that both sides are exchanged and a hot anchor's rows can be split
     shared = counts.select(F.bitwise_not("anchor").alias("key"), (F.col("n") > group_rows).alias("long_prefix"))
-    marks = rows.select(F.bitwise_not("anchor").alias("key"), "id", "at").join(shared, "key")
+    marks = rows.select(F.bitwise_not("anchor").alias("key"), "id", "at").hint("merge").join(shared, "key")
 
     def marked(long_prefix: bool) -> DataFrame:
         own = marks.where(F.col("long_prefix") == long_prefix).groupBy("id").agg(F.collect_list("at").alias("marks"))
@@ -167,11 +167,11 @@ def repeated_windows(docs: DataFrame, window: int = 50, gram: int = _GRAM, group
     short = _subtrees(_suffix_rows(marked(False), window, gram, whole=False))
     nodes = _suffix_rows(marked(True), window, gram, whole=True)
     least = nodes.groupBy("g").agg(F.min("id").alias("lo"), F.max("id").alias("hi")).where("lo < hi").select(F.bitwise_not("g").alias("key"), "lo")
-    long = nodes.select(F.bitwise_not("g").alias("key"), "id", "at").join(least, "key").where("id > lo").select("id", "at", F.lit(1).alias("n"))
+    long = nodes.select(F.bitwise_not("g").alias("key"), "id", "at").hint("merge").join(least, "key").where("id > lo").select("id", "at", F.lit(1).alias("n"))
     return short.unionByName(long)
 
 
-def remove_repeats(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", window: int = 50, group_rows: int = 1000, keep: tuple[str, ...] = (), with_text: bool = True) -> DataFrame:
+def remove_repeats(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", window: int = 50, group_rows: int = 32_768, keep: tuple[str, ...] = (), with_text: bool = True) -> DataFrame:
     """Per document: (id, *keep, n_words, n_removed, kept, kept_sha256); kept holds the words left, joined by single spaces, or null with with_text off.
 
     Words are split at ASCII white space. A window of `window` words is repeated if
