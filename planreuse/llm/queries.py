@@ -6,6 +6,7 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
+from planreuse.llm.preferences import PREFERENCES_SQL
 from planreuse.llm.store import table
 
 
@@ -21,6 +22,12 @@ def op1_substring_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
     return remove_repeats(table(spark, sf_dir, "documents"), with_text=False).drop("kept")
 
 
+def op2_token_counts(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from planreuse.llm.piece_lengths import count_tokens
+
+    return count_tokens(table(spark, sf_dir, "documents"), tokenizer_file("byte_bpe_50k.json"))
+
+
 def op3_sentencepiece(spark: SparkSession, sf_dir: str) -> DataFrame:
     from planreuse.llm.sentence_pieces import encode_documents
 
@@ -40,6 +47,12 @@ def op5_embedding_near_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
     return near_duplicates(table(spark, sf_dir, "embeddings"))
 
 
+def op6_preference_formatting(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from planreuse.llm.preferences import clean_turns, format_preferences, swapped_endings
+
+    return format_preferences(*swapped_endings(clean_turns(table(spark, sf_dir, "conversations"), "conv_id").distinct()), id_col="conv_id")
+
+
 def op7_html_extraction(spark: SparkSession, sf_dir: str) -> DataFrame:
     from planreuse.llm.html_text import extract_pages
 
@@ -58,13 +71,23 @@ def op9_decontamination(spark: SparkSession, sf_dir: str) -> DataFrame:
     return contamination(table(spark, sf_dir, "documents"), table(spark, sf_dir, "benchmark"))
 
 
+def op10_quality_cotraining(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from planreuse.llm.cotraining import learn, score_documents
+
+    docs = table(spark, sf_dir, "documents")
+    return score_documents(docs, learn(docs, table(spark, sf_dir, "labels")))
+
+
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
     "op1_substring_dedup": op1_substring_dedup,
+    "op2_token_counts": op2_token_counts,
     "op3_sentencepiece": op3_sentencepiece,
     "op4_toxicity": op4_toxicity,
     "op5_embedding_near_dedup": op5_embedding_near_dedup,
+    "op6_preference_formatting": op6_preference_formatting,
     "op7_html_extraction": op7_html_extraction,
     "op8_jaccard_join": op8_jaccard_join,
     "op9_decontamination": op9_decontamination,
+    "op10_quality_cotraining": op10_quality_cotraining,
 }
-ORACLES: dict[str, str] = {}
+ORACLES: dict[str, str] = {"op6_preference_formatting": PREFERENCES_SQL}
