@@ -33,7 +33,7 @@ from pyspark.sql.types import BinaryType, BooleanType, IntegerType, LongType, St
 
 from planreuse.llm import kernels as K
 from planreuse.llm.components import components
-from planreuse.llm.store import cut, written
+from planreuse.llm.store import cut, release, written
 
 _MOST_COMMON = 1 << 20  # entries of the table of common shingles that each worker holds (16 MB)
 
@@ -274,13 +274,18 @@ def jaccard_components(docs: DataFrame, id_col: str = "doc_id", text_col: str =
     known = base.where("id is not null")
     classes = cut(_classes(base, k))
     reps = cut(classes.where("sig is not null and id is not null").groupBy("sig").agg(F.min("id").alias("rep")))
-    listed = written(_index(known, k, percent, _common(known, k, common_over), block))
+    spark = docs.sparkSession
+    common = _common(known, k, common_over)
+    release(spark)
+    listed = written(_index(known, k, percent, common, block))
+    release(spark)
 
     inside = listed.where("star").select(F.col("sig").alias("a"), F.col("leader").alias("b"))
     heads = listed.where("block and sig = leader").select("x", F.struct(F.col("sig").alias("s"), "n", "pos").alias("h"))
     top = heads.groupBy("x").agg(F.min("h").alias("t"))
     across = heads.join(top, "x").where("h.s <> t.s").where(_may_link_sql("h.n", "h.pos", "t.n", "t.pos", percent)).select(F.col("h.s").alias("a"), F.col("t.s").alias("b"))
     first = cut(_verify(inside.unionByName(across).distinct(), reps, known, k, block))
+    release(spark)
     linked = f"100L * shared >= {percent}L * (na + nb - shared)"
     parts = components(first.where(linked).select("a", "b"))
 
@@ -299,6 +304,7 @@ def jaccard_components(docs: DataFrame, id_col: str = "doc_id", text_col: str =
     rest = rest.select(F.least("a_sig", "b_sig").alias("a"), F.greatest("a_sig", "b_sig").alias("b")).distinct()
     tried = first.select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b"))
     rest = cut(rest.join(tried, ["a", "b"], "left_anti"))
+    release(spark)
     links = first.where(linked).select("a", "b")
     if rest.limit(1).count():
         second = cut(_verify(rest, reps, known, k, block).where(linked).select("a", "b"))

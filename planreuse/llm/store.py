@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import gc
 import tempfile
 import uuid
 
@@ -41,5 +42,7 @@ def written(df: DataFrame) -> DataFrame:
     return spark.read.schema(df.schema).parquet(path)
 
 
-def scalar(df: DataFrame):
-    return df.collect()[0][0]
+def release(spark: SparkSession) -> None:
+    """Let executors drop the shuffle files of steps that nothing refers to any more; Spark does so when the driver collects its garbage."""
+    gc.collect()
+    spark.sparkContext._jvm.System.gc()
