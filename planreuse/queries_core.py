@@ -180,7 +180,7 @@ def trace_query(spark: SparkSession, sf: str) -> DataFrame:
 
 register("labeler_trace", trace_query, with_("\nUNION ALL ".join(f"SELECT {r} AS round, used AS cap_used, gain, flips, kept FROM s{r}" for r in range(1, 5)), labeler_sql(cap_sql(5), 4, 4, strict_from=0.5)))
 register("labeler_stop", lambda spark, sf: (r := labeler(spark, sf, rounds=30, percent=1.0, patience=3)[1]) and spark.createDataFrame([(len(r.trace), sum(t["flips"] for t in r.trace[-3:]))], "rounds int, flips_in_last_three long"))
-register("active_links", lambda spark, sf: (x := labeler(spark, sf, rounds=2, schedule="none", patience=None)) and x[0].links.join(x[1].labels.where("kept"), "frag_id", "left_semi").select("job_id", "frag_id", "gain"), with_("SELECT job_id, l.frag_id, gain FROM links l JOIN t2 t ON t.frag_id = l.frag_id AND t.kept", labeler_sql(cap_sql(5), 2, 2, schedule="none")))
+register("active_links", lambda spark, sf: (x := labeler(spark, sf, rounds=2, schedule="none", patience=None)) and x[0].links.join(x[1].labels.where("kept").select("frag_id"), "frag_id").select("job_id", "frag_id", "gain"), with_("SELECT job_id, l.frag_id, gain FROM links l JOIN t2 t ON t.frag_id = l.frag_id AND t.kept", labeler_sql(cap_sql(5), 2, 2, schedule="none")))
 register("carry_forward", lambda spark, sf: labeler(spark, sf, rounds=3, schedule="none", patience=None, skip_unchanged=True)[1].choices, with_("SELECT job_id, frag_id, gain FROM c3", labeler_sql(cap_sql(5), 3, 3, schedule="none")))
 
 
