@@ -80,7 +80,7 @@ def url_nodes(spark: SparkSession, sf_dir: str) -> DataFrame:
     bare = F.regexp_replace(F.regexp_replace("url", "^[a-z]+://", ""), "[?#].*$", "")
     p = p.select(F.col("page_id").alias("job_id"), F.split(bare, "/").alias("s"), F.length("html").alias("n"))
     host = F.col("s")[0]
-    levels = F.array(F.struct(F.lit(1).alias("level"), F.substring_index(host, ".", -2).alias("k")), F.struct(F.lit(2), host), F.struct(F.lit(3), F.concat_ws("/", host, F.get("s", F.lit(1)))))
+    levels = F.array(*(F.struct(F.lit(i).alias("level"), k.alias("k")) for i, k in ((1, F.substring_index(host, ".", -2)), (2, host), (3, F.concat_ws("/", host, F.get("s", F.lit(1)))))))
     x = p.select("job_id", "n", F.explode(levels).alias("z")).select("job_id", "n", "z.level", "z.k")
     mean = x.groupBy("level", "k").agg(F.expr("sum(n) div count(1)").alias("mean"))
     x = x.join(mean, ["level", "k"])
@@ -97,7 +97,7 @@ def url_intervals(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 URL_SQL = f"""u1 AS (SELECT page_id AS job_id, string_split(regexp_replace(regexp_replace(url, '^[a-z]+://', ''), '[?#].*$', ''), '/') AS s, length(html) AS n FROM pages WHERE url IS NOT NULL),
-u2 AS (SELECT job_id, n, 1 AS level, array_to_string(list_slice(string_split(s[1], '.'), -2, NULL), '.') AS k FROM u1 UNION ALL SELECT job_id, n, 2, s[1] FROM u1 UNION ALL SELECT job_id, n, 3, concat_ws('/', s[1], s[2]) FROM u1),
+u2 AS (SELECT job_id, n, 1 AS level, array_to_string(list_slice(string_split(s[1], '.'), -2, -1), '.') AS k FROM u1 UNION ALL SELECT job_id, n, 2, s[1] FROM u1 UNION ALL SELECT job_id, n, 3, concat_ws('/', s[1], s[2]) FROM u1),
 u3 AS (SELECT u2.*, sum(n) OVER (PARTITION BY level, k) // count(*) OVER (PARTITION BY level, k) AS mean FROM u2),
 nodes AS (SELECT job_id, {number_sql("concat_ws('#', CAST(level AS VARCHAR), k)")} AS frag_id, CAST(n * level // 3 AS BIGINT) AS gain, CAST(10 * mean * level // 3 AS BIGINT) AS foot FROM u3)"""
 
@@ -106,7 +106,7 @@ def event_nodes(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Jobs are a user's hours; fragments are a day's aggregate of an event type, and of a type and key within it."""
     e = table(spark, sf_dir, "events").where("user_id is not null and ts is not null")
     e = e.select(F.concat_ws(":", F.col("user_id").cast("string"), F.date_format("ts", "yyyyMMddHH")).alias("j"), F.date_format("ts", "yyyyMMdd").alias("day"), "event_type", F.get_json_object("props", "$.k").alias("k"), F.round(F.abs(F.coalesce("value", F.lit(0.0))) * 100).cast("long").alias("cents"))
-    levels = F.array(F.struct(F.lit(1).alias("level"), F.concat_ws("/", "day", "event_type").alias("key")), F.struct(F.lit(2), F.concat_ws("/", "day", "event_type", "k")))
+    levels = F.array(*(F.struct(F.lit(i).alias("level"), k.alias("key")) for i, k in ((1, F.concat_ws("/", "day", "event_type")), (2, F.concat_ws("/", "day", "event_type", "k")))))
     x = e.select("j", "cents", "event_type", F.explode(levels).alias("z"))
     x = x.groupBy(number(F.col("j")).alias("job_id"), "event_type", "z.level", "z.key").agg(F.sum("cents").alias("cents"), F.count(F.lit(1)).alias("n"))
     size = x.groupBy("key").agg(F.sum("n").alias("foot"))
