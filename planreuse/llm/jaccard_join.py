@@ -38,6 +38,9 @@ from planreuse.llm.store import cut, release, written
 _MOST_COMMON = 1 << 20  # entries of the table of common shingles that each worker holds (16 MB)
 
 
+_FEW_IDS = 500_000  # 8 bytes each when broadcast
+
+
 def shingle_sets(texts: pa.Array, k: int) -> list[np.ndarray]:
     """Sorted distinct shingle hashes of each text; fewer than k words make one shingle."""
     w = K.find_words(texts)
@@ -258,17 +261,61 @@ def _verify(pairs: DataFrame, reps: DataFrame, docs: DataFrame, k: int, block: i
                     rows.append((sig, h, len(s), len(head), int(K.in_sorted(s, head).sum())))
             yield pa.record_batch([pa.array([r[i] for r in rows], f.dataType == LongType() and pa.int64() or pa.int32()) for i, f in enumerate(result)], names=result.names)
 
-    texts = docs.join(roles.withColumnRenamed("rep", "id"), "id").select("text", "sig", "roles")
+    roles = cut(roles.withColumnRenamed("rep", "id"))
+    if roles.count() <= _FEW_IDS:  # a counted number of ids: other texts need not be shuffled
+        docs = docs.join(F.broadcast(roles.select(F.col("id").alias("wanted"))), F.col("id") == F.col("wanted"), "left_semi")
+    texts = docs.join(roles, "id").select("text", "sig", "roles")
     return texts.mapInArrow(send, sent).repartition("hub", "salt").sortWithinPartitions("hub", "salt", "member").mapInArrow(meet, result)
 
 
-def jaccard_components(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", k: int = 4, percent: int = 85, common_over: int = 64, block: int = 256) -> DataFrame:
+def _open_lists(listed: DataFrame, parts: DataFrame, far: DataFrame) -> tuple[DataFrame, int]:
+    """Rows of the lists whose members are in several components, with the list's main component; and a bound on the pairs that are still open."""
+    inv = F.bitwise_not
+    named = listed.select(inv("sig").alias("key"), *listed.columns).join(parts.select(inv("node").alias("key"), "component"), "key", "left").drop("key").withColumn("part", F.coalesce("component", "sig"))
+    by_part = named.groupBy("x", "part").agg(F.count(F.lit(1)).alias("n"))
+    mixed = cut(by_part.groupBy("x").agg(F.max(F.struct("n", "part")).alias("main"), F.count(F.lit(1)).alias("parts"), F.sum("n").alias("all")).where("parts > 1"))
+    most = mixed.agg(F.coalesce(F.sum((F.col("all") - F.col("main.n")) * F.col("all")), F.lit(0))).first()[0]
+    open_ = named.select(inv("x").alias("key"), "x", "sig", "n", "pos", "leader", "part").join(mixed.select(inv("x").alias("key"), F.col("main.part").alias("main")), "key").drop("key")
+    return written(open_.join(far, ["sig", "leader"], "left").withColumn("far", F.when(F.col("sig") == F.col("leader"), 0.0).otherwise(F.col("far")))), int(most)
+
+
+def _ordered(pairs: DataFrame) -> DataFrame:
+    return pairs.select(F.least("a_sig", "b_sig").alias("a"), F.greatest("a_sig", "b_sig").alias("b")).distinct()
+
+
+def _near(percent: int):
+    """By the computed distances of both to one leader."""
+    return F.expr(f"a_leader <> b_leader or a_far is null or b_far is null or abs(a_far - b_far) <= {1 - percent / 100 + 1e-9}")
+
+
+def _to_hubs(open_: DataFrame, step: int, percent: int, hubs: int = 4) -> DataFrame:
+    """Members outside a list's main component against a few members of it, other ones at each step: in dense groups most find a link there."""
+    rank = F.struct(F.xxhash64("sig", F.lit(step)).alias("r"), F.struct(*(F.col(c) for c in ("sig", "n", "pos", "leader", "far"))).alias("m"))
+    inside = open_.where("part = main")
+    chosen = inside.groupBy("x", F.pmod(F.xxhash64("sig", F.lit(step)), F.lit(hubs)).alias("slot")).agg(F.min(rank).alias("h"))
+    b = chosen.select(F.bitwise_not("x").alias("key"), *(F.col(f"h.m.{c}").alias(f"b_{c}") for c in ("sig", "n", "pos", "leader", "far")))
+    a = open_.where("part <> main").select(F.bitwise_not("x").alias("key"), *(F.col(c).alias(f"a_{c}") for c in ("sig", "n", "pos", "leader", "far")))
+    return _ordered(a.join(b, "key").where(_may_link_sql("a_n", "a_pos", "b_n", "b_pos", percent)).where(_near(percent)))
+
+
+def _rest(open_: DataFrame, percent: int) -> DataFrame:
+    """All pairs of open lists that lie in different components and may link."""
+    a = open_.where("part <> main").select(*(F.col(c).alias(f"a_{c}") for c in open_.columns))
+    b = open_.select(*(F.col(c).alias(f"b_{c}") for c in open_.columns))
+    return _ordered(a.join(b, (F.col("a_x") == F.col("b_x")) & F.expr("a_part <> b_part and (b_part = b_main or a_sig < b_sig)") & _may_link_sql("a_n", "a_pos", "b_n", "b_pos", percent) & _near(percent)))
+
+
+def jaccard_components(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", k: int = 4, percent: int = 85, common_over: int = 64, block: int = 256, hub_rounds: int = 2, few_pairs: int = 50_000) -> DataFrame:
     """Per document: (id, n_shingles, component_id), the least id reachable over links of at least `percent` % similarity.
 
     Words are split at ASCII white space, A-Z lower-cased. A document without
     words (or null) has an empty set, links with nothing and is its own component.
     Equal texts, repeated rows included, share a class. Rows without an id come
     back with a null component and link nothing. Other columns are not read.
+
+    hub_rounds: at most so many rounds compare the members that a list leaves
+    outside its main component with a few inside it, while more than few_pairs
+    pairs are open; what is open then is decided pair by pair.
     """
     base = docs.select(F.col(id_col).cast("long").alias("id"), F.coalesce(F.col(text_col).cast("string"), F.lit("")).alias("text"))
     known = base.where("id is not null")
@@ -287,31 +334,30 @@ def jaccard_components(docs: DataFrame, id_col: str = "doc_id", text_col: str =
     first = cut(_verify(inside.unionByName(across).distinct(), reps, known, k, block))
     release(spark)
     linked = f"100L * shared >= {percent}L * (na + nb - shared)"
-    parts = components(first.where(linked).select("a", "b"))
+    links = first.where(linked).select("a", "b")
+    tried = first.select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b"))
+    parts = components(links)
 
     # lists that these answers leave in several components
-    inv = F.bitwise_not
-    far = first.select(F.col("a").alias("sig"), F.col("b").alias("leader"), (1 - F.col("shared") / (F.col("na") + F.col("nb") - F.col("shared"))).alias("far"))
-    named = listed.select(inv("sig").alias("key"), *listed.columns).join(parts.select(inv("node").alias("key"), "component"), "key", "left").drop("key").withColumn("part", F.coalesce("component", "sig"))
-    by_part = named.groupBy("x", "part").agg(F.count(F.lit(1)).alias("n"))
-    mixed = by_part.groupBy("x").agg(F.max(F.struct("n", "part")).alias("main"), F.count(F.lit(1)).alias("parts")).where("parts > 1").select(inv("x").alias("key"), F.col("main.part").alias("main"))
-    open_ = named.select(inv("x").alias("key"), "x", "sig", "n", "pos", "leader", "part").join(mixed, "key").drop("key")
-    open_ = written(open_.join(far, ["sig", "leader"], "left").withColumn("far", F.when(F.col("sig") == F.col("leader"), 0.0).otherwise(F.col("far"))))
-    a = open_.where("part <> main").select(*(F.col(c).alias(f"a_{c}") for c in open_.columns))
-    b = open_.select(*(F.col(c).alias(f"b_{c}") for c in open_.columns))
-    near = F.expr(f"a_leader <> b_leader or a_far is null or b_far is null or abs(a_far - b_far) <= {1 - percent / 100 + 1e-9}")
-    rest = a.join(b, (F.col("a_x") == F.col("b_x")) & F.expr("a_part <> b_part and (b_part = b_main or a_sig < b_sig)") & _may_link_sql("a_n", "a_pos", "b_n", "b_pos", percent) & near)
-    rest = rest.select(F.least("a_sig", "b_sig").alias("a"), F.greatest("a_sig", "b_sig").alias("b")).distinct()
-    tried = first.select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b"))
-    rest = cut(rest.join(tried, ["a", "b"], "left_anti"))
-    release(spark)
-    links = first.where(linked).select("a", "b")
-    if rest.limit(1).count():
-        second = cut(_verify(rest, reps, known, k, block).where(linked).select("a", "b"))
-        if second.limit(1).count():
-            links = links.unionByName(second)
+    far = cut(first.select(F.col("a").alias("sig"), F.col("b").alias("leader"), (1 - F.col("shared") / (F.col("na") + F.col("nb") - F.col("shared"))).alias("far")))
+    for step in range(hub_rounds + 1):
+        open_, most = _open_lists(listed, parts, far)
+        last = step == hub_rounds or most <= max(few_pairs, 1)
+        rest = _rest(open_, percent) if last else _to_hubs(open_, step, percent)
+        rest = cut(rest.join(tried, ["a", "b"], "left_anti"))
+        release(spark)
+        new = cut(_verify(rest, reps, known, k, block).where(linked).select("a", "b")) if rest.limit(1).count() else None
+        if new is not None and new.limit(1).count():
+            links = cut(links.unionByName(new))
             parts = components(links)
+            tried = tried.unionByName(rest)
+        elif not last:
+            few_pairs = most  # nothing joins any more: decide all that is left
+            continue
+        if last:
+            break
 
+    inv = F.bitwise_not
     named = reps.join(parts.withColumnRenamed("node", "sig"), "sig", "left").withColumn("part", F.coalesce("component", "sig"))
     least = named.groupBy("part").agg(F.min("rep").alias("component_id"))
     by_sig = cut(named.select(inv("part").alias("key"), "sig").join(least.select(inv("part").alias("key"), "component_id"), "key").select("sig", "component_id"))
