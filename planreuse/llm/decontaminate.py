@@ -85,11 +85,13 @@ def hits_in(w: K.Words, h: np.ndarray, p: Prints) -> Iterator[tuple[np.ndarray,
             yield start[hit], size, np.searchsorted(codes, code[hit])
 
 
-def find_hits(docs: DataFrame, prints: Prints, id_col: str, text_col: str) -> DataFrame:
-    """Per row: id, n_words, spans (word start, length) that occur in the items, and the items' ids. No shuffle."""
+def find_hits(docs: DataFrame, prints: Prints, id_col: str, text_col: str, summed: bool = False) -> DataFrame:
+    """Per row: id, n_words, spans (word start, length) that occur in the items, and the items' ids; with summed, the counts of contamination(). No shuffle."""
     from pyspark.sql.types import ArrayType, IntegerType, LongType, StringType, StructField, StructType
 
     schema = StructType([StructField(id_col, docs.schema[id_col].dataType), StructField("n_words", LongType()), StructField("span_starts", ArrayType(IntegerType())), StructField("span_lengths", ArrayType(IntegerType())), StructField("items", ArrayType(StringType()))])
+    if summed:
+        schema = _summary_schema(docs.schema[id_col].dataType, id_col)
     shared = docs.sparkSession.sparkContext.broadcast(prints)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -110,6 +112,9 @@ def find_hits(docs: DataFrame, prints: Prints, id_col: str, text_col: str) -> Da
                     if known[k, words]:
                         spans[d][s - int(w.first[d]), size] = None
                         items[d].update(known[k, words])
+            if summed:
+                yield pa.record_batch(_summary(b.column(0), w.counts.tolist(), [[s for s, _ in x] for x in spans], [[z for _, z in x] for x in spans], [sorted(x) for x in items]), names=schema.names)
+                continue
             yield pa.record_batch(
                 [b.column(0), pa.array(w.counts, pa.int64()), pa.array([[s for s, _ in x] for x in spans], pa.list_(pa.int32())), pa.array([[z for _, z in x] for x in spans], pa.list_(pa.int32())), pa.array([sorted(x) for x in items], pa.list_(pa.string()))],
                 names=[f.name for f in schema],
@@ -136,6 +141,12 @@ def _summary(row_id, n_words, starts, lengths, items):
     return [row_id, pa.array(n_words, pa.int64()), pa.array(n_hit, pa.int64()), pa.array(n_items, pa.int64()), pa.array(sha), pa.array([h > 0 and 20 * h >= n for h, n in zip(n_hit, n_words, strict=True)])]
 
 
+def _summary_schema(id_type, id_col: str):
+    from pyspark.sql.types import BooleanType, LongType, StringType, StructField, StructType
+
+    return StructType([StructField(id_col, id_type), *(StructField(c, LongType()) for c in ("n_words", "n_hit", "n_items")), StructField("items_sha256", StringType()), StructField("contaminated", BooleanType())])
+
+
 def contamination(docs: DataFrame, items: DataFrame, id_col: str = "doc_id", text_col: str = "text", item_col: str = "item_id", item_text: str = "text", window: int = 13, grams: int = 7, block_bytes: int = 4 << 20) -> DataFrame:
     """Per document: (id, n_words, n_hit, n_items, items_sha256, contaminated).
 
@@ -145,16 +156,16 @@ def contamination(docs: DataFrame, items: DataFrame, id_col: str = "doc_id", tex
     a row each, alike; of repeated items the id counts once. Other columns are
     not read. With several item blocks, documents need distinct ids.
     """
-    from pyspark.sql.types import BooleanType, LongType, StringType, StructField, StructType
-
-    schema = StructType([StructField(id_col, docs.schema[id_col].dataType), *(StructField(c, LongType()) for c in ("n_words", "n_hit", "n_items")), StructField("items_sha256", StringType()), StructField("contaminated", BooleanType())])
+    schema = _summary_schema(docs.schema[id_col].dataType, id_col)
+    blocks = item_blocks(items, item_col, item_text, block_bytes)
     found = None
-    for block in item_blocks(items, item_col, item_text, block_bytes):
+    for block in blocks:
         rows = block.collect()
-        one = find_hits(docs, fingerprint_items([r["item"] for r in rows], [r["text"] for r in rows], window, grams), id_col, text_col)
+        one = find_hits(docs, fingerprint_items([r["item"] for r in rows], [r["text"] for r in rows], window, grams), id_col, text_col, summed=len(blocks) == 1)
         found = one if found is None else found.unionByName(one)
-    if found is not one:
-        found = found.groupBy(id_col).agg(F.max("n_words").alias("n_words"), F.flatten(F.collect_list("span_starts")).alias("span_starts"), F.flatten(F.collect_list("span_lengths")).alias("span_lengths"), F.array_sort(F.array_distinct(F.flatten(F.collect_list("items")))).alias("items"))
+    if len(blocks) == 1:
+        return found
+    found = found.groupBy(id_col).agg(F.max("n_words").alias("n_words"), F.flatten(F.collect_list("span_starts")).alias("span_starts"), F.flatten(F.collect_list("span_lengths")).alias("span_lengths"), F.array_sort(F.array_distinct(F.flatten(F.collect_list("items")))).alias("items"))
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for b in batches:

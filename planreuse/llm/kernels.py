@@ -207,7 +207,7 @@ def winnow(grams: np.ndarray, w: int) -> np.ndarray:
     return (sliding_min(key, w) & U64(0xFFFFFFFF)).astype(np.int64)
 
 
-def slices(batches: Iterator[pa.RecordBatch], text: str, most: int = 2 << 20) -> Iterator[pa.RecordBatch]:
+def slices(batches: Iterator[pa.RecordBatch], text: str, most: int = 1 << 20) -> Iterator[pa.RecordBatch]:
     """Cut batches so that each holds about `most` text bytes (always one document at least)."""
     for b in batches:
         if not b.num_rows:

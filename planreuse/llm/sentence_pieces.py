@@ -30,7 +30,7 @@ class ChunkTable:
     is not the identity with a dummy prefix, as chunks are then not independent.
     """
 
-    def __init__(self, model_file: str, begin: bool = True, end: bool = True, most_chunks: int = 400_000):
+    def __init__(self, model_file: str, begin: bool = True, end: bool = True, most_chunks: int = 200_000):
         import sentencepiece
 
         self.sp = sentencepiece.SentencePieceProcessor(model_file=model_file)
