@@ -5,7 +5,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from planreuse.llm.store import cut
+from planreuse.llm.store import cut, release
 
 
 def _keyed(df: DataFrame, col: str) -> DataFrame:
@@ -31,5 +31,7 @@ def components(links: DataFrame, a: str = "a", b: str = "b") -> DataFrame:
         jumped = cut(_keyed(moved, "new").join(to, "key").select("node", "label", F.least("new", "up").alias("new")))
         changed = jumped.where("new <> label").limit(1).count()
         labels = jumped.select("node", F.col("new").alias("label"))
+        del near, moved, to, jumped
+        release(labels.sparkSession)
         if not changed:
             return labels.withColumnRenamed("label", "component")

@@ -262,6 +262,7 @@ def _verify(pairs: DataFrame, reps: DataFrame, docs: DataFrame, k: int, block: i
             yield pa.record_batch([pa.array([r[i] for r in rows], f.dataType == LongType() and pa.int64() or pa.int32()) for i, f in enumerate(result)], names=result.names)
 
     roles = cut(roles.withColumnRenamed("rep", "id"))
+    release(roles.sparkSession)
     if roles.count() <= _FEW_IDS:  # a counted number of ids: other texts need not be shuffled
         docs = docs.join(F.broadcast(roles.select(F.col("id").alias("wanted"))), F.col("id") == F.col("wanted"), "left_semi")
     texts = docs.join(roles, "id").select("text", "sig", "roles")
@@ -305,7 +306,7 @@ def _rest(open_: DataFrame, percent: int) -> DataFrame:
     return _ordered(a.join(b, (F.col("a_x") == F.col("b_x")) & F.expr("a_part <> b_part and (b_part = b_main or a_sig < b_sig)") & _may_link_sql("a_n", "a_pos", "b_n", "b_pos", percent) & _near(percent)))
 
 
-def jaccard_components(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", k: int = 4, percent: int = 85, common_over: int = 64, block: int = 256, hub_rounds: int = 2, few_pairs: int = 50_000) -> DataFrame:
+def jaccard_components(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", k: int = 4, percent: int = 85, common_over: int = 64, block: int = 256, hub_rounds: int = 1, few_pairs: int = 50_000) -> DataFrame:
     """Per document: (id, n_shingles, component_id), the least id reachable over links of at least `percent` % similarity.
 
     Words are split at ASCII white space, A-Z lower-cased. A document without
@@ -347,6 +348,7 @@ def jaccard_components(docs: DataFrame, id_col: str = "doc_id", text_col: str =
         rest = cut(rest.join(tried, ["a", "b"], "left_anti"))
         release(spark)
         new = cut(_verify(rest, reps, known, k, block).where(linked).select("a", "b")) if rest.limit(1).count() else None
+        release(spark)
         if new is not None and new.limit(1).count():
             links = cut(links.unionByName(new))
             parts = components(links)
