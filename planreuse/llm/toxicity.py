@@ -98,7 +98,7 @@ def learn(docs: DataFrame, labels: DataFrame, id_col: str = "doc_id", text_col:
     schema = StructType([StructField("y", IntegerType()), StructField("terms", ArrayType(IntegerType()))])
 
     def features(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for b in K.slices(batches, "text"):
+        for b in K.slices(batches, "text", 1 << 18):
             r, t = term_buckets(b.column(1), buckets)
             off = np.searchsorted(r, np.arange(b.num_rows + 1)).astype(np.int32)
             yield pa.record_batch([b.column(0), pa.ListArray.from_arrays(pa.array(off), pa.array(t.astype(np.int32)))], names=schema.names)
@@ -140,7 +140,7 @@ def score_documents(docs: DataFrame, model: FactorizationMachine, id_col: str =
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         m = shared.value
-        for b in K.slices(batches, "text"):
+        for b in K.slices(batches, "text", 1 << 18):
             s = m.score(*term_buckets(b.column(2), m.buckets), b.num_rows)
             yield pa.record_batch([b.column(0), b.column(1), pa.array(s), pa.array((s >= 0.5).astype(np.int32))], names=schema.names)
 
