@@ -12,10 +12,13 @@ from planreuse.queries_core import register
 from planreuse.tables import shared_folder, table
 
 T = table
-_CENTS = F.round(F.col("l_extendedprice") * 100).cast("long")
 _C = "CAST(round(l_extendedprice * 100) AS BIGINT)"
 
 
+def _cents():
+    return F.round(F.col("l_extendedprice") * 100).cast("long")
+
+
 def _scratch(spark: SparkSession) -> str:
     return f"{shared_folder(spark).rstrip('/')}/{uuid.uuid4().hex}"
 
@@ -51,7 +54,7 @@ register(
     "SELECT l_orderkey, l_partkey, CASE WHEN l_discount > 0.05 THEN 'high' ELSE 'low' END AS discount FROM lineitem WHERE l_quantity BETWEEN 10 AND 20 AND l_returnflag IN ('A', 'R') AND l_linestatus IS DISTINCT FROM NULL",
 )
 for _n, _h in (("join_hash", "shuffle_hash"), ("join_smj", "merge"), ("join_broadcast", "broadcast")):
-    register(_n, lambda s, d, h=_h: T(s, d, "lineitem").join(T(s, d, "part").hint(h), F.col("l_partkey") == F.col("p_partkey")).groupBy("p_brand").agg(F.sum(_CENTS).alias("cents"), F.count(F.lit(1)).alias("n")), f"SELECT p_brand, CAST(sum({_C}) AS BIGINT) AS cents, count(*) AS n FROM lineitem JOIN part ON l_partkey = p_partkey GROUP BY 1")
+    register(_n, lambda s, d, h=_h: T(s, d, "lineitem").join(T(s, d, "part").hint(h), F.col("l_partkey") == F.col("p_partkey")).groupBy("p_brand").agg(F.sum(_cents()).alias("cents"), F.count(F.lit(1)).alias("n")), f"SELECT p_brand, CAST(sum({_C}) AS BIGINT) AS cents, count(*) AS n FROM lineitem JOIN part ON l_partkey = p_partkey GROUP BY 1")
 register(
     "join_theta",
     lambda s, d: T(s, d, "part").select(F.col("p_brand").alias("b"), F.col("p_size").alias("s1"), F.col("p_partkey").alias("k1")).join(T(s, d, "part").select(F.col("p_brand").alias("b"), F.col("p_size").alias("s2"), F.col("p_partkey").alias("k2")), "b").where("s1 < s2 and s2 - s1 <= 3").groupBy("b").agg(F.count(F.lit(1)).alias("n")),
@@ -96,7 +99,7 @@ register("join_left_outer", lambda s, d: T(s, d, "orders").join(T(s, d, "lineite
 register("join_full_outer", lambda s, d: T(s, d, "customer").groupBy(F.col("c_nationkey").alias("k")).agg(F.count(F.lit(1)).alias("customers")).join(T(s, d, "supplier").groupBy(F.col("s_nationkey").alias("k")).agg(F.count(F.lit(1)).alias("suppliers")), "k", "full"), "SELECT coalesce(a.k, b.k) AS k, customers, suppliers FROM (SELECT c_nationkey AS k, count(*) AS customers FROM customer GROUP BY 1) a FULL JOIN (SELECT s_nationkey AS k, count(*) AS suppliers FROM supplier GROUP BY 1) b ON a.k = b.k")
 
 # --- aggregation ----------------------------------------------------------------------------
-register("agg_basic", lambda s, d: T(s, d, "lineitem").groupBy("l_returnflag", "l_linestatus").agg(F.sum(_CENTS).alias("cents"), F.min("l_quantity").alias("lo"), F.max("l_quantity").alias("hi"), F.count(F.lit(1)).alias("n")), f"SELECT l_returnflag, l_linestatus, CAST(sum({_C}) AS BIGINT) AS cents, min(l_quantity) AS lo, max(l_quantity) AS hi, count(*) AS n FROM lineitem GROUP BY 1, 2")
+register("agg_basic", lambda s, d: T(s, d, "lineitem").groupBy("l_returnflag", "l_linestatus").agg(F.sum(_cents()).alias("cents"), F.min("l_quantity").alias("lo"), F.max("l_quantity").alias("hi"), F.count(F.lit(1)).alias("n")), f"SELECT l_returnflag, l_linestatus, CAST(sum({_C}) AS BIGINT) AS cents, min(l_quantity) AS lo, max(l_quantity) AS hi, count(*) AS n FROM lineitem GROUP BY 1, 2")
 register("agg_distinct", lambda s, d: T(s, d, "lineitem").groupBy("l_returnflag").agg(F.count_distinct("l_partkey").alias("parts"), F.count_distinct("l_suppkey").alias("suppliers")), "SELECT l_returnflag, count(DISTINCT l_partkey) AS parts, count(DISTINCT l_suppkey) AS suppliers FROM lineitem GROUP BY 1")
 register("agg_filter", lambda s, d: T(s, d, "orders").groupBy("o_orderpriority").agg(F.expr("count(1) filter (where o_orderstatus = 'F')").alias("f"), F.expr("count(1) filter (where o_totalprice > 200000)").alias("big")), "SELECT o_orderpriority, count(*) FILTER (o_orderstatus = 'F') AS f, count(*) FILTER (o_totalprice > 200000) AS big FROM orders GROUP BY 1")
 register("agg_approx", lambda s, d: T(s, d, "lineitem").agg(F.approx_count_distinct("l_partkey").alias("parts"), F.percentile_approx("l_quantity", 0.5).alias("median")))
