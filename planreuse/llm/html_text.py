@@ -3,8 +3,9 @@
 For every DOM node the characters per tag below it are weighed down by the share
 of characters and tags that are links. A node's density sum adds up its
 children's densities; the node with the largest sum is where the text is. The
-least density on the path from the body to it is the threshold: what lies beside
-that path joins the text where it is at least as dense and not mostly links.
+least density on the path from the body to it is the threshold: each block
+beside that path joins the text if it is at least as dense and not mostly links,
+and so do the headings before such blocks and what stands between them.
 Elements whose kind, role or class says that they are menus, forms, adverts,
 notices, sidebars or comments never take part.
 """
@@ -29,6 +30,7 @@ _VOID = frozenset("area base br col embed hr img input link meta param source tr
 _RAW = frozenset("script style textarea title noscript iframe template xmp noembed noframes".split())
 _BLOCK = frozenset("address article aside blockquote body center dd details dialog dir div dl dt fieldset figcaption figure footer form h1 h2 h3 h4 h5 h6 header hgroup hr html legend li main menu nav ol option p pre search section select summary table tbody td tfoot th thead tr ul".split())
 _DROPPED = frozenset("head nav footer aside form button select input option datalist dialog menu search svg math canvas object embed audio video map iframe noscript template script style title textarea".split())
+_HEADING = frozenset("h1 h2 h3 h4 h5 h6 hgroup".split())
 _CLOSES = {"li": {"li"}, "dt": {"dt", "dd"}, "dd": {"dt", "dd"}, "tr": {"tr", "td", "th"}, "td": {"td", "th"}, "th": {"td", "th"}, "option": {"option"}, "thead": {"tr"}, "tbody": {"thead", "tr"}, "tfoot": {"tbody", "tr"}}
 _SCOPE = {"li": {"ul", "ol", "menu"}, "dt": {"dl"}, "dd": {"dl"}, "tr": {"table"}, "td": {"table"}, "th": {"table"}, "option": {"select"}, "thead": {"table"}, "tbody": {"table"}, "tfoot": {"table"}}
 
@@ -41,7 +43,7 @@ _ASIDE_WORDS = re.compile(
 
 
 class Node:
-    __slots__ = ("chars", "children", "density", "link_chars", "link_tags", "parent", "tag", "tags")
+    __slots__ = ("chars", "children", "density", "inline", "link_chars", "link_tags", "parent", "tag", "tags")
 
     def __init__(self, tag: str, parent: Node | None):
         self.tag, self.parent = tag, parent
@@ -171,6 +173,7 @@ def _measure(root: Node) -> list[Node]:
     order.reverse()
     for n in order:
         n.chars = n.tags = n.link_chars = n.link_tags = 0
+        n.inline = n.tag not in _BLOCK and all(isinstance(c, str) or c.inline for c in n.children)
         for c in n.children:
             if isinstance(c, str):
                 n.chars += len(" ".join(c.split()))
@@ -184,22 +187,74 @@ def _measure(root: Node) -> list[Node]:
     return order
 
 
+def _density(c: int, tags: int, link_chars: int, link_tags: int, share: float) -> float:
+    """share: of link characters in the body."""
+    t, lc, lt = max(1, tags), max(1, link_chars), max(1, link_tags)
+    plain = c / t
+    base = math.log(c / max(1, c - link_chars) * link_chars + share * c + math.e)
+    ratio = max(1.0, (c / lc) * (t / lt))
+    return plain * math.log(ratio) / math.log(base) if base > 1 and link_chars else plain * math.log(max(math.e, ratio))
+
+
 def _densities(order: list[Node], body: Node) -> None:
     share = body.link_chars / max(1, body.chars)
     for n in order:
-        c, t, lc, lt = n.chars, max(1, n.tags), max(1, n.link_chars), max(1, n.link_tags)
-        plain = c / t
-        base = math.log(c / max(1, c - n.link_chars) * n.link_chars + share * c + math.e)
-        ratio = max(1.0, (c / lc) * (t / lt))
-        n.density = plain * math.log(ratio) / math.log(base) if base > 1 and n.link_chars else plain * math.log(max(math.e, ratio))
+        n.density = _density(n.chars, n.tags, n.link_chars, n.link_tags, share)
 
 
 def _sum_of_children(n: Node) -> float:
     return sum(c.density for c in n.children if isinstance(c, Node))
 
 
+def _is_heading(unit: list[Node | str]) -> bool:
+    """A heading, or wrappers around nothing else."""
+    while len(held := [c for c in unit if (c.chars if isinstance(c, Node) else c.strip())]) == 1 and isinstance(held[0], Node):
+        if held[0].tag in _HEADING:
+            return True
+        unit = held[0].children
+    return bool(held) and all(isinstance(c, Node) and c.tag in _HEADING for c in held)
+
+
+def _units(n: Node, at: Node) -> list[list[Node | str]]:
+    """The children of a node as blocks and runs of inline children. The child on the path is alone, unless it is part of a line of text."""
+    units: list[list[Node | str]] = []
+    running = False
+    for c in n.children:
+        inline = isinstance(c, str) or (c.inline and (c is not at or n.tag not in ("body", "html", "#root")))
+        if inline and running:
+            units[-1].append(c)
+        else:
+            units.append([c])
+        running = inline
+    return units
+
+
+def _beside(n: Node, at: Node, threshold: float, share: float) -> list[Node | str]:
+    """Those children of a node on the path that belong to the text, with `at`, the child on the path."""
+    units = _units(n, at)
+    kept, linked = [], []
+    for unit in units:
+        chars = tags = link_chars = link_tags = 0
+        for c in unit:
+            if isinstance(c, str):
+                chars += len(" ".join(c.split()))
+            else:
+                chars, tags, link_chars, link_tags = chars + c.chars, tags + c.tags + 1, link_chars + c.link_chars, link_tags + c.link_tags + (c.tag == "a")
+        density = unit[0].density if len(unit) == 1 and isinstance(unit[0], Node) else _density(chars, tags, link_chars, link_tags, share)
+        linked.append(chars > 0 and 2 * link_chars >= chars)
+        kept.append(any(c is at for c in unit) or (chars > 0 and density >= threshold and not linked[-1]))
+    found = [i for i, k in enumerate(kept) if k]
+    first, last = found[0], found[-1]
+    for i in range(first - 1, -1, -1):  # a title, with what lies between it and the text
+        if linked[i]:
+            break
+        if _is_heading(units[i]):
+            first = i
+    return [c for i, unit in enumerate(units) if kept[i] or (first <= i <= last and not linked[i]) for c in unit]
+
+
 def main_node(root: Node) -> tuple[Node, float]:
-    """The node to read, and the density threshold of the path to it."""
+    """The node to read, and the density threshold of the path to it. What does not belong to the text is taken out of the node."""
     order = _measure(root)
     body = next((n for n in reversed(order) if n.tag == "body"), root)
     if body.chars < root.chars - 0:
@@ -215,12 +270,10 @@ def main_node(root: Node) -> tuple[Node, float]:
         if n.tag in ("article", "main"):
             top = n
     if top is best and best.tag not in ("article", "main", "body", "#root"):
-        # text beside the path that is as dense belongs to it, unless it is mostly links
-        for n in path[1:]:
-            beside = [c for c in n.children if isinstance(c, Node) and c is not top and c.chars]
-            if n.tag in ("html", "#root") or not beside or not all(c.density >= threshold and 2 * c.link_chars < c.chars for c in beside):
-                break
-            top = n
+        share = body.link_chars / max(1, body.chars)
+        for at, n in zip(path, path[1:], strict=False):
+            n.children = _beside(n, at, threshold, share)
+        top = path[-1]
     return top, threshold
 
 

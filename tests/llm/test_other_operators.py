@@ -62,6 +62,27 @@ def test_page_text(page, text):
     assert extract(page) == text
 
 
+P = "<p>" + "x y " * 50 + "</p>"
+SECTIONS = [
+    # headings and unequal sections
+    ("<body><div class=content><h1>Title text</h1><div>" + 3 * P + "</div><h2>Next</h2><div>" + P + "</div></div></body>", ["Title text", 3, "Next", 1]),
+    # a caption between sections, a wrapper level without siblings, and a section beside the wrapper
+    ("<body><div><div><div>" + 3 * P + "</div><div>Caption</div><div>" + P + "</div></div></div><section>" + 2 * P + "</section></body>", [3, "Caption", 1, 2]),
+    # links and short blocks after the text stay out, also between sections
+    ("<body><div><a href=a>Start</a> <a href=b>Shop</a></div><h1>Title text</h1><div>" + 3 * P + "</div><div><a href=c>One</a><a href=d>Two</a></div><div>" + P + "</div><div>All rights reserved</div></body>", ["Title text", 3, 1]),
+    # no body, bare text between sections
+    ("<div>" + 3 * P + "</div>bare <b>and bold</b><div>" + P + "</div>", [3, "bare and bold", 1]),
+]
+
+
+@pytest.mark.parametrize(("page", "parts"), SECTIONS)
+def test_page_sections(page, parts):
+    from planreuse.llm.html_text import extract
+
+    want = [t for x in parts for t in ([x] if isinstance(x, str) else [("x y " * 50).strip()] * x)]
+    assert extract(page) == "\n".join(want)
+
+
 def test_pages(spark):
     from planreuse.llm.html_text import extract_pages
 
