@@ -8,7 +8,8 @@ by the hash of all their words, then word by word. Items shorter than a window
 are looked up as one window of their own length.
 
 The benchmark side is broadcast in blocks of a checked size: one block when all
-items fit `block_bytes`, more passes over the documents otherwise.
+items fit `block_bytes`. With more, a worker holds one block at a time and looks
+it up for a whole batch of rows, so all is found in one pass, row by row.
 """
 
 from __future__ import annotations
@@ -19,6 +20,7 @@ from dataclasses import dataclass
 
 import numpy as np
 import pyarrow as pa
+from pyspark import Broadcast
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
@@ -85,40 +87,40 @@ def hits_in(w: K.Words, h: np.ndarray, p: Prints) -> Iterator[tuple[np.ndarray,
             yield start[hit], size, np.searchsorted(codes, code[hit])
 
 
-def find_hits(docs: DataFrame, prints: Prints, id_col: str, text_col: str, summed: bool = False) -> DataFrame:
-    """Per row: id, n_words, spans (word start, length) that occur in the items, and the items' ids; with summed, the counts of contamination(). No shuffle."""
-    from pyspark.sql.types import ArrayType, IntegerType, LongType, StringType, StructField, StructType
+def _find(w: K.Words, h: np.ndarray, p: Prints, spans: list[dict[tuple[int, int], None]], items: list[set[str]]) -> None:
+    """Add the spans (word start, length) of each row that occur in the items, and the items' ids."""
+    for start, size, which in hits_in(w, h, p):
+        rows = np.searchsorted(w.first, start, "right") - 1
+        known: dict[tuple[int, bytes], list[str]] = {}
+        for s, d, k in zip(start.tolist(), rows.tolist(), which.tolist(), strict=True):
+            words = _joined(w, s, size)
+            if (k, words) not in known:
+                known[k, words] = [item for item, own in p.sizes[size][1][k] if own == words]
+            if known[k, words]:
+                spans[d][s - int(w.first[d]), size] = None
+                items[d].update(known[k, words])
 
-    schema = StructType([StructField(id_col, docs.schema[id_col].dataType), StructField("n_words", LongType()), StructField("span_starts", ArrayType(IntegerType())), StructField("span_lengths", ArrayType(IntegerType())), StructField("items", ArrayType(StringType()))])
-    if summed:
-        schema = _summary_schema(docs.schema[id_col].dataType, id_col)
-    shared = docs.sparkSession.sparkContext.broadcast(prints)
+
+def find_hits(docs: DataFrame, blocks: list[Broadcast], id_col: str, text_col: str) -> DataFrame:
+    """Per row the counts of contamination(). No shuffle."""
+    schema = _summary_schema(docs.schema[id_col].dataType, id_col)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        p = shared.value
-        for b in K.slices(batches, "text"):
-            w = K.find_words(b.column(1), K.ALNUM_SEPARATORS)
-            h = K.word_hashes(w, lower=True)
-            n = b.num_rows
-            spans: list[dict[tuple[int, int], None]] = [{} for _ in range(n)]
-            items: list[set[str]] = [set() for _ in range(n)]
-            for start, size, which in hits_in(w, h, p):
-                rows = np.searchsorted(w.first, start, "right") - 1
-                known: dict[tuple[int, bytes], list[str]] = {}
-                for s, d, k in zip(start.tolist(), rows.tolist(), which.tolist(), strict=True):
-                    words = _joined(w, s, size)
-                    if (k, words) not in known:
-                        known[k, words] = [item for item, own in p.sizes[size][1][k] if own == words]
-                    if known[k, words]:
-                        spans[d][s - int(w.first[d]), size] = None
-                        items[d].update(known[k, words])
-            if summed:
-                yield pa.record_batch(_summary(b.column(0), w.counts.tolist(), [[s for s, _ in x] for x in spans], [[z for _, z in x] for x in spans], [sorted(x) for x in items]), names=schema.names)
-                continue
-            yield pa.record_batch(
-                [b.column(0), pa.array(w.counts, pa.int64()), pa.array([[s for s, _ in x] for x in spans], pa.list_(pa.int32())), pa.array([[z for _, z in x] for x in spans], pa.list_(pa.int32())), pa.array([sorted(x) for x in items], pa.list_(pa.string()))],
-                names=[f.name for f in schema],
-            )
+        # with several blocks, each is loaded once for a whole batch
+        for whole in batches if len(blocks) > 1 else K.slices(batches, "text"):
+            counts: list[int] = []
+            spans: list[dict[tuple[int, int], None]] = [{} for _ in range(whole.num_rows)]
+            items: list[set[str]] = [set() for _ in range(whole.num_rows)]
+            for block in blocks:
+                at, counts = 0, []
+                for b in K.slices([whole], "text"):
+                    w = K.find_words(b.column(1), K.ALNUM_SEPARATORS)
+                    _find(w, K.word_hashes(w, lower=True), block.value, spans[at : at + b.num_rows], items[at : at + b.num_rows])
+                    counts += w.counts.tolist()
+                    at += b.num_rows
+                if len(blocks) > 1 and getattr(block, "_path", None):
+                    vars(block).pop("_value", None)  # it is read from its file again for the next batch
+            yield pa.record_batch(_summary(whole.column(0), counts, [[s for s, _ in x] for x in spans], [[z for _, z in x] for x in spans], [sorted(x) for x in items]), names=schema.names)
 
     return docs.select(F.col(id_col), F.col(text_col).cast("string").alias("text")).mapInArrow(run, schema)
 
@@ -152,23 +154,12 @@ def contamination(docs: DataFrame, items: DataFrame, id_col: str = "doc_id", tex
 
     Words are the runs of digits, ASCII letters (A-Z lower-cased) and non-ASCII
     characters. Null or wordless documents have no words and are clean; null or
-    wordless items and items without an id match nothing. Repeated documents get
-    a row each, alike; of repeated items the id counts once. Other columns are
-    not read. With several item blocks, documents need distinct ids.
+    wordless items and items without an id match nothing. Rows pass one by one:
+    documents with repeated or null ids get a row each, whatever the number of
+    item blocks; of repeated items the id counts once. Other columns are not read.
     """
-    schema = _summary_schema(docs.schema[id_col].dataType, id_col)
-    blocks = item_blocks(items, item_col, item_text, block_bytes)
-    found = None
-    for block in blocks:
+    blocks = []
+    for block in item_blocks(items, item_col, item_text, block_bytes):
         rows = block.collect()
-        one = find_hits(docs, fingerprint_items([r["item"] for r in rows], [r["text"] for r in rows], window, grams), id_col, text_col, summed=len(blocks) == 1)
-        found = one if found is None else found.unionByName(one)
-    if len(blocks) == 1:
-        return found
-    found = found.groupBy(id_col).agg(F.max("n_words").alias("n_words"), F.flatten(F.collect_list("span_starts")).alias("span_starts"), F.flatten(F.collect_list("span_lengths")).alias("span_lengths"), F.array_sort(F.array_distinct(F.flatten(F.collect_list("items")))).alias("items"))
-
-    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for b in batches:
-            yield pa.record_batch(_summary(b.column(0), b.column(1).to_pylist(), *(b.column(i).to_pylist() for i in (2, 3, 4))), names=[f.name for f in schema])
-
-    return found.mapInArrow(run, schema)
+        blocks.append(docs.sparkSession.sparkContext.broadcast(fingerprint_items([r["item"] for r in rows], [r["text"] for r in rows], window, grams)))
+    return find_hits(docs, blocks, id_col, text_col)

@@ -236,6 +236,18 @@ def test_decontamination_odd_rows(spark, odd):
     assert contamination(odd.limit(0), empty).count() == 0
 
 
+@pytest.mark.parametrize("block_bytes", [4 << 20, 40])
+def test_decontamination_rows_pass_one_by_one(spark, odd, block_bytes):
+    from planreuse.llm.decontaminate import contamination
+
+    items = [(i, f"q{i} r{i} s{i}") for i in range(30)] + [(90, "a b c"), (91, "e f g"), (92, "lead and trail"), (93, " ".join(LONG.split()[100:120]))]
+    rows = [*ODD, (None, "q1 r1 s1 then"), (None, None), (8, "q2 r2 s2 and e f g"), (8, "q2 r2 s2 and e f g")]
+    df = spark.createDataFrame(rows, "doc_id long, text string").repartition(3)
+    got = [tuple(r) for r in contamination(df, spark.createDataFrame(items, "item_id long, text string"), block_bytes=block_bytes).collect()]
+    want = [(i, *contaminated([(i, t)], items)[i]) for i, t in rows]
+    assert sorted(got, key=str) == sorted(want, key=str)
+
+
 # --- models ----------------------------------------------------------------------------------
 
 
