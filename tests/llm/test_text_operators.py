@@ -287,3 +287,39 @@ def test_cotraining(spark, odd):
     few = odd.selectExpr("doc_id", "text", "cast(null as string) source", "id as lang", "cast(null as long) n_chars")
     assert score_documents(few, model).where("score is null").count() == 0
     assert score_documents(few.limit(0), model).count() == 0
+
+
+def test_cotraining_reaches_every_unlabelled_row(spark):
+    from pyspark.sql import functions as F
+
+    from planreuse.llm.cotraining import learn, text_features
+
+    rng = random.Random(2)
+    ids = [r["id"] for r in spark.range(7400).orderBy(F.xxhash64("id")).collect()]
+    text = lambda: " ".join(f"w{rng.randint(0, 30)}" for _ in range(12))
+    labelled = {i: n % 2 for n, i in enumerate(ids[:600])}
+    rows = [(i, text(), "ab"[1 - y], "x", 60) for i, y in labelled.items()]
+    rows += [(i, text(), "c", "x", 60) for i in ids[600:7100]]  # the metadata say nothing
+    rows += [(i, "zonk " + text(), "b", "x", 60) for i in ids[7100:]]  # the last by id hash
+    docs = spark.createDataFrame(rows, "doc_id long, text string, source string, lang string, n_chars long").repartition(5)
+    labels = spark.createDataFrame(list(labelled.items()), "doc_id long, quality int")
+    model = learn(docs, labels, rounds=1)
+    import pyarrow as pa
+
+    # alike but for the word, so only what the pool taught about it differs
+    with_it, without = model.text.raw(text_features(pa.array(["zonk w1 w2 w3 w4 w5", "zink w1 w2 w3 w4 w5"])))
+    assert without - with_it > 0.5  # source b is of class 0
+
+
+def test_packed_features():
+    from planreuse.llm.cotraining import META, SHAPES, TERMS, border, pack, unpack
+
+    rng = np.random.default_rng(0)
+    t = np.where(rng.random((50, SHAPES + TERMS)) < 0.1, rng.random((50, SHAPES + TERMS)), 0).astype(np.float32)
+    t[3] = 0
+    m = (rng.random((50, META)) < 0.02).astype(np.float32)
+    import pyarrow as pa
+
+    a, b = unpack(pa.array(pack(t, m), pa.binary()))
+    assert np.allclose(a, t, rtol=1e-3, atol=1e-6) and (b == m).all()
+    assert border({5: 2, 9: 3}, 4) == (5, 0.5) and border({5: 2, 9: 3}, 6)[0] == 4 and border({}, 3)[1] == 0
