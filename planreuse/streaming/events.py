@@ -3,13 +3,14 @@
 from __future__ import annotations
 
 import uuid
+from itertools import groupby
 
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from planreuse.queries_core import register
 from planreuse.tables import shared_folder, table
-from planreuse.workloads.nested import EVENTS_SQL, event_graph
+from planreuse.workloads.nested import EVENTS_SQL, event_graph, event_nodes
 
 
 def event_stream(spark: SparkSession, sf_dir: str, files_per_trigger: int = 1) -> DataFrame:
@@ -125,14 +126,18 @@ def cache_stream(spark: SparkSession, batches: DataFrame, cache: OnlineCache):
 
 
 def online_cache(spark: SparkSession, sf: str) -> DataFrame:
-    """Batch replay by day of the event carrier: hits, misses and gain of caching without a workload view, beside the gain of keeping all."""
+    """Batch replay by day of the event carrier, in order of time and within a day hour by hour: hits, misses and gain of caching without a workload view, beside the gain of keeping all."""
     g = event_graph(spark, sf)
     cap = max(1, int((g.fragments.agg(F.sum("foot")).first()[0] or 0) * 0.1))
     cache = OnlineCache(cap)
-    links = g.links.join(g.fragments.select("frag_id", "foot"), "frag_id").withColumn("batch", F.pmod("job_id", F.lit(10)))
-    rows = links.groupBy("batch", "frag_id").agg(F.count(F.lit(1)).alias("n"), F.sum("gain").alias("g"), F.max("foot").alias("foot")).orderBy("batch", "frag_id").collect()
-    for b in range(10):
-        cache.arrive([(r["frag_id"], r["n"], r["g"], r["foot"]) for r in rows if r["batch"] == b])
+    hours = event_nodes(spark, sf).groupBy("job_id").agg(F.min("hour").alias("hour"))
+    links = g.links.join(g.fragments.select("frag_id", "foot"), "frag_id").join(hours, "job_id")
+    rows = links.groupBy("hour", "frag_id").agg(F.count(F.lit(1)).alias("n"), F.sum("gain").alias("g"), F.max("foot").alias("foot")).withColumn("day", F.substring("hour", 1, 8)).cache()
+    for d in sorted(r["day"] for r in rows.select("day").distinct().collect()):
+        day = sorted(rows.where(F.col("day") == d).select("hour", "frag_id", "n", "g", "foot").collect())
+        for _, batch in groupby(day, key=lambda r: r["hour"]):
+            cache.arrive([tuple(r)[1:] for r in batch])
+    rows.unpersist()
     total = links.agg(F.sum("gain")).first()[0] or 0
     return spark.createDataFrame([(cache.hits, cache.misses, cache.gain, total, cache.used, cap)], "hits long, misses long, gain long, possible long, used long, cap long")
 

@@ -105,12 +105,12 @@ nodes AS (SELECT job_id, {number_sql("concat_ws('#', CAST(level AS VARCHAR), k)"
 def event_nodes(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Jobs are a user's hours; fragments are a day's aggregate of an event type, and of a type and key within it."""
     e = table(spark, sf_dir, "events").where("user_id is not null and ts is not null")
-    e = e.select(F.concat_ws(":", F.col("user_id").cast("string"), F.date_format("ts", "yyyyMMddHH")).alias("j"), F.date_format("ts", "yyyyMMdd").alias("day"), "event_type", F.get_json_object("props", "$.k").alias("k"), F.round(F.abs(F.coalesce("value", F.lit(0.0))) * 100).cast("long").alias("cents"))
+    e = e.select(F.concat_ws(":", F.col("user_id").cast("string"), F.date_format("ts", "yyyyMMddHH")).alias("j"), F.date_format("ts", "yyyyMMdd").alias("day"), F.date_format("ts", "yyyyMMddHH").alias("hour"), "event_type", F.get_json_object("props", "$.k").alias("k"), F.round(F.abs(F.coalesce("value", F.lit(0.0))) * 100).cast("long").alias("cents"))
     levels = F.array(*(F.struct(F.lit(i).alias("level"), k.alias("key")) for i, k in ((1, F.concat_ws("/", "day", "event_type")), (2, F.concat_ws("/", "day", "event_type", "k")))))
-    x = e.select("j", "cents", "event_type", F.explode(levels).alias("z"))
-    x = x.groupBy(number(F.col("j")).alias("job_id"), "event_type", "z.level", "z.key").agg(F.sum("cents").alias("cents"), F.count(F.lit(1)).alias("n"))
+    x = e.select("j", "hour", "cents", "event_type", F.explode(levels).alias("z"))
+    x = x.groupBy(number(F.col("j")).alias("job_id"), "hour", "event_type", "z.level", "z.key").agg(F.sum("cents").alias("cents"), F.count(F.lit(1)).alias("n"))
     size = x.groupBy("key").agg(F.sum("n").alias("foot"))
-    return x.join(size, "key").select("job_id", number(F.col("key")).alias("frag_id"), (F.col("cents") * F.col("level")).alias("gain"), "foot", "event_type", "level")
+    return x.join(size, "key").select("job_id", number(F.col("key")).alias("frag_id"), (F.col("cents") * F.col("level")).alias("gain"), "foot", "event_type", "level", "hour")
 
 
 def event_graph(spark: SparkSession, sf_dir: str) -> Graph:
