@@ -27,7 +27,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql.types import LongType, StructField, StructType
 
-from planreuse.llm.components import components
+from planreuse.llm.components import components, least_reached
 from planreuse.llm.store import cut, written
 
 
@@ -108,20 +108,6 @@ def _rows_of(lists: pa.ListArray) -> list[np.ndarray]:
     return [flat[a:b] for a, b in zip(off[:-1], off[1:], strict=True)]
 
 
-def least_reached(n: int, r: np.ndarray, c: np.ndarray) -> np.ndarray:
-    """Least index that each of n indices reaches over the pairs."""
-    label = np.arange(n)
-    while True:
-        m = np.minimum(label[r], label[c])
-        new = label.copy()
-        np.minimum.at(new, r, m)
-        np.minimum.at(new, c, m)
-        new = new[new]
-        if (new == label).all():
-            return label
-        label = new
-
-
 def near_duplicates(vectors: DataFrame, id_col: str = "vec_id", vector_col: str = "embedding", least: float = 0.95, tables: int = 8, filters: float = 5, words: int = 512, block: int = 1024) -> DataFrame:
     """Per row: (id, n_links, component_id, kept).
 

@@ -3,17 +3,20 @@
 Each document is its set of word shingles; two link when their Jaccard
 similarity reaches a threshold. Equal sets are one class. Classes are indexed by
 the prefixes of their sets under a global order, common shingles last: two
-linked sets share a shingle of both prefixes. What keeps long lists from being
-joined pair by pair are relations between sets:
+linked sets share a shingle of both prefixes. A list is kept in order of
+position, so its first set has the fewest rarer shingles and is the list's
+leader: in a group of near copies, what all of them derive from. What keeps long
+lists from being joined pair by pair are relations between sets:
 
-*   Each list (or block of a list, for common shingles) has a leader, and the
-    members' answers against the leader are computed first, where sizes and
-    positions in the prefixes allow a link at all.
+*   The members' answers against their leader are computed first, where sizes
+    and positions in the prefixes allow a link at all. They grow with the lists.
 *   A list whose members those answers already connect is skipped as a whole; in
     the others, only members outside the list's main component go on.
-*   A pair's distance is bounded from its members' computed distances to the same
-    leader (Jaccard distance is a metric), so most remaining pairs are decided
-    without looking at their sets.
+*   What is left of a list is divided into blocks by set size, and a member skips
+    the blocks whose sizes cannot match its own.
+*   Two members' shared shingles are bounded from both sides by what each shares
+    with the leader. Most pairs are decided by that, linked or not, without
+    looking at the sets; only the others are verified.
 
 The result is the same as joining all pairs: a pair left out is connected
 already, or cannot reach the threshold. Links are exact on 64-bit shingle
@@ -33,7 +36,7 @@ from pyspark.sql.types import BinaryType, BooleanType, IntegerType, LongType, St
 
 from planreuse.llm import kernels as K
 from planreuse.llm.components import components
-from planreuse.llm.store import cut, release, written
+from planreuse.llm.store import cut, dropping_shuffles, written
 
 _MOST_COMMON = 1 << 20  # entries of the table of common shingles that each worker holds (16 MB)
 
@@ -79,18 +82,19 @@ def _classes(docs: DataFrame, k: int) -> DataFrame:
     return docs.mapInArrow(run, schema)
 
 
-def _new_sets(batches: Iterator[pa.RecordBatch], k: int) -> Iterator[tuple[list[int], list[np.ndarray]]]:
-    """Sets of a partition that did not occur in it before, with their digests."""
+def _new_sets(batches: Iterator[pa.RecordBatch], k: int) -> Iterator[tuple[list[int], list[int], list[np.ndarray]]]:
+    """Sets of a partition that did not occur in it before, with their digests and a document's id."""
     seen: set[int] = set()
     for b in K.slices(batches, "text"):
-        sigs, sets = [], []
-        for s in shingle_sets(b.column(1), k):
+        sigs, ids, sets = [], [], []
+        for id_, s in zip(b.column(0).to_pylist(), shingle_sets(b.column(1), k), strict=True):
             if len(s) and (d := digest(s)) not in seen:
                 seen.add(d)
                 sigs.append(d)
+                ids.append(id_)
                 sets.append(s)
         if sets:
-            yield sigs, sets
+            yield sigs, ids, sets
 
 
 def _common(docs: DataFrame, k: int, least: int) -> tuple[np.ndarray, np.ndarray, int]:
@@ -116,7 +120,7 @@ def _common(docs: DataFrame, k: int, least: int) -> tuple[np.ndarray, np.ndarray
             blob = pa.Array.from_buffers(pa.binary(), len(new), [None, pa.py_buffer(off.tobytes()), pa.py_buffer(x.astype(np.uint32).tobytes())])
             return pa.record_batch([pa.array(top[new]), blob], names=packed.names)
 
-        for _, sets in _new_sets(batches, k):
+        for _, _, sets in _new_sets(batches, k):
             held += sets
             if sum(map(len, held)) > 3_000_000:
                 yield flush()
@@ -149,7 +153,7 @@ def _common(docs: DataFrame, k: int, least: int) -> tuple[np.ndarray, np.ndarray
             least = max(least, (2 << level) - 1)
             break
         total += n
-    rows = cells.where(F.col("n") > least).orderBy("cell").toPandas()
+    rows = cells.where(F.col("n") > least).toPandas().sort_values("cell")
     return rows["cell"].to_numpy(dtype=np.int64, na_value=0), rows["n"].to_numpy(dtype=np.int64, na_value=0), bits
 
 
@@ -158,28 +162,31 @@ def prefix_length(n: int, percent: int) -> int:
     return n - -(-percent * n // 100) + 1
 
 
-_LISTED = {"x": LongType(), "sig": LongType(), "n": IntegerType(), "pos": IntegerType(), "leader": LongType(), "star": BooleanType(), "block": BooleanType()}
+def _may_link(n1, p1, n2, p2, percent: int):
+    """SQL: by sizes, and by what can follow the first shared shingle at these positions."""
+    return F.expr(f"100L * least({n1}, {n2}) >= {percent}L * greatest({n1}, {n2}) and {100 + percent}L * (1 + least({n1} - {p1} - 1, {n2} - {p2} - 1)) >= {percent}L * ({n1} + {n2})")
 
 
-def _may_link(n1, p1, n2, p2, percent: int):
-    """By sizes, and by what can follow the first shared shingle at these positions."""
-    need = percent * (n1 + n2)
-    rest = 1 + np.minimum(n1 - p1 - 1, n2 - p2 - 1)
-    return (100 * np.minimum(n1, n2) >= percent * np.maximum(n1, n2)) & ((100 + percent) * rest >= need)
+_MEMBER = ("sig", "rep", "n", "pos")
 
 
 def _index(docs: DataFrame, k: int, percent: int, common: tuple[np.ndarray, np.ndarray, int], block: int) -> DataFrame:
-    """Index lists of two classes or more, blocks of lists for common shingles; each row with its list's leader."""
-    entry = _rows({"x": LongType(), "salt": IntegerType(), "sig": LongType(), "n": IntegerType(), "pos": IntegerType()})
-    listed = _rows(_LISTED)
+    """Index lists of two classes or more: (x, sig, rep, n, pos, salted, l_sig, l_rep, l_n, l_pos), l_ being the leader.
+
+    rep is the id of one of the class's documents, the same in all lists. Lists of
+    common shingles are salted into blocks with leaders of their own.
+    """
+    member = {"sig": LongType(), "rep": LongType(), "n": IntegerType(), "pos": IntegerType()}
+    entry = _rows({"x": LongType(), "salt": IntegerType()} | member)
+    listed = _rows({"x": LongType()} | member | {"salted": BooleanType()} | {f"l_{c}": t for c, t in member.items()})
     shared = docs.sparkSession.sparkContext.broadcast(common)
 
     def enter(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         cells, df, bits = shared.value
         level = np.floor(np.log2(np.maximum(df, 1))).astype(np.int64)
-        for sigs, sets in _new_sets(batches, k):
-            xs, salts, ids, ns, ps = [], [], [], [], []
-            for sig, s in zip(sigs, sets, strict=True):
+        for sigs, ids, sets in _new_sets(batches, k):
+            xs, salts, own, ns, ps = [], [], [], [], []
+            for sig, id_, s in zip(sigs, ids, sets, strict=True):
                 p = prefix_length(len(s), percent)
                 cell = (s >> np.uint64(32 - bits)).astype(np.int64)
                 at = np.minimum(np.searchsorted(cells, cell), max(0, len(cells) - 1))
@@ -193,24 +200,24 @@ def _index(docs: DataFrame, k: int, percent: int, common: tuple[np.ndarray, np.n
                 power = np.int64(1) << np.ceil(np.log2(np.maximum(blocks, 1))).astype(np.int64)
                 xs.append(s[pick])
                 salts.append(np.where(blocks > 0, sig & (power - 1), -1))
-                ids.append(np.full(len(pick), sig))
+                own.append(np.tile(np.array([[sig], [id_]], dtype=np.int64), len(pick)))
                 ns.append(np.full(len(pick), len(s)))
                 ps.append(np.arange(len(pick)))
-            yield pa.record_batch([pa.array(np.concatenate(xs).view(np.int64)), *(pa.array(np.concatenate(c).astype(t)) for c, t in ((salts, np.int32), (ids, np.int64), (ns, np.int32), (ps, np.int32)))], names=entry.names)
+            sig_, rep = np.concatenate(own, axis=1)
+            yield pa.record_batch([pa.array(np.concatenate(xs).view(np.int64)), pa.array(np.concatenate(salts).astype(np.int32)), pa.array(sig_), pa.array(rep), *(pa.array(np.concatenate(c).astype(np.int32)) for c in (ns, ps))], names=entry.names)
 
     def lists(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         held: list[pa.RecordBatch] = []
 
         def solved(t: pa.Table) -> pa.RecordBatch:
-            x, salt, sig, n, pos = (t.column(i).to_numpy() for i in range(5))
+            x, salt, sig, rep, n, pos = (t.column(i).to_numpy() for i in range(6))
             once = np.r_[True, (x[1:] != x[:-1]) | (salt[1:] != salt[:-1]) | (sig[1:] != sig[:-1])]
-            x, salt, sig, n, pos = x[once], salt[once], sig[once], n[once].astype(np.int64), pos[once].astype(np.int64)
+            x, salt, sig, rep, n, pos = (c[once] for c in (x, salt, sig, rep, n, pos))
             head = np.r_[True, (x[1:] != x[:-1]) | (salt[1:] != salt[:-1])]
             first = np.flatnonzero(head)[np.cumsum(head) - 1]
             size = np.diff(np.r_[np.flatnonzero(head), len(x)])[np.cumsum(head) - 1]
             keep = (size > 1) | (salt >= 0)
-            star = _may_link(n, pos, n[first], pos[first], percent) & ~head
-            out = [x, sig, n.astype(np.int32), pos.astype(np.int32), sig[first], star, salt >= 0]
+            out = [x, sig, rep, n, pos, salt >= 0, *(c[first] for c in (sig, rep, n, pos))]
             return pa.record_batch([pa.array(c[keep]) for c in out], names=listed.names)
 
         for b in batches:
@@ -229,25 +236,45 @@ def _index(docs: DataFrame, k: int, percent: int, common: tuple[np.ndarray, np.n
         if held:
             yield solved(pa.Table.from_batches(held).combine_chunks())
 
-    return docs.select("id", "text").mapInArrow(enter, entry).repartition("x", "salt").sortWithinPartitions("x", "salt", "sig").mapInArrow(lists, listed)
+    return docs.select("id", "text").mapInArrow(enter, entry).repartition("x", "salt").sortWithinPartitions("x", "salt", "pos", "sig", "rep").mapInArrow(lists, listed)
+
+
+def _with_leaders(listed: DataFrame) -> DataFrame:
+    """Blocks of one list get the first of their leaders. Salted lists are at most _MOST_COMMON, so their leaders are broadcast."""
+    heads = listed.where("salted and sig = l_sig").groupBy("x").agg(F.min(F.struct("pos", "sig", "rep", "n")).alias("t"))
+    return listed.join(F.broadcast(heads), "x", "left").select("x", *_MEMBER, *(F.coalesce(F.col(f"t.{c}"), F.col(f"l_{c}")).alias(f"l_{c}") for c in _MEMBER))
 
 
-def _verify(pairs: DataFrame, reps: DataFrame, docs: DataFrame, k: int, block: int) -> DataFrame:
-    """Sizes and shared members of each pair (a, b): (a, b, na, nb, shared). Sets are sent to the blocks of pairs with the same b."""
-    n = pairs.groupBy("b").agg(F.ceil(F.count(F.lit(1)) / block).cast("int").alias("blocks"))
-    hubs = cut(n)
+def _verify(pairs: DataFrame, docs: DataFrame, k: int, block: int) -> DataFrame:
+    """Sizes and shared members of each pair (a, a_rep, b, b_rep): (a, b, na, nb, shared). Sets are sent to the blocks of pairs with the same b."""
     inv = F.bitwise_not
-    members = pairs.select(inv("b").alias("key"), "a", "b").join(hubs.select(inv("b").alias("key"), "blocks"), "key").select(F.col("a").alias("sig"), F.col("b").alias("hub"), F.pmod(F.xxhash64("a"), "blocks").cast("int").alias("salt"))
-    heads = hubs.select(F.col("b").alias("sig"), F.col("b").alias("hub"), F.explode(F.sequence(F.lit(0), F.col("blocks") - 1)).alias("salt"))
-    roles = members.unionByName(heads).join(reps.select("sig", "rep"), "sig").groupBy("rep").agg(F.first("sig").alias("sig"), F.collect_list(F.struct("hub", "salt")).alias("roles"))
+    hubs = pairs.groupBy("b").agg(F.first("b_rep").alias("b_rep"), F.ceil(F.count(F.lit(1)) / block).cast("int").alias("blocks"))
+    members = pairs.select(inv("b").alias("key"), "a", "a_rep", "b").join(hubs.select(inv("b").alias("key"), "blocks"), "key").select(F.col("a").alias("sig"), F.col("a_rep").alias("rep"), F.col("b").alias("hub"), F.pmod(F.xxhash64("a"), "blocks").cast("int").alias("salt"))
+    heads = hubs.select(F.col("b").alias("sig"), F.col("b_rep").alias("rep"), F.col("b").alias("hub"), F.explode(F.sequence(F.lit(0), F.col("blocks") - 1)).alias("salt"))
+    roles = members.unionByName(heads).groupBy(F.col("rep").alias("id"), "sig").agg(F.collect_list(F.struct("hub", "salt")).alias("roles"))
     sent = _rows({"hub": LongType(), "salt": IntegerType(), "member": BooleanType(), "sig": LongType(), "members": BinaryType()})
     result = _rows({"a": LongType(), "b": LongType(), "na": IntegerType(), "nb": IntegerType(), "shared": IntegerType()})
 
     def send(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        rows: list[tuple] = []
+        size = 0
+
+        def packed() -> pa.RecordBatch:
+            return pa.record_batch([pa.array([r[i] for r in rows], t) for i, t in enumerate((pa.int64(), pa.int32(), pa.bool_(), pa.int64(), pa.binary()))], names=sent.names)
+
         for b in K.slices(batches, "text"):
             for s, sig, own in zip(shingle_sets(b.column(0), k), b.column(1).to_pylist(), b.column(2).to_pylist(), strict=True):
+                if not len(s) or digest(s) != sig:
+                    continue  # another text under the same id
                 raw = s.tobytes()
-                yield pa.record_batch([pa.array([r["hub"] for r in own], pa.int64()), pa.array([r["salt"] for r in own], pa.int32()), pa.array([r["hub"] != sig for r in own]), pa.array([sig] * len(own), pa.int64()), pa.array([raw] * len(own), pa.binary())], names=sent.names)
+                for r in own:
+                    rows.append((r["hub"], r["salt"], r["hub"] != sig, sig, raw))
+                    size += len(raw)
+                    if size > 1 << 22:
+                        yield packed()
+                        rows, size = [], 0
+        if rows:
+            yield packed()
 
     def meet(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         hub, head = None, None
@@ -261,111 +288,73 @@ def _verify(pairs: DataFrame, reps: DataFrame, docs: DataFrame, k: int, block: i
                     rows.append((sig, h, len(s), len(head), int(K.in_sorted(s, head).sum())))
             yield pa.record_batch([pa.array([r[i] for r in rows], f.dataType == LongType() and pa.int64() or pa.int32()) for i, f in enumerate(result)], names=result.names)
 
-    roles = cut(roles.withColumnRenamed("rep", "id"))
-    release(roles.sparkSession)
-    if roles.count() <= _FEW_IDS:  # a counted number of ids: other texts need not be shuffled
-        docs = docs.join(F.broadcast(roles.select(F.col("id").alias("wanted"))), F.col("id") == F.col("wanted"), "left_semi")
+    if pairs.count() <= _FEW_IDS:  # a counted number of ids: other texts need not be shuffled
+        wanted = pairs.select(F.explode(F.array("a_rep", "b_rep")).alias("wanted")).distinct()
+        docs = docs.join(F.broadcast(wanted), F.col("id") == F.col("wanted"), "left_semi")
     texts = docs.join(roles, "id").select("text", "sig", "roles")
     return texts.mapInArrow(send, sent).repartition("hub", "salt").sortWithinPartitions("hub", "salt", "member").mapInArrow(meet, result)
 
 
-def _open_lists(listed: DataFrame, parts: DataFrame, far: DataFrame) -> tuple[DataFrame, int]:
-    """Rows of the lists whose members are in several components, with the list's main component; and a bound on the pairs that are still open."""
+def _open_lists(starred: DataFrame, parts: DataFrame, first: DataFrame) -> DataFrame:
+    """Rows of the lists whose members are in several components, with the list's main component and what a member shares with the leader (null where that was not computed)."""
     inv = F.bitwise_not
-    named = listed.select(inv("sig").alias("key"), *listed.columns).join(parts.select(inv("node").alias("key"), "component"), "key", "left").drop("key").withColumn("part", F.coalesce("component", "sig"))
-    by_part = named.groupBy("x", "part").agg(F.count(F.lit(1)).alias("n"))
-    mixed = cut(by_part.groupBy("x").agg(F.max(F.struct("n", "part")).alias("main"), F.count(F.lit(1)).alias("parts"), F.sum("n").alias("all")).where("parts > 1"))
-    most = mixed.agg(F.coalesce(F.sum((F.col("all") - F.col("main.n")) * F.col("all")), F.lit(0))).first()[0]
-    open_ = named.select(inv("x").alias("key"), "x", "sig", "n", "pos", "leader", "part").join(mixed.select(inv("x").alias("key"), F.col("main.part").alias("main")), "key").drop("key")
-    return written(open_.join(far, ["sig", "leader"], "left").withColumn("far", F.when(F.col("sig") == F.col("leader"), 0.0).otherwise(F.col("far")))), int(most)
-
-
-def _ordered(pairs: DataFrame) -> DataFrame:
-    return pairs.select(F.least("a_sig", "b_sig").alias("a"), F.greatest("a_sig", "b_sig").alias("b")).distinct()
-
-
-def _near(percent: int):
-    """By the computed distances of both to one leader."""
-    return F.expr(f"a_leader <> b_leader or a_far is null or b_far is null or abs(a_far - b_far) <= {1 - percent / 100 + 1e-9}")
-
-
-def _to_hubs(open_: DataFrame, step: int, percent: int, hubs: int = 4) -> DataFrame:
-    """Members outside a list's main component against a few members of it, other ones at each step: in dense groups most find a link there."""
-    rank = F.struct(F.xxhash64("sig", F.lit(step)).alias("r"), F.struct(*(F.col(c) for c in ("sig", "n", "pos", "leader", "far"))).alias("m"))
-    inside = open_.where("part = main")
-    chosen = inside.groupBy("x", F.pmod(F.xxhash64("sig", F.lit(step)), F.lit(hubs)).alias("slot")).agg(F.min(rank).alias("h"))
-    b = chosen.select(F.bitwise_not("x").alias("key"), *(F.col(f"h.m.{c}").alias(f"b_{c}") for c in ("sig", "n", "pos", "leader", "far")))
-    a = open_.where("part <> main").select(F.bitwise_not("x").alias("key"), *(F.col(c).alias(f"a_{c}") for c in ("sig", "n", "pos", "leader", "far")))
-    return _ordered(a.join(b, "key").where(_may_link_sql("a_n", "a_pos", "b_n", "b_pos", percent)).where(_near(percent)))
-
-
-def _rest(open_: DataFrame, percent: int) -> DataFrame:
-    """All pairs of open lists that lie in different components and may link."""
-    a = open_.where("part <> main").select(*(F.col(c).alias(f"a_{c}") for c in open_.columns))
-    b = open_.select(*(F.col(c).alias(f"b_{c}") for c in open_.columns))
-    return _ordered(a.join(b, (F.col("a_x") == F.col("b_x")) & F.expr("a_part <> b_part and (b_part = b_main or a_sig < b_sig)") & _may_link_sql("a_n", "a_pos", "b_n", "b_pos", percent) & _near(percent)))
-
-
-def jaccard_components(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", k: int = 4, percent: int = 85, common_over: int = 64, block: int = 256, hub_rounds: int = 1, few_pairs: int = 50_000) -> DataFrame:
+    named = starred.select(inv("sig").alias("key"), *starred.columns).join(parts.select(inv("node").alias("key"), "component"), "key", "left").drop("key").withColumn("part", F.coalesce("component", "sig")).drop("component")
+    by_part = named.groupBy("x", "part").agg(F.count(F.lit(1)).alias("m"))
+    mixed = by_part.groupBy("x").agg(F.max(F.struct("m", "part")).alias("main"), F.count(F.lit(1)).alias("parts")).where("parts > 1")
+    open_ = named.select(inv("x").alias("key"), *named.columns).join(mixed.select(inv("x").alias("key"), F.col("main.part").alias("main")), "key").drop("key")
+    with_leader = first.select(F.col("a").alias("sig"), F.col("b").alias("l_sig"), "shared")
+    return open_.join(with_leader, ["sig", "l_sig"], "left").withColumn("shared", F.when(F.col("sig") == F.col("l_sig"), F.col("n")).otherwise(F.col("shared")))
+
+
+def _pairs_left(open_: DataFrame, percent: int) -> DataFrame:
+    """Pairs of open lists that lie in different components and may link: (a, a_rep, b, b_rep, sure); sure pairs are known to link from what they share with a leader."""
+    width = 1.0001 * max(math.log(100 / percent), 1e-6)  # sets that may link are in the same block or in neighbouring ones
+    size = F.floor(F.log("n") / width).cast("long")
+    side = lambda df, p: df.select(*(F.col(c).alias(f"{p}_{c}") for c in df.columns))
+    a = side(open_.where("part <> main").withColumn("block", F.explode(F.array(*(size + i for i in (-1, 0, 1))))), "a")
+    b = side(open_.withColumn("block", size), "b")
+    known = "(a_l_sig = b_l_sig and a_shared is not null and b_shared is not null)"
+    low, high = "(a_shared + b_shared - a_l_n)", "(least(a_shared, b_shared) + least(a_n - a_shared, b_n - b_shared))"
+    enough = lambda s: f"100L * {s} >= {percent}L * (a_n + b_n - {s})"
+    met = a.join(
+        b,
+        (F.col("a_x") == F.col("b_x")) & (F.col("a_block") == F.col("b_block")) & F.expr("a_part <> b_part and (b_part = b_main or a_sig < b_sig)")
+        & _may_link("a_n", "a_pos", "b_n", "b_pos", percent) & F.expr(f"not coalesce({known}, false) or {enough(high)}"),
+    )
+    sure = F.expr(f"coalesce({known} and {enough(low)}, false)")
+    first = F.col("a_sig") < F.col("b_sig")
+    ends = [F.when(first, F.col(x)).otherwise(F.col(y)).alias(z) for x, y, z in (("a_sig", "b_sig", "a"), ("a_rep", "b_rep", "a_rep"), ("b_sig", "a_sig", "b"), ("b_rep", "a_rep", "b_rep"))]
+    return met.select(*ends, sure.alias("sure")).groupBy("a", "b").agg(F.first("a_rep").alias("a_rep"), F.first("b_rep").alias("b_rep"), F.max("sure").alias("sure"))
+
+
+def jaccard_components(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", k: int = 4, percent: int = 85, common_over: int = 64, block: int = 256) -> DataFrame:
     """Per document: (id, n_shingles, component_id), the least id reachable over links of at least `percent` % similarity.
 
     Words are split at ASCII white space, A-Z lower-cased. A document without
     words (or null) has an empty set, links with nothing and is its own component.
-    Equal texts, repeated rows included, share a class. Rows without an id come
-    back with a null component and link nothing. Other columns are not read.
-
-    hub_rounds: at most so many rounds compare the members that a list leaves
-    outside its main component with a few inside it, while more than few_pairs
-    pairs are open; what is open then is decided pair by pair.
+    Equal texts, repeated rows included, share a class; rows that share an id but
+    not a text are documents of their own. Rows without an id come back with a
+    null component and link nothing. Other columns are not read.
     """
-    base = docs.select(F.col(id_col).cast("long").alias("id"), F.coalesce(F.col(text_col).cast("string"), F.lit("")).alias("text"))
-    known = base.where("id is not null")
-    classes = cut(_classes(base, k))
-    reps = cut(classes.where("sig is not null and id is not null").groupBy("sig").agg(F.min("id").alias("rep")))
     spark = docs.sparkSession
-    common = _common(known, k, common_over)
-    release(spark)
-    listed = written(_index(known, k, percent, common, block))
-    release(spark)
-
-    inside = listed.where("star").select(F.col("sig").alias("a"), F.col("leader").alias("b"))
-    heads = listed.where("block and sig = leader").select("x", F.struct(F.col("sig").alias("s"), "n", "pos").alias("h"))
-    top = heads.groupBy("x").agg(F.min("h").alias("t"))
-    across = heads.join(top, "x").where("h.s <> t.s").where(_may_link_sql("h.n", "h.pos", "t.n", "t.pos", percent)).select(F.col("h.s").alias("a"), F.col("t.s").alias("b"))
-    first = cut(_verify(inside.unionByName(across).distinct(), reps, known, k, block))
-    release(spark)
-    linked = f"100L * shared >= {percent}L * (na + nb - shared)"
-    links = first.where(linked).select("a", "b")
-    tried = first.select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b"))
-    parts = components(links)
-
-    # lists that these answers leave in several components
-    far = cut(first.select(F.col("a").alias("sig"), F.col("b").alias("leader"), (1 - F.col("shared") / (F.col("na") + F.col("nb") - F.col("shared"))).alias("far")))
-    for step in range(hub_rounds + 1):
-        open_, most = _open_lists(listed, parts, far)
-        last = step == hub_rounds or most <= max(few_pairs, 1)
-        rest = _rest(open_, percent) if last else _to_hubs(open_, step, percent)
-        rest = cut(rest.join(tried, ["a", "b"], "left_anti"))
-        release(spark)
-        new = cut(_verify(rest, reps, known, k, block).where(linked).select("a", "b")) if rest.limit(1).count() else None
-        release(spark)
-        if new is not None and new.limit(1).count():
-            links = cut(links.unionByName(new))
-            parts = components(links)
-            tried = tried.unionByName(rest)
-        elif not last:
-            few_pairs = most  # nothing joins any more: decide all that is left
-            continue
-        if last:
-            break
-
     inv = F.bitwise_not
-    named = reps.join(parts.withColumnRenamed("node", "sig"), "sig", "left").withColumn("part", F.coalesce("component", "sig"))
-    least = named.groupBy("part").agg(F.min("rep").alias("component_id"))
-    by_sig = cut(named.select(inv("part").alias("key"), "sig").join(least.select(inv("part").alias("key"), "component_id"), "key").select("sig", "component_id"))
-    out = classes.select(inv("sig").alias("key"), "id", "n").join(by_sig.select(inv("sig").alias("key"), "component_id"), "key", "left")
+    base = docs.select(F.col(id_col).cast("long").alias("id"), F.coalesce(F.col(text_col).cast("string"), F.lit("")).alias("text"))
+    with dropping_shuffles(spark):
+        known = base.where("id is not null")
+        classes = cut(_classes(base, k))
+        starred = _with_leaders(written(_index(known, k, percent, _common(known, k, common_over), block)))
+
+        stars = cut(starred.where("sig <> l_sig").where(_may_link("n", "pos", "l_n", "l_pos", percent)).select(F.col("sig").alias("a"), F.col("rep").alias("a_rep"), F.col("l_sig").alias("b"), F.col("l_rep").alias("b_rep")).distinct())
+        first = cut(_verify(stars, known, k, block))
+        linked = f"100L * shared >= {percent}L * (na + nb - shared)"
+        links = first.where(linked).select("a", "b")
+
+        left = cut(_pairs_left(written(_open_lists(starred, components(links), first)), percent))
+        more = cut(_verify(left.where("not sure"), known, k, block))
+        parts = components(links.unionByName(left.where("sure").select("a", "b")).unionByName(more.where(linked).select("a", "b")))
+
+        named = classes.where("sig is not null and id is not null").groupBy("sig").agg(F.min("id").alias("rep")).join(parts.withColumnRenamed("node", "sig"), "sig", "left").withColumn("part", F.coalesce("component", "sig"))
+        least = named.groupBy("part").agg(F.min("rep").alias("component_id"))
+        by_sig = cut(named.select(inv("part").alias("key"), "sig").join(least.select(inv("part").alias("key"), "component_id"), "key").select(inv("sig").alias("key"), "component_id"))
+    out = classes.select(inv("sig").alias("key"), "id", "n").join(by_sig, "key", "left")
     return out.select(F.col("id").alias(id_col), F.col("n").cast("long").alias("n_shingles"), F.when(F.col("id").isNotNull(), F.coalesce("component_id", "id")).alias("component_id"))
-
-
-def _may_link_sql(n1: str, p1: str, n2: str, p2: str, percent: int):
-    return F.expr(f"100L * least({n1}, {n2}) >= {percent}L * greatest({n1}, {n2}) and {100 + percent}L * (1 + least({n1} - {p1} - 1, {n2} - {p2} - 1)) >= {percent}L * ({n1} + {n2})")

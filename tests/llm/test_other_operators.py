@@ -7,12 +7,13 @@ import pytest
 SF = "/root/testdata/sf0.001"
 
 
-def test_components(spark):
+@pytest.mark.parametrize("in_task", [0, 3, 1000])
+def test_components(spark, in_task):
     from planreuse.llm.components import components
 
-    chain = [(i, i + 1) for i in range(40)] + [(100, 102), (102, 101), (7, 7), (None, 3)]
-    got = {r["node"]: r["component"] for r in components(spark.createDataFrame(chain, "a long, b long")).collect()}
-    assert got == {i: 0 for i in range(41)} | {100: 100, 101: 100, 102: 100}
+    chain = [(i, i + 1) for i in range(40)] + [(100, 102), (102, 101), (7, 7), (None, 3)] + [(900, 800 + i) for i in range(20)]
+    got = {r["node"]: r["component"] for r in components(spark.createDataFrame(chain, "a long, b long"), in_task=in_task).collect()}
+    assert got == {i: 0 for i in range(41)} | {100: 100, 101: 100, 102: 100} | {i: 800 for i in (*range(800, 820), 900)}
     assert components(spark.createDataFrame([], "a long, b long")).count() == 0
 
 

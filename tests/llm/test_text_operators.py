@@ -159,7 +159,7 @@ def jaccard(rows, k, percent):
     return {i: (len(s[i]), c[i]) for i in s}
 
 
-@pytest.mark.parametrize("options", [{}, {"common_over": 1, "block": 1, "few_pairs": 0}])
+@pytest.mark.parametrize("options", [{}, {"common_over": 1, "block": 1}])
 def test_jaccard_components(spark, options):
     from planreuse.llm.jaccard_join import jaccard_components
 
@@ -181,6 +181,16 @@ def test_jaccard_components(spark, options):
     assert [r["component_id"] for r in got if r["doc_id"] is None] == [None]
 
 
+def test_jaccard_repeated_ids(spark):
+    """Rows that share an id but not a text are documents of their own."""
+    from planreuse.llm.jaccard_join import jaccard_components
+
+    text = [" ".join(f"{c}{i}" for i in range(60)) for c in "abc"]
+    rows = [(5, text[0]), (5, text[1]), (7, text[0] + " x"), (8, text[1] + " y"), (9, text[2]), (9, text[2])]
+    got = sorted((r["doc_id"], r["n_shingles"], r["component_id"]) for r in jaccard_components(spark.createDataFrame(rows, "doc_id long, text string")).collect())
+    assert got == [(5, 57, 5), (5, 57, 5), (7, 58, 5), (8, 58, 5), (9, 57, 9), (9, 57, 9)]
+
+
 def test_jaccard_empty(spark, odd):
     from planreuse.llm.jaccard_join import jaccard_components
 
