@@ -171,6 +171,14 @@ def ngram_hashes(h: np.ndarray, k: int, which: int = 0) -> np.ndarray:
     return out
 
 
+def span_hashes(h: np.ndarray, start: np.ndarray, size: np.ndarray, which: int = 0) -> np.ndarray:
+    """Hash of size[i] words from start[i] on."""
+    q = _Q[which]
+    sums = np.zeros(len(h) + 1, dtype=U64)
+    np.cumsum(h * powers(q, len(h))[: len(h)], out=sums[1:])
+    return mix((sums[start + size] - sums[start]) * powers(pow(q, -1, 1 << 64), len(h))[start]) if len(start) else np.zeros(0, U64)
+
+
 def _powers_small(which: int) -> list[int]:
     return [pow(_Q[which], i + 1, 1 << 64) for i in range(8)]
 

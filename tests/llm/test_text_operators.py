@@ -82,6 +82,27 @@ def test_substring_dedup_odd_rows(spark, odd):
     assert remove_repeats(odd.limit(0)).count() == 0
 
 
+@pytest.mark.parametrize("group_rows", [32_768, 3])
+def test_substring_dedup_repeated_ids(spark, group_rows):
+    """Copies, overlapping passages in any order of ids, an id with several texts, and words that repeat within a document."""
+    from planreuse.llm.substring_dedup import remove_repeats
+
+    rng = random.Random(8)
+    pool = [f"w{i}" for i in range(400)]
+    passages = [[rng.choice(pool) for _ in range(rng.randint(20, 60))] for _ in range(12)] + [["la"] * 40, ["a", "b"] * 20]
+    rows = []
+    for i in range(150):
+        w = []
+        for _ in range(rng.randint(0, 4)):
+            p = rng.choice(passages)
+            a = rng.randint(0, len(p) // 2)
+            w += p[a : rng.randint(a, len(p))] + [rng.choice(pool) for _ in range(rng.randint(0, 8))]
+        rows.append((rng.randint(0, 100), (" " if i % 3 else "\n\t ").join(w)))
+    rows += rows[:20] + [(7, " ".join(passages[0] + passages[1])), (7, " ".join(passages[2])), (50, " ".join(passages[2] + passages[0]))]
+    got = [(r["doc_id"], r["n_words"], r["n_removed"], r["kept_sha256"]) for r in remove_repeats(spark.createDataFrame(rows, "doc_id long, text string").repartition(5), window=14, group_rows=group_rows).collect()]
+    assert sorted(got) == removed(rows, 14)
+
+
 # --- pieces ----------------------------------------------------------------------------------
 
 
