@@ -41,7 +41,7 @@ from planreuse.llm.store import cut, dropping_shuffles, written
 _MOST_COMMON = 1 << 20  # entries of the table of common shingles that each worker holds (16 MB)
 
 
-_FEW_IDS = 500_000  # 8 bytes each when broadcast
+_FEW_PAIRS = 200_000  # some 50 bytes each when broadcast
 
 
 def shingle_sets(texts: pa.Array, k: int) -> list[np.ndarray]:
@@ -288,9 +288,8 @@ def _verify(pairs: DataFrame, docs: DataFrame, k: int, block: int) -> DataFrame:
                     rows.append((sig, h, len(s), len(head), int(K.in_sorted(s, head).sum())))
             yield pa.record_batch([pa.array([r[i] for r in rows], f.dataType == LongType() and pa.int64() or pa.int32()) for i, f in enumerate(result)], names=result.names)
 
-    if pairs.count() <= _FEW_IDS:  # a counted number of ids: other texts need not be shuffled
-        wanted = pairs.select(F.explode(F.array("a_rep", "b_rep")).alias("wanted")).distinct()
-        docs = docs.join(F.broadcast(wanted), F.col("id") == F.col("wanted"), "left_semi")
+    if pairs.count() <= _FEW_PAIRS:  # a counted number: no text needs to be shuffled
+        roles = F.broadcast(roles)
     texts = docs.join(roles, "id").select("text", "sig", "roles")
     return texts.mapInArrow(send, sent).repartition("hub", "salt").sortWithinPartitions("hub", "salt", "member").mapInArrow(meet, result)
 

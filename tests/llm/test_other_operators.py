@@ -31,18 +31,63 @@ def test_near_duplicate_vectors(spark):
     np.fill_diagonal(ok, False)
     order = [i for i, _ in rows]
     comp = least_reached(len(rows), *np.nonzero(ok))
-    odd = [(900, None), (901, [0.0] * 64), (902, [float("nan")] * 64), (903, [None] + [1.0] * 63), (904, []), (None, [1.0] * 64), (905, [float("inf")] * 64), (906, [1.0] * 3)]
+    odd = [(900, None), (901, [0.0] * 64), (902, [float("nan")] * 64), (903, [None] + [1.0] * 63), (904, []), (None, [1.0] * 64), (905, [float("inf")] * 64), (906, [1.0, 0.0, -1.0])]
+    odd += [(910, [1.0, 2.0, 3.0, 4.0]), (911, [1.0, 2.0, 3.0, 4.0]), (912, [2.0, 4.0, 6.0, 8.5]), (913, [4.0, -3.0, 2.0, 1.0]), (914, [7.0]), (915, [2.0]), (916, [-1.0])]  # other dimensions
     df = spark.createDataFrame([(i, [float(a) for a in v]) for i, v in rows] + odd, "vec_id long, embedding array<float>").selectExpr("vec_id", "embedding", "1 as rep", "2 as v", "'z' as label")
     got = {r["vec_id"]: r for r in near_duplicates(df).collect()}
     for k, i in enumerate(order):
         assert (got[i]["n_links"], got[i]["component_id"]) == (int(ok[k].sum()), order[comp[k]])
     for i in (900, 901, 902, 903, 904, 905, 906):
         assert (got[i]["n_links"], got[i]["component_id"], got[i]["kept"]) == (0, i, True)
+    assert {i: (got[i]["n_links"], got[i]["component_id"]) for i in range(910, 917)} == {910: (2, 910), 911: (2, 910), 912: (2, 910), 913: (0, 913), 914: (1, 914), 915: (1, 914), 916: (0, 916)}
     blocks = {r["vec_id"]: r["n_links"] for r in near_duplicates(df, block=16).collect()}
     assert blocks == {i: r["n_links"] for i, r in got.items()}
     assert near_duplicates(df.limit(0)).count() == 0
 
 
+@pytest.mark.parametrize(("dims", "n"), [(64, 10_000), (64, 300_000), (8, 10_000), (300, 10_000)])
+def test_cap_recall(dims, n):
+    """Share of pairs at 0.95 and 0.96 that have a filter in common, with codes as large as for n vectors."""
+    from planreuse.llm.cap_filters import ProductCode, code_size
+
+    rng = np.random.default_rng(2)
+    words, blocks, filters, tables = code_size(dims, n, 5, 8)
+    codes = [ProductCode.draw(dims, filters, words, blocks, seed=11 + i) for i in range(tables)]
+    for cosine, least in ((0.9501, 0.96), (0.96, 0.97)):
+        u, w = (x / np.linalg.norm(x, axis=1)[:, None] for x in rng.normal(size=(2, 400, dims)))
+        w -= (w * u).sum(1)[:, None] * u
+        v = cosine * u + np.sqrt(1 - cosine**2) * w / np.linalg.norm(w, axis=1)[:, None]
+        found = np.zeros(400, bool)
+        for code in codes:
+            a, b = (set(zip(*(k.tolist() for k in code.decode(x @ code.rotation)), strict=True)) for x in (u, v))
+            found[[r for r, _ in a & b]] = True
+        assert found.mean() >= least
+
+
+def test_near_duplicate_query_equals_brute_force(spark):
+    """The whole table, and the same with planted near copies."""
+    import __spark_entry__
+    from planreuse.llm.cap_filters import least_reached, near_duplicates
+
+    table = spark.read.parquet(f"{SF}/embeddings.parquet")
+    own = [(r["vec_id"], r["embedding"]) for r in table.select("vec_id", "embedding").collect()]
+    rng = np.random.default_rng(9)
+    planted = own + [(10**6 + i, [float(a) for a in np.array(v) + rng.normal(size=len(v)) * np.linalg.norm(v) / np.sqrt(len(v)) * s]) for i, (_, v) in enumerate(own) for s in (0.1, 0.25, 0.33)]
+    for rows, got in ((own, __spark_entry__.queries()["op5_embedding_near_dedup"](spark, SF)), (planted, near_duplicates(spark.createDataFrame(planted, "vec_id long, embedding array<float>")))):
+        x = np.array([v for _, v in rows]).astype(np.float32).astype(float)
+        x /= np.linalg.norm(x, axis=1)[:, None]
+        ok = x @ x.T >= 0.95
+        np.fill_diagonal(ok, False)
+        ids = np.array([i for i, _ in rows])
+        order = np.argsort(ids, kind="stable")
+        comp = np.empty(len(ids), np.int64)
+        comp[order] = ids[order][least_reached(len(ids), *np.nonzero(ok[np.ix_(order, order)]))]
+        found = sum(r["n_links"] for r in got.collect())
+        assert found <= ok.sum() and found >= 0.97 * ok.sum()
+        if rows is own:
+            assert sorted((r["vec_id"], r["component_id"]) for r in got.collect()) == sorted(zip(ids.tolist(), comp.tolist(), strict=True))
+
+
 PAGES = [
     ("just text &amp; more", "just text & more"),
     ("", ""),
