@@ -248,14 +248,14 @@ def contaminated(docs, items):
     return out
 
 
-@pytest.mark.parametrize("block_bytes", [4 << 20, 500])
-def test_decontamination(spark, docs, block_bytes):
+@pytest.mark.parametrize("most_bits", [27, 6])
+def test_decontamination(spark, docs, most_bits):
     from planreuse.llm.decontaminate import contamination
 
     items = [(r["item_id"], r["text"]) for r in spark.read.parquet(f"{SF}/benchmark.parquet").collect()] + [(900, "A short Item"), (901, ""), (902, None), (903, "a short item"), (904, "one")]
     rows = [(r["doc_id"], r["text"]) for r in docs.select("doc_id", "text").collect()] + [(10**6, "see: A SHORT-item, twice a short item"), (10**6 + 1, None), (10**6 + 2, "One É 1")]
     df = spark.createDataFrame(rows, "doc_id long, text string")
-    got = {r["doc_id"]: tuple(r)[1:] for r in contamination(df, spark.createDataFrame(items, "item_id long, text string"), block_bytes=block_bytes).collect()}
+    got = {r["doc_id"]: tuple(r)[1:] for r in contamination(df, spark.createDataFrame(items, "item_id long, text string"), most_bits=most_bits).collect()}
     assert got == contaminated(rows, items)
 
 
@@ -267,14 +267,14 @@ def test_decontamination_odd_rows(spark, odd):
     assert contamination(odd.limit(0), empty).count() == 0
 
 
-@pytest.mark.parametrize("block_bytes", [4 << 20, 40])
-def test_decontamination_rows_pass_one_by_one(spark, odd, block_bytes):
+@pytest.mark.parametrize("most_bits", [27, 6])
+def test_decontamination_rows_pass_one_by_one(spark, odd, most_bits):
     from planreuse.llm.decontaminate import contamination
 
     items = [(i, f"q{i} r{i} s{i}") for i in range(30)] + [(90, "a b c"), (91, "e f g"), (92, "lead and trail"), (93, " ".join(LONG.split()[100:120]))]
     rows = [*ODD, (None, "q1 r1 s1 then"), (None, None), (8, "q2 r2 s2 and e f g"), (8, "q2 r2 s2 and e f g")]
     df = spark.createDataFrame(rows, "doc_id long, text string").repartition(3)
-    got = [tuple(r) for r in contamination(df, spark.createDataFrame(items, "item_id long, text string"), block_bytes=block_bytes).collect()]
+    got = [tuple(r) for r in contamination(df, spark.createDataFrame(items, "item_id long, text string"), most_bits=most_bits).collect()]
     want = [(i, *contaminated([(i, t)], items)[i]) for i, t in rows]
     assert sorted(got, key=str) == sorted(want, key=str)
 
