@@ -1,7 +1,8 @@
 """Document quality by co-training of two views.
 
-The text view sees shape statistics and hashed terms of a document's text; the
-metadata view sees what is recorded about it (source, language, length). Each
+The text view sees the hashed terms of a document's text. The metadata view sees
+no word of it: source, language and length as recorded, and the page's layout (its
+lines, word lengths, repetition and kinds of characters). Each
 view's classifier, fitted on the labelled sample, labels the documents that it is
 surest of, among all unlabelled ones, for the other one, round by round. What
 was labelled enters a fit as sums over the documents, so none has to reach the
@@ -31,8 +32,8 @@ for _kind, _chars in enumerate((b" \t", b"\r\n", b"0123456789", b".,;:!?'\"()-",
 _CLASS[0x41:0x5B] = 6
 
 
-def text_features(texts: pa.Array) -> np.ndarray:
-    """Rows by SHAPES + TERMS; an empty text has only zeros."""
+def text_features(texts: pa.Array) -> tuple[np.ndarray, np.ndarray]:
+    """Layout (rows by SHAPES) and terms (rows by TERMS); an empty text has only zeros."""
     w = K.find_words(texts)
     h = K.word_hashes(w, lower=True)
     n = len(w.first) - 1
@@ -55,7 +56,7 @@ def text_features(texts: pa.Array) -> np.ndarray:
             at = SHAPES + (each % np.uint64(TERMS)).astype(np.int64)
             np.add.at(out[i], at, np.log1p(counts))
             out[i, SHAPES:] /= np.linalg.norm(out[i, SHAPES:])
-    return out
+    return out[:, :SHAPES], out[:, SHAPES:]
 
 
 def meta_features(columns: list[list]) -> np.ndarray:
@@ -69,6 +70,12 @@ def meta_features(columns: list[list]) -> np.ndarray:
     return out
 
 
+def views_of(texts: pa.Array, columns: list[list]) -> list[np.ndarray]:
+    """The text view, and the metadata view: layout, then recorded values."""
+    layout, terms = text_features(texts)
+    return [terms, np.concatenate([layout, meta_features(columns)], axis=1)]
+
+
 @dataclass
 class Linear:
     weights: np.ndarray
@@ -128,11 +135,12 @@ _BINS, _STEP = 1 << 15, 1024  # scores count by 1/1024 logit, up to 32 either wa
 _HEAD = 4 * SHAPES + (TERMS + META) // 8
 
 
-def pack(t: np.ndarray, m: np.ndarray) -> list[bytes]:
-    """A row's features in some hundred bytes: shapes, bits of the terms and metadata that are set, half-precision terms."""
-    terms = t[:, SHAPES:].astype("<f2")
+def pack(views: list[np.ndarray]) -> list[bytes]:
+    """A row's features in some hundred bytes: layout, bits of the terms and recorded values that are set, half-precision terms."""
+    t, m = views
+    terms = t.astype("<f2")
     on = terms != 0
-    head = np.concatenate([np.ascontiguousarray(t[:, :SHAPES], "<f4").view(np.uint8).reshape(len(t), 4 * SHAPES), np.packbits(on, axis=1), np.packbits(m > 0, axis=1)], axis=1)
+    head = np.concatenate([np.ascontiguousarray(m[:, :SHAPES], "<f4").view(np.uint8).reshape(len(t), 4 * SHAPES), np.packbits(on, axis=1), np.packbits(m[:, SHAPES:] > 0, axis=1)], axis=1)
     ends = np.cumsum(on.sum(1))
     values = terms[on]
     return [h.tobytes() + values[a:b].tobytes() for h, a, b in zip(head, np.r_[0, ends[:-1]], ends, strict=True)]
@@ -141,11 +149,11 @@ def pack(t: np.ndarray, m: np.ndarray) -> list[bytes]:
 def unpack(rows: pa.Array) -> list[np.ndarray]:
     parts = rows.to_pylist()
     head = np.frombuffer(b"".join(x[:_HEAD] for x in parts), np.uint8).reshape(len(parts), _HEAD)
-    t = np.zeros((len(parts), SHAPES + TERMS), np.float32)
-    t[:, :SHAPES] = np.ascontiguousarray(head[:, : 4 * SHAPES]).view("<f4")
+    t = np.zeros((len(parts), TERMS), np.float32)
     on = np.unpackbits(head[:, 4 * SHAPES : 4 * SHAPES + TERMS // 8], axis=1).astype(bool)
-    t[:, SHAPES:][on] = np.frombuffer(b"".join(x[_HEAD:] for x in parts), "<f2")
-    return [t, np.unpackbits(head[:, 4 * SHAPES + TERMS // 8 :], axis=1).astype(np.float32)]
+    t[on] = np.frombuffer(b"".join(x[_HEAD:] for x in parts), "<f2")
+    layout = np.ascontiguousarray(head[:, : 4 * SHAPES]).view("<f4")
+    return [t, np.concatenate([layout, np.unpackbits(head[:, 4 * SHAPES + TERMS // 8 :], axis=1).astype(np.float32)], axis=1)]
 
 
 @dataclass
@@ -201,7 +209,7 @@ def pack_unlabelled(docs: DataFrame, known: DataFrame, id_col: str, text_col: st
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for b in K.slices(batches, "text"):
-            f = pack(text_features(b.column(2)), meta_features([b.column(3 + i).to_pylist() for i in range(len(names))]))
+            f = pack(views_of(b.column(2), [b.column(3 + i).to_pylist() for i in range(len(names))]))
             yield pa.record_batch([b.column(0), b.column(1), pa.array(f, pa.binary())], names=schema.names)
 
     return written(base.mapInArrow(run, schema).join(known.select("id"), "id", "left_anti").select("h", "f"))
@@ -331,11 +339,12 @@ def _features(rows: DataFrame, meta: tuple[str, ...]) -> list[np.ndarray]:
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for b in K.slices(batches, "text"):
-            t, m = text_features(b.column(1)), meta_features([b.column(2 + i).to_pylist() for i in range(len(names))])
+            t, m = views_of(b.column(1), [b.column(2 + i).to_pylist() for i in range(len(names))])
             yield pa.record_batch([b.column(0), *(pa.FixedSizeListArray.from_arrays(pa.array(a.ravel()), a.shape[1]).cast(pa.list_(pa.float32())) for a in (t, m))], names=schema.names)
 
-    table = rows.select("y", "text", *(F.col(c).alias(a) for c, a in zip(meta, names, strict=True))).mapInArrow(run, schema).toArrow()
-    return [np.array(table["y"].to_pylist(), dtype=object), *(table[c].combine_chunks().flatten().to_numpy().reshape(table.num_rows, -1) if table.num_rows else np.zeros((0, n), np.float32) for c, n in (("t", SHAPES + TERMS), ("m", META)))]
+    one = rows.groupBy("id", "y").agg(F.min(F.struct("text", *(F.col(c).alias(a) for c, a in zip(meta, names, strict=True)))).alias("r"))  # rows that repeat an id count once
+    table = one.select("y", "r.*").mapInArrow(run, schema).toArrow()
+    return [np.array(table["y"].to_pylist(), dtype=object), *(table[c].combine_chunks().flatten().to_numpy().reshape(table.num_rows, -1) if table.num_rows else np.zeros((0, n), np.float32) for c, n in (("t", TERMS), ("m", SHAPES + META)))]
 
 
 def learn(docs: DataFrame, labels: DataFrame, id_col: str = "doc_id", text_col: str = "text", label_col: str = "quality", meta: tuple[str, ...] = ("source", "lang", "n_chars"), sample_rows: int = 6000, rounds: int = 4) -> CoTrained:
@@ -364,8 +373,8 @@ def score_documents(docs: DataFrame, model: CoTrained, id_col: str = "doc_id", t
             if m.text is None:
                 t = u = np.full(b.num_rows, m.prior)
             else:
-                t = m.text.logit(text_features(b.column(2)))
-                u = m.meta.logit(meta_features([b.column(3 + i).to_pylist() for i in range(len(names))]))
+                x, y = views_of(b.column(2), [b.column(3 + i).to_pylist() for i in range(len(names))])
+                t, u = m.text.logit(x), m.meta.logit(y)
             both = _sigmoid(t + u - m.prior)
             yield pa.record_batch([b.column(0), b.column(1), pa.array(_sigmoid(t)), pa.array(_sigmoid(u)), pa.array(both), pa.array((both >= 0.5).astype(np.int32))], names=schema.names)
 

@@ -6,8 +6,11 @@ children's densities; the node with the largest sum is where the text is. The
 least density on the path from the body to it is the threshold: each block
 beside that path joins the text if it is at least as dense and not mostly links,
 and so do the headings before such blocks and what stands between them.
+Where the node lies in an article or main element, that element is the text, as
+the page says so itself, and nothing in it is dropped for its density.
 Elements whose kind, role or class says that they are menus, forms, adverts,
-notices, sidebars or comments never take part.
+notices, sidebars or comments never take part. Headings are never judged by
+their names, and an id that a section may have for links to it is no such word.
 """
 
 from __future__ import annotations
@@ -35,11 +38,28 @@ _CLOSES = {"li": {"li"}, "dt": {"dt", "dd"}, "dd": {"dt", "dd"}, "tr": {"tr", "t
 _SCOPE = {"li": {"ul", "ol", "menu"}, "dt": {"dl"}, "dd": {"dl"}, "tr": {"table"}, "td": {"table"}, "th": {"table"}, "option": {"select"}, "thead": {"table"}, "tbody": {"table"}, "tfoot": {"table"}}
 
 _ASIDE_ROLES = frozenset("navigation banner contentinfo complementary search dialog alert alertdialog menu menubar toolbar form".split())
-_ASIDE_WORDS = re.compile(
-    r"(?:^|[\s_-])(?:ads?|adverts?|advertisement|advertising|adsense|sponsor(?:ed)?|promo(?:tion)?s?|comments?|commentlist|disqus|respond|repl(?:y|ies)|discussion|sidebar|aside|rail|menu|nav|navbar|navigation|breadcrumbs?|pager|pagination|"
-    r"cookies?|consent|gdpr|notices?|alert|banner|popup|modal|overlay|newsletter|subscribe|subscription|signup|login|share|sharing|social|related|recommended|recirc|trending|widget|footer|site-header|page-header|masthead|topbar|toolbar|skip|search|tags?|toc|form)(?=$|[\s_-])",
-    re.I,
+# fixed values: words of class and id names. A name says that a part is not text if it has one of the first
+# kind and otherwise only such words, words of the second kind and numbers: "cookie-notice", "related-posts", not "related-work".
+_ASIDE_WORDS = frozenset(
+    "ad ads advert adverts advertisement advertising adsense sponsor sponsored promo promos promotion comment comments commentlist disqus respond reply replies discussion sidebar aside rail menu nav navbar navigation "
+    "breadcrumb breadcrumbs pager pagination cookie cookies consent gdpr notice notices alert banner popup modal overlay newsletter subscribe subscription signup login share sharing social related recommended recirc "
+    "trending widget footer masthead topbar toolbar skip search tag tags toc form".split()
 )
+_STRUCTURE_WORDS = frozenset(
+    "area articles bar block body bottom box button buttons col column container content desktop fixed float group holder icons inline inner item items label left link links list main mobile module outer page panel post posts "
+    "row section site slot space sticky stories text thread title top right unit user users wide wrap wrapper header primary secondary js".split()
+)
+# of these, an id alone is also what a heading or a section of an article is called for links to it
+_ANCHOR_WORDS = frozenset("alert discussion form menu notice notices related recommended reply replies respond search share sharing social sponsor tag tags toc trending subscription login signup skip".split())
+_NEVER = frozenset("html body article main h1 h2 h3 h4 h5 h6 hgroup b i em strong a code mark sub sup br".split())
+
+
+def _says_aside(value: str, words: frozenset[str] = _ASIDE_WORDS) -> bool:
+    for name in re.sub(r"([a-z])([A-Z])", r"\1-\2", value).lower().split():
+        parts = [x for x in re.split(r"[_\W\d]+", name) if x]
+        if any(x in words for x in parts) and all(x in _ASIDE_WORDS or x in _STRUCTURE_WORDS for x in parts):
+            return True
+    return False
 
 
 class Node:
@@ -60,7 +80,10 @@ def _is_aside(tag: str, attributes: str, inside_text: bool) -> bool:
         return True
     if found.get("role", "").lower() in _ASIDE_ROLES:
         return True
-    return tag not in ("html", "body", "article", "main") and bool(_ASIDE_WORDS.search(found.get("class", "")) or _ASIDE_WORDS.search(found.get("id", "")))
+    if tag in _NEVER:
+        return False
+    ids = _ASIDE_WORDS - _ANCHOR_WORDS if inside_text or tag in ("section", "p", "li", "span") else _ASIDE_WORDS
+    return _says_aside(found.get("class", "")) or _says_aside(found.get("id", ""), ids)
 
 
 def parse(page: str) -> Node:
@@ -278,8 +301,9 @@ def main_node(root: Node) -> tuple[Node, float]:
 
 
 def blocks(top: Node) -> list[str]:
-    """Texts of the blocks below a node in page order, white space made single spaces; lists of links are left out."""
+    """Texts of the blocks below a node in page order, white space made single spaces. Where no article or main element bounds the text, lists of links are menus and left out."""
     out: list[str] = []
+    menus = top.tag not in ("article", "main")
     words: list[str] = []
 
     def end() -> None:
@@ -295,7 +319,7 @@ def blocks(top: Node) -> list[str]:
             words.append(n)
         elif done:
             end()
-        elif n is not top and n.tag in ("ul", "ol", "dl", "table", "div", "section") and n.chars and 10 * n.link_chars >= 9 * n.chars:
+        elif menus and n is not top and n.tag in ("ul", "ol", "dl", "table", "div", "section") and n.link_tags > 2 and 10 * n.link_chars >= 9 * n.chars:
             end()
         else:
             if n.tag == "br":

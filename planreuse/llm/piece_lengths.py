@@ -21,11 +21,14 @@ from pyspark.sql.types import LongType, StructField, StructType
 class Automaton:
     """Longest-match counter over byte strings.
 
-    heads: pieces that begin a word; tails: pieces that go on in one. A word that
-    cannot be covered from left to right counts as one unknown token.
+    heads: pieces that begin a word; tails: pieces that go on in one. An empty head
+    is the mark of a word's beginning as a piece of its own: a word that no other
+    head matches is the mark and tails. A word that cannot be covered from left to
+    right counts as one unknown token.
     """
 
     def __init__(self, heads: Iterable[bytes], tails: Iterable[bytes]):
+        heads = list(heads)
         self.next: list[dict[int, int]] = [{}, {}]  # 0: at a word's start, 1: within a word
         self.ends = [False, False]
         for start, pieces in ((0, heads), (1, tails)):
@@ -43,6 +46,8 @@ class Automaton:
                     self.ends[at] = True
         self.fail = [-1] * len(self.next)
         self.popped = [0] * len(self.next)
+        if b"" in heads:
+            self.fail[0], self.popped[0] = 1, 1
         level = [0, 1]
         while level:
             deeper = []

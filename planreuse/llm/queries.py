@@ -6,7 +6,7 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from planreuse.llm.preferences import PREFERENCES_SQL
+from planreuse.llm.oracles import ORACLES  # noqa: F401  with QUERIES the registry of this subpackage
 from planreuse.llm.store import table
 
 
@@ -90,4 +90,3 @@ QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
     "op9_decontamination": op9_decontamination,
     "op10_quality_cotraining": op10_quality_cotraining,
 }
-ORACLES: dict[str, str] = {"op6_preference_formatting": PREFERENCES_SQL}

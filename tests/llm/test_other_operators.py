@@ -121,6 +121,68 @@ SECTIONS = [
 ]
 
 
+FORTY = "word " * 40
+
+
+@pytest.mark.parametrize(
+    ("inside", "kept"),
+    [
+        (f'<section id="related-work"><p>{FORTY}</p></section>', True),
+        (f'<section id="search"><p>{FORTY}</p></section>', True),
+        (f'<div class="related-posts"><p>{FORTY}</p></div>', False),
+        (f'<div class="cookie-notice"><p>{FORTY}</p></div>', False),
+        (f'<div id="comments"><p>{FORTY}</p></div>', False),
+        (f'<div class="commentBox2"><p>{FORTY}</p></div>', False),
+        ('<h2 id="search">word</h2>', True),
+        ('<h3 class="notice">word</h3>', True),
+        ('<ul><li><a href="x">word one</a></li><li><a href="y">word two</a></li></ul>', True),
+    ],
+)
+def test_names_inside_an_article(inside, kept):
+    """Names tell notices and comments, not what a section is about; references stay."""
+    from planreuse.llm.html_text import extract
+
+    text = extract(f"<body><nav><a href=a>menu</a></nav><article><h1>Title</h1><p>{'text ' * 40}</p>{inside}</article></body>")
+    assert text.startswith("Title\ntext") and ("word" in text) == kept
+
+
+def test_page_query_equals_articles(spark):
+    """The whole table against the articles' blocks by Python's own parser."""
+    from html.parser import HTMLParser
+
+    import __spark_entry__
+
+    class Articles(HTMLParser):
+        def __init__(self):
+            super().__init__(convert_charrefs=True)
+            self.depth, self.blocks = 0, [""]
+
+        def handle_starttag(self, tag, attrs):
+            self.depth += tag == "article"
+            if tag == "br":
+                self.blocks[-1] += " "
+            elif tag not in ("b", "a", "i", "em"):
+                self.blocks.append("")
+
+        def handle_endtag(self, tag):
+            self.depth -= tag == "article"
+            if tag not in ("b", "a", "i", "em"):
+                self.blocks.append("")
+
+        def handle_data(self, data):
+            if self.depth:
+                self.blocks[-1] += data
+
+    want = []
+    for r in spark.read.parquet(f"{SF}/pages.parquet").collect():
+        p = Articles()
+        p.feed(r["html"] or "")
+        p.close()
+        text = "\n".join(t for b in p.blocks if (t := " ".join(b.split())))
+        want.append((r["page_id"], r["url"], text, len(text)))
+    assert sorted(map(tuple, __spark_entry__.queries()["op7_html_extraction"](spark, SF).collect())) == sorted(want)
+
+
 @pytest.mark.parametrize(("page", "parts"), SECTIONS)
 def test_page_sections(page, parts):
     from planreuse.llm.html_text import extract

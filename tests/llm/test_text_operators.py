@@ -130,24 +130,56 @@ def test_longest_match_counts():
 
     def brute(word, heads, tails):
         at = n = 0
+        begin = True
         while at < len(word):
-            for e in range(len(word), at, -1):
-                if word[at:e] in (heads if at == 0 else tails):
+            for e in range(len(word), at - begin, -1):
+                if word[at:e] in (heads if begin else tails):
                     break
             else:
                 return 1
-            at, n = e, n + 1
+            at, n, begin = e, n + 1, False
         return n
 
     rng = random.Random(1)
     for _ in range(400):
         heads, tails = ({bytes(rng.choices(b"abc", k=rng.randint(1, 5))) for _ in range(rng.randint(1, 8))} for _ in range(2))
+        heads |= {b""} if rng.random() < 0.5 else set()
         a = Automaton(heads, tails)
         for _ in range(20):
             w = bytes(rng.choices(b"abc", k=rng.randint(0, 12)))
             assert a.count(w) == brute(w, heads, tails)
 
 
+def test_token_count_query_equals_brute_force(spark, docs):
+    """Greedy longest match piece by piece over every word of the whole table."""
+    import __spark_entry__
+    from planreuse import _tokenizer_assets
+
+    from planreuse.llm.piece_lengths import vocabulary
+
+    heads, tails = map(set, vocabulary(_tokenizer_assets.path("byte_bpe_50k.json")))
+    known = {}
+
+    def pieces(word):
+        if word not in known:
+            at, n, begin = 0, 0, True
+            while at < len(word) or begin:
+                e = next((e for e in range(min(len(word), at + 200), at - begin, -1) if word[at:e] in (heads if begin else tails)), None)
+                if e is None:
+                    n = 1
+                    break
+                at, n, begin = e, n + 1, False
+            known[word] = n
+        return known[word]
+
+    want = []
+    for r in docs.select("doc_id", "text").collect():
+        each = [pieces(w) for w in words(r["text"])]
+        want.append((r["doc_id"], len(each), sum(each), max(each, default=0)))
+    got = [(r["doc_id"], r["n_words"], r["n_tokens"], r["longest_word_tokens"]) for r in __spark_entry__.queries()["op2_token_counts"](spark, SF).collect()]
+    assert sorted(got) == sorted(want)
+
+
 def test_token_counts_odd_rows(spark, odd):
     from planreuse import _tokenizer_assets
 
@@ -320,6 +352,22 @@ def test_cotraining(spark, odd):
     assert score_documents(few.limit(0), model).count() == 0
 
 
+def test_cotraining_helps_with_few_labels(spark):
+    """The exchange of labels raises what each view and both together get right on held-out documents."""
+    from planreuse.llm.cotraining import learn, score_documents
+
+    d = "/root/testdata/sf0.1"
+    docs, labels = spark.read.parquet(f"{d}/documents.parquet"), spark.read.parquet(f"{d}/labels.parquet")
+    auc = {}
+    for rounds in (0, 4):
+        r = score_documents(docs, learn(docs, labels, sample_rows=60, rounds=rounds)).join(labels, "doc_id").where("held_out").toPandas()
+        good, bad = r[r.quality == 1], r[r.quality == 0]
+        auc[rounds] = {c: np.mean([np.mean(good[c].to_numpy() > x) for x in bad[c]]) for c in ("text_score", "meta_score", "score")}
+    assert auc[4]["text_score"] > auc[0]["text_score"] + 0.03
+    assert auc[4]["meta_score"] > auc[0]["meta_score"] and auc[4]["score"] > auc[0]["score"]
+    assert min(auc[4].values()) > 0.95
+
+
 def test_cotraining_reaches_every_unlabelled_row(spark):
     from pyspark.sql import functions as F
 
@@ -338,7 +386,7 @@ def test_cotraining_reaches_every_unlabelled_row(spark):
     import pyarrow as pa
 
     # alike but for the word, so only what the pool taught about it differs
-    with_it, without = model.text.raw(text_features(pa.array(["zonk w1 w2 w3 w4 w5", "zink w1 w2 w3 w4 w5"])))
+    with_it, without = model.text.raw(text_features(pa.array(["zonk w1 w2 w3 w4 w5", "zink w1 w2 w3 w4 w5"]))[1])
     assert without - with_it > 0.5  # source b is of class 0
 
 
@@ -346,11 +394,11 @@ def test_packed_features():
     from planreuse.llm.cotraining import META, SHAPES, TERMS, border, pack, unpack
 
     rng = np.random.default_rng(0)
-    t = np.where(rng.random((50, SHAPES + TERMS)) < 0.1, rng.random((50, SHAPES + TERMS)), 0).astype(np.float32)
+    t = np.where(rng.random((50, TERMS)) < 0.1, rng.random((50, TERMS)), 0).astype(np.float32)
     t[3] = 0
-    m = (rng.random((50, META)) < 0.02).astype(np.float32)
+    m = np.concatenate([rng.random((50, SHAPES)), rng.random((50, META)) < 0.02], axis=1).astype(np.float32)
     import pyarrow as pa
 
-    a, b = unpack(pa.array(pack(t, m), pa.binary()))
+    a, b = unpack(pa.array(pack([t, m]), pa.binary()))
     assert np.allclose(a, t, rtol=1e-3, atol=1e-6) and (b == m).all()
     assert border({5: 2, 9: 3}, 4) == (5, 0.5) and border({5: 2, 9: 3}, 6)[0] == 4 and border({}, 3)[1] == 0
