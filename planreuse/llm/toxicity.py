@@ -3,8 +3,11 @@
 Terms are words and their leading bytes, hashed into buckets. The machine adds to
 linear weights an inner product of factors for each pair of terms present, so a
 pair such as an insult with a group mention can count for more (or less) than
-its parts. It is fitted on the driver from a bounded sample of labelled rows;
-scoring is one pass over the documents without a shuffle.
+its parts. Terms get weights for what they tell by themselves, and pairs of terms
+that stand close together bring in both of theirs when the pair tells clearly
+more than either, so that words that are harmless alone can interact. It is fitted
+on the driver from a bounded sample of labelled rows; scoring is one pass over the
+documents without a shuffle.
 """
 
 from __future__ import annotations
@@ -37,6 +40,20 @@ def term_buckets(texts: pa.Array, buckets: int) -> tuple[np.ndarray, np.ndarray]
     return (both // np.uint64(buckets)).astype(np.int64), (both % np.uint64(buckets)).astype(np.int64)
 
 
+def pair_codes(texts: pa.Array, buckets: int, reach: int) -> tuple[np.ndarray, np.ndarray]:
+    """Distinct (row, pair) of a batch for words at most `reach` apart, whatever their order; a pair is its lesser bucket times buckets plus the other."""
+    w = K.find_words(texts, K.ALNUM_SEPARATORS)
+    t, row = K.word_hashes(w, lower=True) % np.uint64(buckets), w.doc_of().astype(np.uint64)
+    size = np.uint64(buckets) ** np.uint64(2)
+    out = [np.zeros(0, np.uint64)]
+    for k in range(1, reach + 1):
+        a, b = t[:-k], t[k:]
+        on = (row[:-k] == row[k:]) & (a != b)
+        out.append(row[:-k][on] * size + np.minimum(a[on], b[on]) * np.uint64(buckets) + np.maximum(a[on], b[on]))
+    both = np.unique(np.concatenate(out))
+    return (both // size).astype(np.int64), (both % size).astype(np.int64)
+
+
 @dataclass
 class FactorizationMachine:
     buckets: int
@@ -85,16 +102,64 @@ def held_out(id_col: str):
     return F.crc32(F.col(id_col).cast("string").cast("binary")) % 5 == 0
 
 
-def learn(docs: DataFrame, labels: DataFrame, id_col: str = "doc_id", text_col: str = "text", label_col: str = "toxic", sample_rows: int = 20_000, terms: int = 1024, buckets: int = 1 << 20) -> FactorizationMachine:
+def _z(pos, neg, n1: int, n0: int):
+    """Class difference in standard errors, of numbers or arrays."""
+    p = (pos + neg + 0.5) / (n1 + n0 + 1.0)
+    return abs((pos + 0.5) / (n1 + 1.0) - (neg + 0.5) / (n0 + 1.0)) / (p * (1 - p) * (1 / n1 + 1 / n0)) ** 0.5
+
+
+def _strong_pairs(sample: DataFrame, single: dict[int, float], n1: int, n0: int, buckets: int, reach: int, pairs: int) -> np.ndarray:
+    """Buckets of the `pairs` pairs that tell most, of those that tell half as much again as either part and are in five rows of class 1 or more. single: what each bucket tells."""
+    spark = sample.sparkSession
+
+    def emit(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for b in K.slices(batches, "text", 1 << 18):
+            yield pa.record_batch([pa.array(pair_codes(b.column(1), buckets, reach)[1])], names=["pair"])
+
+    found = sample.where("y = 1").mapInArrow(emit, "pair long").groupBy("pair").count().where("count >= 5").toArrow()
+    codes = np.sort(found["pair"].to_numpy())
+    shared = spark.sparkContext.broadcast(codes)
+
+    def count(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        own = shared.value
+        n = np.zeros((2, len(own)), np.int64)
+        for b in K.slices(batches, "text", 1 << 18):
+            row, code = pair_codes(b.column(1), buckets, reach)
+            on = K.in_sorted(code, own)
+            np.add.at(n, ((b.column(0).to_numpy()[row[on]] == 1).astype(int), np.searchsorted(own, code[on])), 1)
+        at = np.flatnonzero(n.sum(0))
+        yield pa.record_batch([pa.array(own[at]), pa.array(n[1, at]), pa.array(n[0, at])], names=["pair", "pos", "neg"])
+
+    if not len(codes):
+        return codes
+    t = sample.mapInArrow(count, "pair long, pos long, neg long").groupBy("pair").agg(F.sum("pos").alias("pos"), F.sum("neg").alias("neg")).toArrow()
+    code, pos, neg = (t[c].to_numpy() for c in ("pair", "pos", "neg"))
+    z = _z(pos, neg, n1, n0)
+    parts = np.stack([code // buckets, code % buckets])
+    alone = np.array([[single.get(int(x), 0.0) for x in p] for p in parts]).max(0)
+    on = np.flatnonzero((z > 5) & (z > 1.5 * alone))
+    best = on[np.lexsort((code[on], -z[on]))][:pairs]
+    return np.unique(parts[:, best])
+
+
+def learn(docs: DataFrame, labels: DataFrame, id_col: str = "doc_id", text_col: str = "text", label_col: str = "toxic", sample_rows: int = 20_000, terms: int = 1024, pairs: int = 256, reach: int = 6, buckets: int = 1 << 20) -> FactorizationMachine:
     """Fit on at most `sample_rows` labelled rows that are not held out (those of least id hash; the bound of this model).
 
-    The sample's ids are few enough to broadcast. Terms with the largest class
-    difference in standard errors get weights, `terms` at most. Labels that are
-    null or of unknown documents do not count; without any, scores are 0.5.
+    The sample's ids are few enough to broadcast; rows that repeat an id count
+    once. The `terms` terms with the largest class difference get weights, and so do
+    both parts of the `pairs` pairs within `reach` words that differ clearly more
+    than their parts. Labels that are null or of unknown documents do not count;
+    without any, scores are 0.5.
     """
     ids = labels.where(F.col(id_col).isNotNull() & F.col(label_col).isNotNull() & ~held_out(id_col)).select(F.col(id_col).alias("id"), F.col(label_col).cast("int").alias("y"))
     ids = ids.groupBy("id").agg(F.max("y").alias("y")).orderBy(F.xxhash64("id"), "id").limit(sample_rows)
-    rows = docs.select(F.col(id_col).alias("id"), F.col(text_col).cast("string").alias("text")).join(F.broadcast(ids), "id").select("y", "text")
+    rows = docs.select(F.col(id_col).alias("id"), F.col(text_col).cast("string").alias("text")).join(F.broadcast(ids), "id")
+    sample = written(rows.groupBy("id", "y").agg(F.min("text").alias("text")).select("y", "text"))
+    by_class = {r["y"]: r["n"] for r in sample.groupBy("y").agg(F.count(F.lit(1)).alias("n")).collect()}
+    n1, n0 = by_class.get(1, 0), sum(n for y, n in by_class.items() if y != 1)
+    if not n1 or not n0:
+        return FactorizationMachine(buckets, np.zeros(0, np.int64), 0.0, np.zeros(0), np.zeros((0, 1)))
+
     schema = StructType([StructField("y", IntegerType()), StructField("terms", ArrayType(IntegerType()))])
 
     def features(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -103,17 +168,11 @@ def learn(docs: DataFrame, labels: DataFrame, id_col: str = "doc_id", text_col:
             off = np.searchsorted(r, np.arange(b.num_rows + 1)).astype(np.int32)
             yield pa.record_batch([b.column(0), pa.ListArray.from_arrays(pa.array(off), pa.array(t.astype(np.int32)))], names=schema.names)
 
-    sample = written(rows.mapInArrow(features, schema))
-    by_class = {r["y"]: r["n"] for r in sample.groupBy("y").agg(F.count(F.lit(1)).alias("n")).collect()}
-    n1, n0 = by_class.get(1, 0), by_class.get(0, 0)
-    if not n1 or not n0:
-        return FactorizationMachine(buckets, np.zeros(0, np.int64), 0.0, np.zeros(0), np.zeros((0, 1)))
-
     counts = StructType([StructField("term", IntegerType()), StructField("pos", LongType()), StructField("neg", LongType())])
 
     def count(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         pos, neg = np.zeros(buckets, np.int64), np.zeros(buckets, np.int64)
-        for b in batches:
+        for b in features(batches):
             y = np.repeat(b.column(0).to_numpy(), np.diff(b.column(1).offsets.to_numpy()))
             t = b.column(1).flatten().to_numpy()
             pos += np.bincount(t[y == 1], minlength=buckets)
@@ -121,15 +180,28 @@ def learn(docs: DataFrame, labels: DataFrame, id_col: str = "doc_id", text_col:
         any_ = np.flatnonzero(pos + neg > 0)
         yield pa.record_batch([pa.array(any_.astype(np.int32)), pa.array(pos[any_]), pa.array(neg[any_])], names=counts.names)
 
-    p = (F.col("pos") + F.col("neg") + 0.5) / (n1 + n0 + 1.0)
-    z = F.abs((F.col("pos") + 0.5) / (n1 + 1.0) - (F.col("neg") + 0.5) / (n0 + 1.0)) / F.sqrt(p * (1 - p) * (1 / n1 + 1 / n0))
-    best = sample.mapInArrow(count, counts).groupBy("term").agg(F.sum("pos").alias("pos"), F.sum("neg").alias("neg")).where("pos + neg >= 3")
-    used = np.array(sorted(r["term"] for r in best.withColumn("z", z).where("z > 3").orderBy(F.desc("z"), "term").limit(terms).collect()), dtype=np.int64)
-    few = sample.select("y", F.array_intersect("terms", F.lit(used.tolist()).cast("array<int>")).alias("t")).orderBy("y", "t").collect()
+    # a row for each bucket that three rows of the sample have, at most
+    found = sample.mapInArrow(count, counts).groupBy("term").agg(F.sum("pos").alias("pos"), F.sum("neg").alias("neg")).where("pos + neg >= 3").toArrow()
+    term, pos, neg = (found[c].to_numpy() for c in ("term", "pos", "neg"))
+    z = _z(pos, neg, n1, n0)
+    on = np.flatnonzero(z > 3)
+    alone = term[on[np.lexsort((term[on], -z[on]))][:terms]].astype(np.int64)
+    together = _strong_pairs(sample, dict(zip(term.tolist(), z.tolist(), strict=True)), n1, n0, buckets, reach, pairs)
+    used = np.union1d(alone, together).astype(np.int64)
+
+    def narrow(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for b in features(batches):
+            t = b.column(1).flatten().to_numpy().astype(np.int64)
+            hit = K.in_sorted(t, used)
+            row = np.repeat(np.arange(b.num_rows), np.diff(b.column(1).offsets.to_numpy()))[hit]
+            off = np.searchsorted(row, np.arange(b.num_rows + 1)).astype(np.int32)
+            yield pa.record_batch([b.column(0), pa.ListArray.from_arrays(pa.array(off), pa.array(t[hit].astype(np.int32)))], names=schema.names)
+
+    few = sorted((r["y"], r["terms"]) for r in sample.mapInArrow(narrow, schema).collect())
     x = np.zeros((len(few), len(used)), dtype=np.uint8)
-    for i, r in enumerate(few):
-        x[i, np.searchsorted(used, r["t"])] = 1
-    return fit(x, np.array([r["y"] for r in few], dtype=np.float64), used, buckets)
+    for i, (_, t) in enumerate(few):
+        x[i, np.searchsorted(used, t)] = 1
+    return fit(x, np.array([y == 1 for y, _ in few], dtype=np.float64), used, buckets)
 
 
 def score_documents(docs: DataFrame, model: FactorizationMachine, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:

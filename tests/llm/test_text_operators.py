@@ -339,6 +339,36 @@ def test_pairs_count_more_than_their_parts():
     assert s[3] > 0.9 and max(s[:3]) < 0.2
 
 
+def test_toxicity_learns_pairs(spark):
+    """Labels depend on a pair of words only: each of the two is as frequent in either class, and held-out labels are not learnt from."""
+    from pyspark.sql import functions as F
+
+    from planreuse.llm.toxicity import held_out, learn, score_documents
+
+    rng = random.Random(5)
+    rows = []
+    for i in range(3000):
+        kind = i % 4
+        w = [f"w{rng.randint(0, 60)}" for _ in range(25)]
+        for word, on in (("zork", kind in (0, 1)), ("blee", kind in (0, 2))):
+            if on:
+                w[rng.randint(10, 13)] = word
+        if kind == 0:
+            w[11], w[13] = "zork", "blee"
+        if kind == 3 and rng.random() < 0.5:  # far apart: as frequent, but no pair
+            w[0], w[24] = "zork", "blee"
+        rows.append((i, " ".join(w), int(kind == 0)))
+    df = spark.createDataFrame(rows, "doc_id long, text string, toxic int")
+    docs, labels = df.select("doc_id", "text"), df.select("doc_id", "toxic")
+    model = learn(docs.unionByName(docs), labels, terms=0)
+    r = score_documents(docs, model).join(labels, "doc_id").where("held_out").toPandas()
+    near = r[r.doc_id % 4 != 3]
+    assert (near.predicted == near.toxic).mean() > 0.9
+    wrong = labels.withColumn("toxic", F.when(held_out("doc_id"), 1 - F.col("toxic")).otherwise(F.col("toxic")))
+    other = learn(docs, wrong, terms=0)
+    assert (other.used == model.used).all() and np.allclose(other.linear, model.linear) and np.allclose(other.factors, model.factors)
+
+
 def test_cotraining(spark, odd):
     from planreuse.llm.cotraining import learn, score_documents
 
