@@ -1,8 +1,8 @@
 """The iterative labeler: a random flip of every fragment, then an exact small program per job.
 
 Each round is a handful of DataFrame steps. Fragment labels are published to the
-packed job records (a broadcast of the kept ids while that is small, a semi join
-beyond); jobs are solved where they lie; one aggregate brings the used gains
+links, which lie by job (a broadcast of the kept ids while that is small, a semi
+join beyond); jobs are solved where they lie; one aggregate brings the used gains
 back to the fragments. Only the round's scalars reach the driver.
 """
 
@@ -11,13 +11,12 @@ from __future__ import annotations
 import time
 from dataclasses import dataclass, field
 
-import numpy as np
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from planreuse.graph import Graph
 from planreuse.local.bnb import SolveOptions
-from planreuse.local.solve import pack_jobs, solve_packed, solve_window, unpack
+from planreuse.local.solve import pack_clashes, pack_links, solve_packed, solve_window
 from planreuse.prob import State, flip_probability, is_strict, uniform
 from planreuse.tables import commit
 
@@ -46,8 +45,7 @@ class LabelerConfig:
     pick: str = "last"
     repair: str = "none"
     checkpoint: str = "reliable"
-    broadcast_limit: int = 4_000_000  # kept ids, 8 bytes each
-    track_changes: bool = False
+    broadcast_limit: int = 1_000_000  # kept or flipped ids, 8 bytes each
 
 
 @dataclass
@@ -82,49 +80,36 @@ def active_links(links: DataFrame, labels: DataFrame, limit: int = 0) -> DataFra
 
 
 class _LinkSolver:
-    """Label links for given fragment labels; holds what is laid out once per run."""
+    """Label links for given fragment labels; links and clashes are laid out by job once per run, so that no round shuffles them."""
 
     def __init__(self, g: Graph, cfg: LabelerConfig):
-        self.g, self.cfg = g, cfg
-        self.spark = g.links.sparkSession
-        if cfg.solver == "window":
-            self.links = commit(g.links.select("job_id", "frag_id", "gain", "clash_class").repartition("job_id"), cfg.checkpoint)
-        else:
-            self.packed = commit(pack_jobs(g.links, g.clashes), cfg.checkpoint)
+        self.cfg = cfg
+        self.links = commit(g.links.select("job_id", "frag_id", "gain", "clash_class").repartition("job_id"), cfg.checkpoint)
+        self.clashes = commit(pack_clashes(g.clashes.repartition("job_id")), cfg.checkpoint) if cfg.solver != "window" else None
         self.before: DataFrame | None = None
 
-    def solve(self, labels: DataFrame, n_kept: int) -> DataFrame:
-        """(job_id, frag_id, gain, states) of the used links; states is counted on one link per job."""
-        small = n_kept <= self.cfg.broadcast_limit
+    def solve(self, labels: DataFrame, every: bool = False) -> DataFrame:
+        """(job_id, frag_id, gain, states) of the used links; states is counted on one link per job, and 0 for a job that was not looked at."""
+        small = labels.where("kept").limit(self.cfg.broadcast_limit + 1).count() <= self.cfg.broadcast_limit
+        active = active_links(self.links, labels, int(small))
+        if not self.cfg.skip_unchanged or every:
+            return self._solved(active)
+        if self.before is None:
+            used = self._solved(active)
+        else:  # jobs without a flipped fragment keep their choices; jobs left without active fragments use nothing
+            flipped = labels.where("flip").select("frag_id")
+            few = labels.where("flip").limit(self.cfg.broadcast_limit + 1).count() <= self.cfg.broadcast_limit
+            touched = self.links.join(F.broadcast(flipped) if few else flipped, "frag_id", "left_semi").select("job_id").distinct()
+            used = carry_forward(self._solved(active.join(touched, "job_id", "left_semi")), touched, self.before.withColumn("states", F.lit(0).cast("long")))
+        self.before = commit(used, self.cfg.checkpoint)
+        return self.before
+
+    def _solved(self, active: DataFrame) -> DataFrame:
         if self.cfg.solver == "window":
-            active = active_links(self.links, labels, int(small))
-            if self.cfg.skip_unchanged and self.before is not None:
-                return self._changed_only(active, labels)
-            used = solve_window(active).where("used").select("job_id", "frag_id", "gain", F.lit(0).cast("long").alias("states"))
-            return self._remember(used)
-        packed, kept = self.packed, None
-        if small:
-            ids = np.sort(np.array([r[0] for r in labels.where("kept").select("frag_id").collect()], dtype=np.int64))
-            kept = self.spark.sparkContext.broadcast(ids)
-        else:
-            # too many labels to publish: narrow the records relationally
-            one = packed.select("job_id", F.explode(F.arrays_zip("frags", "gains")).alias("z"), "los", "his").select("job_id", F.col("z.frags").alias("frag_id"), F.col("z.gains").alias("gain"))
-            packed = pack_jobs(active_links(one, labels), self.g.clashes)
-        solved = solve_packed(packed, self.cfg.options, self.cfg.solver, kept)
-        each = solved.select("job_id", F.posexplode(F.arrays_zip("frags", "gains", "used")).alias("pos", "z"), "states")
-        return each.select("job_id", F.col("z.frags").alias("frag_id"), F.col("z.gains").alias("gain"), F.col("z.used").alias("used"), F.when(F.col("pos") == 0, F.col("states")).otherwise(F.lit(0)).alias("states"))
-
-    def _remember(self, used: DataFrame) -> DataFrame:
-        if self.cfg.skip_unchanged:
-            used = commit(used, self.cfg.checkpoint)
-            self.before = used
-        return used
-
-    def _changed_only(self, active: DataFrame, labels: DataFrame) -> DataFrame:
-        """Solve only the jobs with a flipped fragment; the others keep their choices. Jobs left without active fragments use nothing."""
-        touched = self.links.join(labels.where("flip").select("frag_id"), "frag_id", "left_semi").select("job_id").distinct()
-        again = solve_window(active.join(touched, "job_id", "left_semi")).where("used").select("job_id", "frag_id", "gain", F.lit(0).cast("long").alias("states"))
-        return self._remember(carry_forward(again, touched, self.before))
+            return solve_window(active).where("used").select("job_id", "frag_id", "gain", F.lit(0).cast("long").alias("states"))
+        solved = solve_packed(pack_links(active, self.clashes), self.cfg.options, self.cfg.solver)
+        each = solved.select("job_id", "states", F.posexplode(F.filter(F.arrays_zip("frags", "gains", "used"), lambda z: z["used"])).alias("pos", "z"))
+        return each.select("job_id", F.col("z.frags").alias("frag_id"), F.col("z.gains").alias("gain"), F.when(F.col("pos") == 0, F.col("states")).otherwise(F.lit(0)).alias("states"))
 
 
 def carry_forward(solved: DataFrame, touched: DataFrame, before: DataFrame) -> DataFrame:
@@ -141,15 +126,12 @@ def run_labeler(g: Graph, cfg: LabelerConfig) -> LabelerResult:
     s = State(int(first["u"] or 0), 0, best, cfg.cap, int(first["k"] or 0), 0)
     trace: list[dict] = []
     quiet, kept_rounds = 0, []
-    choices = None
     if s.kept:  # start from the links that the initial labels allow
-        labels, s, _ = _gather(labels, solver.solve(labels, s.kept), s, cfg)
+        labels, s, _ = _gather(labels, solver.solve(labels), s, cfg)
     for r in range(1, cfg.rounds + 1):
         began = time.time()
         flipped = commit(label_vertices(labels, s, cfg, r), cfg.checkpoint)
-        n_kept = flipped.where("kept").count() if cfg.solver != "window" else 0
-        used = solver.solve(flipped, n_kept)
-        labels, s, row = _gather(flipped, used, s, cfg)
+        labels, s, row = _gather(flipped, solver.solve(flipped), s, cfg)
         trace.append({"round": r, "cap_used": s.used, "gain": s.gain, "flips": row["flips"], "kept": s.kept, "states": row["states"], "ms": round(1000 * (time.time() - began))})
         if cfg.pick == "best_feasible":
             kept_rounds.append((s.gain if s.used <= cfg.cap else -1, -r, labels))
@@ -160,21 +142,12 @@ def run_labeler(g: Graph, cfg: LabelerConfig) -> LabelerResult:
         labels = max(kept_rounds, key=lambda x: x[:2])[2]
     if cfg.repair == "drop_lowest_density":
         labels = repaired(labels, cfg.cap)
-    n = labels.where("kept").count() if cfg.solver != "window" else 0
-    choices = solver_choices(g, cfg, labels, solver, n)
-    return LabelerResult(labels, choices, trace)
-
-
-def solver_choices(g: Graph, cfg: LabelerConfig, labels: DataFrame, solver: _LinkSolver, n_kept: int) -> DataFrame:
-    solver.before = None
-    used = solver.solve(labels, n_kept)
-    return (used.where("used") if "used" in used.columns else used).select("job_id", "frag_id", "gain")
+    return LabelerResult(labels, solver.solve(labels, every=True).select("job_id", "frag_id", "gain"), trace)
 
 
 def _gather(labels: DataFrame, used: DataFrame, s: State, cfg: LabelerConfig) -> tuple[DataFrame, State, dict]:
     """Bring used gains back to the fragments: the round's one shuffle of links, partially aggregated first."""
-    on = F.col("used") if "used" in used.columns else F.lit(True)
-    gained = used.groupBy("frag_id").agg(F.sum(F.when(on, F.col("gain")).otherwise(F.lit(0))).alias("got"), F.sum("states").alias("states"))
+    gained = used.groupBy("frag_id").agg(F.sum("gain").alias("got"), F.sum("states").alias("states"))
     new = labels.drop("cur").join(gained, "frag_id", "left").select("frag_id", "foot", "best", "kept", "flip", F.coalesce("got", F.lit(0)).cast("long").alias("cur"), F.coalesce("states", F.lit(0)).alias("states"))
     new = commit(new, cfg.checkpoint)
     row = new.agg(
@@ -199,16 +172,18 @@ def labeler_sql(cap: int, rounds: int, total_rounds: int | None = None, schedule
 
     n = total_rounds or rounds
     draw0 = uniform_sql(seed, "init", 0, "frag_id")
-    out = [
-        f"t0 AS MATERIALIZED (SELECT frag_id, foot, best, {draw0} < {init_prob} AS kept, CAST(0 AS BIGINT) AS cur, false AS flip FROM fragments)",
-        "s0 AS MATERIALIZED (SELECT CAST(coalesce(sum(foot) FILTER (kept), 0) AS BIGINT) AS used, CAST(0 AS BIGINT) AS gain, CAST(sum(best) AS BIGINT) AS best, count(*) FILTER (kept) AS kept, CAST(0 AS BIGINT) AS top, CAST(0 AS BIGINT) AS flips FROM t0)",
-    ]
-    for r in range(1, rounds + 1):
-        p = flip_probability_sql("s", "{cap}", is_strict(schedule, r, n, strict_from, relax_every), norm).replace("{cap}", str(cap))
+    out = []
+    for r in range(rounds + 1):
+        if r:
+            p = flip_probability_sql("s", "{cap}", is_strict(schedule, r, n, strict_from, relax_every), norm).replace("{cap}", str(cap))
+            draw = f"({uniform_sql(seed, 'flip', r, 't.frag_id')} < {p})"
+            first = f"SELECT t.frag_id, t.foot, t.best, t.kept <> {draw} AS kept, {draw} AS flip FROM t{r - 1} t, s{r - 1} s"
+        else:  # what the initial labels allow
+            first = f"SELECT frag_id, foot, best, {draw0} < {init_prob} AS kept, {draw0} < {init_prob} AS flip FROM fragments"
         out += [
-            f"f{r} AS MATERIALIZED (SELECT t.frag_id, t.foot, t.best, t.kept <> ({uniform_sql(seed, 'flip', r, 't.frag_id')} < {p}) AS kept, {uniform_sql(seed, 'flip', r, 't.frag_id')} < {p} AS flip FROM t{r - 1} t, s{r - 1} s)",
+            f"f{r} AS MATERIALIZED ({first})",
             f"c{r} AS MATERIALIZED (SELECT job_id, frag_id, gain FROM (SELECT l.*, row_number() OVER (PARTITION BY job_id, clash_class ORDER BY gain DESC, l.frag_id) AS k FROM links l JOIN f{r} f ON f.frag_id = l.frag_id AND f.kept) WHERE k = 1)",
             f"t{r} AS MATERIALIZED (SELECT f.frag_id, f.foot, f.best, f.kept, CAST(coalesce(g.got, 0) AS BIGINT) AS cur, f.flip FROM f{r} f LEFT JOIN (SELECT frag_id, sum(gain) AS got FROM c{r} GROUP BY 1) g ON g.frag_id = f.frag_id)",
-            f"s{r} AS MATERIALIZED (SELECT CAST(coalesce(sum(foot) FILTER (kept), 0) AS BIGINT) AS used, CAST(sum(cur) AS BIGINT) AS gain, CAST(sum(best) AS BIGINT) AS best, count(*) FILTER (kept) AS kept, CAST(max(cur) AS BIGINT) AS top, count(*) FILTER (flip) AS flips FROM t{r})",
+            f"s{r} AS MATERIALIZED (SELECT CAST(coalesce(sum(foot) FILTER (kept), 0) AS BIGINT) AS used, CAST(coalesce(sum(cur), 0) AS BIGINT) AS gain, CAST(sum(best) AS BIGINT) AS best, count(*) FILTER (kept) AS kept, CAST(coalesce(max(cur), 0) AS BIGINT) AS top, count(*) FILTER (flip) AS flips FROM t{r})",
         ]
     return ",\n".join(out)

@@ -15,32 +15,32 @@ from planreuse.local.bnb import SolveOptions, exhaustive, solve_forest, solve_ge
 SOLVERS = ("bnb", "generic", "exhaustive")
 
 
-def pack_jobs(links: DataFrame, clashes: DataFrame) -> DataFrame:
-    """One record per job: frags and gains in order of frag id, and its clashing index pairs. One shuffle of links, once per run."""
+def pack_clashes(clashes: DataFrame) -> DataFrame:
+    """(job_id, los, his)."""
+    return clashes.groupBy("job_id").agg(F.collect_list(F.struct("lo", "hi")).alias("c")).select("job_id", F.col("c.lo").alias("los"), F.col("c.hi").alias("his"))
+
+
+def pack_links(links: DataFrame, packed_clashes: DataFrame) -> DataFrame:
+    """One record per job with links: frags and gains in order of frag id, and the job's clashing pairs."""
     own = links.groupBy("job_id").agg(F.sort_array(F.collect_list(F.struct("frag_id", "gain"))).alias("l"))
-    met = clashes.groupBy("job_id").agg(F.collect_list(F.struct("lo", "hi")).alias("c"))
-    return own.join(met, "job_id", "left").select("job_id", F.col("l.frag_id").alias("frags"), F.col("l.gain").alias("gains"), F.coalesce("c.lo", F.array().cast("array<bigint>")).alias("los"), F.coalesce("c.hi", F.array().cast("array<bigint>")).alias("his"))
+    none = F.array().cast("array<bigint>")
+    return own.join(packed_clashes, "job_id", "left").select("job_id", F.col("l.frag_id").alias("frags"), F.col("l.gain").alias("gains"), F.coalesce("los", none).alias("los"), F.coalesce("his", none).alias("his"))
 
 
-_RESULT = StructType([StructField("job_id", LongType()), StructField("frags", ArrayType(LongType())), StructField("gains", ArrayType(LongType())), StructField("used", ArrayType(BooleanType())), StructField("states", LongType())])
+def pack_jobs(links: DataFrame, clashes: DataFrame) -> DataFrame:
+    return pack_links(links, pack_clashes(clashes))
+
 
+_RESULT = StructType([StructField("job_id", LongType()), StructField("frags", ArrayType(LongType())), StructField("gains", ArrayType(LongType())), StructField("used", ArrayType(BooleanType())), StructField("states", LongType())])
 
-def solve_packed(packed: DataFrame, opts: SolveOptions = SolveOptions(), solver: str = "bnb", kept=None) -> DataFrame:
-    """(job_id, frags, gains, used, states) over each record's active fragments.
 
-    kept: a broadcast sorted array of fragment ids; None keeps all. No shuffle.
-    """
+def solve_packed(packed: DataFrame, opts: SolveOptions = SolveOptions(), solver: str = "bnb") -> DataFrame:
+    """(job_id, frags, gains, used, states) of each record; pairs that name other fragments do not count. No shuffle."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        on = None if kept is None else set(kept.value.tolist())
         for b in batches:
             jobs, frags_, gains_, used_, states_ = [], [], [], [], []
             for job, frags, gains, los, his in zip(*(b.column(i).to_pylist() for i in range(5)), strict=True):
-                if on is not None:
-                    pick = [k for k, f in enumerate(frags) if f in on]
-                    frags, gains = [frags[k] for k in pick], [gains[k] for k in pick]
-                if not frags:
-                    continue
                 at = {f: k for k, f in enumerate(frags)}
                 clash = [0] * len(frags)
                 for lo, hi in zip(los, his, strict=True):
@@ -69,14 +69,15 @@ def solve_window(active: DataFrame) -> DataFrame:
     return active.withColumn("used", F.row_number().over(w) == 1).select("job_id", "frag_id", "gain", "used")
 
 
-def solve_sets(active: DataFrame, clashes: DataFrame) -> DataFrame:
-    """The power set of each job in relational form: (job_id, gain, mask, states). For degrees up to about 16."""
+def solve_sets(active: DataFrame, clashes: DataFrame, most: int = 20) -> DataFrame:
+    """The power set of each job in relational form: (job_id, gain, mask, states). A job of more than `most` fragments raises an error when it is reached: 2**degree rows would be made of it."""
     w = Window.partitionBy("job_id").orderBy("frag_id")
     at = active.select("job_id", "frag_id", "gain", (F.row_number().over(w) - 1).alias("k"))
     d = at.groupBy("job_id").agg(F.count(F.lit(1)).cast("int").alias("d"), F.sort_array(F.collect_list(F.struct("k", "gain"))).alias("l"))
     lo = at.select("job_id", F.col("frag_id").alias("lo"), F.col("k").alias("k1"))
     hi = at.select("job_id", F.col("frag_id").alias("hi"), F.col("k").alias("k2"))
     met = clashes.join(lo, ["job_id", "lo"]).join(hi, ["job_id", "hi"]).groupBy("job_id").agg(F.collect_list(F.expr("shiftleft(1L, k1) | shiftleft(1L, k2)")).alias("masks"))
+    d = d.withColumn("d", F.when(F.col("d") <= most, F.col("d")).otherwise(F.raise_error(F.concat(F.lit("too many fragments for a power set: "), F.col("d").cast("string"))).cast("int")))
     sets = d.join(met, "job_id", "left").select("job_id", "l", "masks", F.explode(F.expr("sequence(0L, shiftleft(1L, d) - 1)")).alias("s"))
     free = sets.where("not coalesce(exists(masks, m -> (m & s) = m), false)")
     gain = F.expr("aggregate(l, 0L, (a, x) -> a + if(shiftright(s, x.k) & 1 = 1, x.gain, 0L))")

@@ -16,6 +16,17 @@ def evaluate(kept: DataFrame, g: Graph, cap: int, solver: str = "window") -> Dat
     return gain.crossJoin(used).select("gain", "cap_used", (F.col("cap_used") <= cap).cast("int").alias("feasible"))
 
 
+def evaluate_caps(ranked: DataFrame, g: Graph, caps: dict[str, int]) -> DataFrame:
+    """(cap_name, gain, cap_used) of what a prefix of a ranking keeps at each cap, in one pass over the links. ranked: (frag_id, foot, upto). For clashes that are an equivalence."""
+    names = list(caps)
+    inside = lambda c: F.col("upto") <= F.lit(caps[c])
+    best = g.links.join(ranked.select("frag_id", "upto"), "frag_id").groupBy("job_id", "clash_class").agg(*(F.max(F.when(inside(c), F.col("gain"))).alias(f"g{i}") for i, c in enumerate(names)))
+    gain = best.agg(*(F.coalesce(F.sum(f"g{i}"), F.lit(0)).cast("long").alias(f"g{i}") for i in range(len(names))))
+    used = ranked.agg(*(F.coalesce(F.sum(F.when(inside(c), F.col("foot"))), F.lit(0)).cast("long").alias(f"u{i}") for i, c in enumerate(names)))
+    rows = F.explode(F.array(*(F.struct(F.lit(c).alias("cap_name"), F.col(f"g{i}").alias("gain"), F.col(f"u{i}").alias("cap_used")) for i, c in enumerate(names)))).alias("r")
+    return gain.crossJoin(used).select(rows).select("r.*")
+
+
 def summary(choices: DataFrame, labels: DataFrame, g: Graph) -> DataFrame:
     """Selected fragments, impacted jobs and users, and savings, in percent."""
     overlapping = g.links.select("job_id").distinct()

@@ -66,7 +66,7 @@ register("fragment_cost", fragment_cost_query, with_("SELECT frag_id, CAST(3 * f
 
 
 def evaluate_query(spark: SparkSession, sf: str) -> DataFrame:
-    g = basket_graph(spark, sf)
+    g = basket_graph(spark, sf, hold=True)
     cap = cap_of(g, 10)
     return measures.evaluate(baselines.rank_fill(g, "total_gain", cap), g, cap)
 
@@ -85,7 +85,7 @@ register("weighted_gain", lambda spark, sf: (g := basket_graph(spark, sf)) and s
 for _by in baselines.RANKINGS:
 
     def _ranked(spark: SparkSession, sf: str, by: str = _by) -> DataFrame:
-        g = basket_graph(spark, sf)
+        g = basket_graph(spark, sf, hold=True)
         cap = cap_of(g, 5)
         return measures.evaluate(baselines.rank_fill(g, by, cap), g, cap)
 
@@ -93,7 +93,7 @@ for _by in baselines.RANKINGS:
 
 
 def fill_rules(spark: SparkSession, sf: str) -> DataFrame:
-    g = basket_graph(spark, sf)
+    g = basket_graph(spark, sf, hold=True)
     cap = cap_of(g, 5)
     out = None
     for rule in ("prefix_within", "prefix_cross", "skip"):
@@ -148,7 +148,7 @@ register("init_labels", lambda spark, sf: init_labels(basket_graph(spark, sf).fr
 
 
 def labeler(spark: SparkSession, sf: str, percent: float = 5.0, unit: int | None = None, grain: str = "order", clash: str = "brand", **kw):
-    g = basket_graph(spark, sf, grain, clash, unit)
+    g = basket_graph(spark, sf, grain, clash, unit, hold=True)
     return g, run_labeler(g, LabelerConfig(cap=cap_of(g, percent), **kw))
 
 
@@ -163,7 +163,7 @@ def _labels_sql(rounds: int, total: int = 4, **kw) -> str:
 for _r in range(4):
 
     def _rounds(spark: SparkSession, sf: str, r: int = _r) -> DataFrame:
-        g = basket_graph(spark, sf)
+        g = basket_graph(spark, sf, hold=True)
         if r == 0:
             return labels_out(init_labels(g.fragments, 0.0, 42))
         return labels_out(run_labeler(g, LabelerConfig(cap=cap_of(g), rounds=r, schedule="none", patience=None)).labels)
@@ -184,14 +184,22 @@ register("active_links", lambda spark, sf: (x := labeler(spark, sf, rounds=2, sc
 register("carry_forward", lambda spark, sf: labeler(spark, sf, rounds=3, schedule="none", patience=None, skip_unchanged=True)[1].choices, with_("SELECT job_id, frag_id, gain FROM c3", labeler_sql(cap_sql(5), 3, 3, schedule="none")))
 
 
-def skip_matches(spark: SparkSession, sf: str) -> DataFrame:
-    kw = {"rounds": 3, "schedule": "none", "patience": None}
-    a, b = labeler(spark, sf, **kw)[1], labeler(spark, sf, **kw, skip_unchanged=True)[1]
-    x, y = labels_out(a.labels), labels_out(b.labels)
-    return x.exceptAll(y).unionByName(y.exceptAll(x)).agg(F.count(F.lit(1)).alias("differences"))
+SKIPPING = ("window", "bnb", "generic", "exhaustive")
 
 
-register("skip_matches_full", skip_matches, "SELECT CAST(0 AS BIGINT) AS differences")
+def skip_matches(spark: SparkSession, sf: str) -> DataFrame:
+    """For each local solver: rows of labels and choices that differ between looking at all jobs and only at those with a flipped fragment, and whether fewer sets were looked at after the first round."""
+    g = basket_graph(spark, sf, hold=True)
+    rows = []
+    for solver in SKIPPING:
+        kw = {"cap": cap_of(g), "rounds": 3, "schedule": "none", "patience": None, "solver": solver}
+        a, b = run_labeler(g, LabelerConfig(**kw)), run_labeler(g, LabelerConfig(**kw, skip_unchanged=True))
+        d = sum(x.exceptAll(y).unionByName(y.exceptAll(x)).count() for x, y in ((labels_out(a.labels), labels_out(b.labels)), (a.choices, b.choices)))
+        rows.append((solver, d, all(y["states"] <= x["states"] for x, y in zip(a.trace, b.trace, strict=True))))
+    return spark.createDataFrame(rows, "solver string, differences long, no_more_states boolean")
+
+
+register("skip_matches_full", skip_matches, " UNION ALL ".join(f"SELECT '{x}' AS solver, CAST(0 AS BIGINT) AS differences, true AS no_more_states" for x in SKIPPING))
 
 # --- measures -----------------------------------------------------------------------------
 

@@ -12,11 +12,18 @@ from planreuse.labeler import LabelerConfig, run_labeler
 from planreuse.local.bnb import SolveOptions
 from planreuse.local.solve import pack_jobs, set_gain, solve_nested, solve_packed, unpack
 from planreuse.queries_core import SETS, cap_of, register, with_
+from planreuse.tables import commit
 from planreuse.workloads import nested
 from planreuse.workloads.basket import basket_graph
 from planreuse.workloads.synth import SynthConfig, synth_graph, synth_sql
 
 
+def held(g: Graph) -> Graph:
+    """The same graph laid out once."""
+    links = commit(g.links)
+    return Graph(commit(g.jobs), commit(with_bounds(g.fragments.select("frag_id", "foot"), links)), links, commit(g.clashes))
+
+
 def slice_of(g: Graph, n: int) -> Graph:
     """The n fragments of most jobs, as a small exact instance."""
     few = g.fragments.orderBy(F.desc("n_jobs"), "frag_id").limit(n)
@@ -106,33 +113,71 @@ def optimality(spark: SparkSession, sf: str) -> DataFrame:
 register("optimality_ratio", optimality)
 
 
+DECADES = (0.001, 0.01, 0.1, 1.0, 10.0, 100.0)  # percent of all footprints
+
+
 def improvement(spark: SparkSession, sf: str) -> DataFrame:
-    """Labeler over each baseline at caps over five decades of the footprints (as far as they leave any fragment)."""
-    g = basket_graph(spark, sf)
+    """Labeler over each baseline at caps over five decades of the footprints, on three carriers.
+
+    The labeler runs with the published formula and, beside it, with shares of the
+    largest gain ("max"); each run gives its last round, as published, and its
+    best round within the cap. A cap below the least footprint keeps nothing and
+    gives no row; a last round above the cap is reported with its use of the cap.
+    """
     rows = []
-    for percent in (1.0, 5.0, 20.0):
-        cap = cap_of(g, percent)
-        r = run_labeler(g, LabelerConfig(cap=cap, rounds=6, patience=None, pick="best_feasible", norm="max"))
-        gain = max((t["gain"] for t in r.trace if t["cap_used"] <= cap), default=0)
+    for carrier, g, solver in (("baskets", basket_graph(spark, sf, hold=True), "window"), ("prefixes", held(nested.prefix_graph(spark, sf)), "bnb"), ("lines", held(nested.line_graph(spark, sf)), "bnb")):
+        least = g.fragments.agg(F.min("foot")).first()[0]
+        caps = {str(p): cap for p in DECADES if (cap := cap_of(g, p)) >= (least or 1)}
+        base = {}
         for by in baselines.RANKINGS:
-            base = measures.evaluate(baselines.rank_fill(g, by, cap), g, cap).first()["gain"]
-            rows.append((percent, cap, by, gain, base, round(gain / base, 4) if base else None))
-    return spark.createDataFrame(rows, "cap_pct double, cap long, baseline string, labeler_gain long, baseline_gain long, factor double")
+            ranked = commit(baselines.prefix_sums(baselines.scores(g, by)).select("frag_id", "foot", "upto"))
+            if solver == "window":
+                base |= {(by, r["cap_name"]): r["gain"] for r in measures.evaluate_caps(ranked, g, caps).collect()}
+            else:
+                base |= {(by, c): measures.evaluate(ranked.where(F.col("upto") <= cap), g, cap, solver).first()["gain"] for c, cap in caps.items()}
+        for c, cap in caps.items():
+            for norm in ("none", "max"):
+                trace = run_labeler(g, LabelerConfig(cap=cap, rounds=10, patience=None, norm=norm, solver=solver, skip_unchanged=True)).trace
+                fits = max((t for t in trace if t["cap_used"] <= cap), key=lambda t: t["gain"], default={"gain": 0, "cap_used": 0})
+                for pick, t in (("last", trace[-1]), ("best_within_cap", fits)):
+                    for by in baselines.RANKINGS:
+                        b = base[by, c]
+                        rows.append((carrier, float(c), cap, norm, pick, by, t["gain"], round(t["cap_used"] / cap, 4), b, round(t["gain"] / b, 4) if b else None))
+    return spark.createDataFrame(rows, "carrier string, cap_pct double, cap long, norm string, pick string, baseline string, labeler_gain long, used_of_cap double, baseline_gain long, factor double")
 
 
 register("improvement_factor", improvement)
 
 
 def cap_sweep(spark: SparkSession, sf: str) -> DataFrame:
-    g = basket_graph(spark, sf)
+    """One ranking, prefix-summed once and evaluated at all caps in one pass."""
+    g = basket_graph(spark, sf, hold=True)
+    caps = {str(p): cap_of(g, p) for p in _CAPS}
+    ranked = baselines.prefix_sums(baselines.scores(g, "gain_density"))
+    return measures.evaluate_caps(ranked, g, caps).select(F.col("cap_name").cast("double").alias("cap_pct"), "gain", "cap_used")
+
+
+def baseline_sweep(spark: SparkSession, sf: str) -> DataFrame:
+    """The four rankings over five decades of caps."""
+    g = basket_graph(spark, sf, hold=True)
+    caps = {str(p): cap_of(g, p) for p in DECADES}
     out = None
-    for percent in (0.1, 1.0, 10.0, 50.0, 100.0):
-        cap = cap_of(g, percent)
-        one = measures.evaluate(baselines.rank_fill(g, "gain_density", cap), g, cap).select(F.lit(percent).alias("cap_pct"), "gain", "cap_used")
+    for by in baselines.RANKINGS:
+        one = measures.evaluate_caps(baselines.prefix_sums(baselines.scores(g, by)), g, caps).select(F.lit(by).alias("baseline"), F.col("cap_name").cast("double").alias("cap_pct"), "gain", "cap_used")
         out = one if out is None else out.unionByName(one)
     return out
 
 
+_ORDERS = {"frequency": "count(DISTINCT job_id)::DOUBLE", "peak_gain": "max(gain)::DOUBLE", "total_gain": "sum(gain)::DOUBLE", "gain_density": "sum(gain)::DOUBLE / min(foot)"}
+_BASELINES = ",\n".join(
+    [f"rk_{by} AS (SELECT l.frag_id, min(foot) AS foot, {score} AS score FROM links l JOIN fragments f ON f.frag_id = l.frag_id GROUP BY 1), up_{by} AS MATERIALIZED (SELECT '{by}' AS baseline, frag_id, foot, sum(foot) OVER (ORDER BY score DESC, frag_id ROWS UNBOUNDED PRECEDING) AS upto FROM rk_{by})" for by, score in _ORDERS.items()]
+    + ["up AS (" + " UNION ALL ".join(f"SELECT * FROM up_{by}" for by in _ORDERS) + ")", "caps AS (SELECT p AS cap_pct, CAST(floor((SELECT sum(foot) FROM fragments) * p / 100) AS BIGINT) AS cap FROM (SELECT unnest([" + ", ".join(f"{p}::DOUBLE" for p in DECADES) + "]) AS p))",
+       "pk AS (SELECT baseline, cap_pct, frag_id, foot FROM up, caps WHERE upto <= cap)", "cls AS (SELECT baseline, cap_pct, job_id, clash_class, max(gain) AS gain FROM pk JOIN links USING (frag_id) GROUP BY ALL)",
+       "gn AS (SELECT baseline, cap_pct, sum(gain) AS gain FROM cls GROUP BY ALL)", "us AS (SELECT baseline, cap_pct, sum(foot) AS used FROM pk GROUP BY ALL)"]
+)
+register("cap_sweep_baselines", baseline_sweep, with_("SELECT baseline, cap_pct, CAST(coalesce(gain, 0) AS BIGINT) AS gain, CAST(coalesce(used, 0) AS BIGINT) AS cap_used FROM (SELECT DISTINCT baseline FROM up) CROSS JOIN caps LEFT JOIN gn USING (baseline, cap_pct) LEFT JOIN us USING (baseline, cap_pct)", _BASELINES))
+
+
 def _sweep_sql(p: float) -> str:
     tag = str(p).replace(".", "_")
     return f"""rk{tag} AS (SELECT l.frag_id, min(foot) AS foot, sum(gain)::DOUBLE / min(foot) AS score FROM links l JOIN fragments f ON f.frag_id = l.frag_id GROUP BY 1),

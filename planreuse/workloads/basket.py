@@ -12,7 +12,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from planreuse.graph import Graph, repeated_only, with_bounds
-from planreuse.tables import table
+from planreuse.tables import commit, table
 
 
 def occurrences(spark: SparkSession, sf_dir: str, grain: str = "order") -> DataFrame:
@@ -36,7 +36,8 @@ def job_table(spark: SparkSession, sf_dir: str, costs: DataFrame, grain: str = "
     return own.join(costs, "job_id").select("job_id", "user_id", "unit_id", (1 + F.pmod("job_id", F.lit(3))).cast("long").alias("weight"), "cost")
 
 
-def basket_graph(spark: SparkSession, sf_dir: str, grain: str = "order", clash: str = "brand", unit: int | None = None) -> Graph:
+def basket_graph(spark: SparkSession, sf_dir: str, grain: str = "order", clash: str = "brand", unit: int | None = None, hold: bool = False) -> Graph:
+    """hold: links are laid out once, for uses that read the graph again and again."""
     parts = table(spark, sf_dir, "part").select(F.col("p_partkey").alias("frag_id"), F.col("p_size").cast("long").alias("foot"), "p_brand", "p_type")
     occ = occurrences(spark, sf_dir, grain)
     jobs = job_table(spark, sf_dir, occ.groupBy("job_id").agg(F.floor((F.sum("cents") + 50) / 100).cast("long").alias("cost")), grain)
@@ -45,12 +46,16 @@ def basket_graph(spark: SparkSession, sf_dir: str, grain: str = "order", clash:
         occ = occ.join(jobs.select("job_id"), "job_id", "left_semi")
     gain = (F.expr("(cents + 50) div 100") - F.col("foot")).cast("long")
     links = repeated_only(occ).join(parts, "frag_id").withColumn("gain", gain).where("gain >= 1")
+    if hold:
+        links = commit(links.select("job_id", "frag_id", "gain", "foot", "p_brand", "p_type"))
+        jobs = commit(jobs)
     own = links.select("job_id", "frag_id", "gain", F.col("p_brand").alias("clash_class") if clash == "brand" else F.lit(None).cast("string").alias("clash_class"))
     a = links.select("job_id", F.col("frag_id").alias("lo"), F.col("p_brand").alias("b1"), F.col("p_type").alias("t1"), F.col("foot").alias("f1"))
     b = links.select("job_id", F.col("frag_id").alias("hi"), F.col("p_brand").alias("b2"), F.col("p_type").alias("t2"), F.col("foot").alias("f2"))
     meets = F.expr("b1 = b2") if clash == "brand" else F.expr("t1 = t2 and abs(f1 - f2) <= 2")
     clashes = a.join(b, "job_id").where(F.col("lo") < F.col("hi")).where(meets).select("job_id", "lo", "hi")
-    return Graph(jobs, with_bounds(parts.select("frag_id", "foot"), own), own, clashes)
+    bounds = with_bounds(parts.select("frag_id", "foot"), own)
+    return Graph(jobs, commit(bounds) if hold else bounds, own, clashes)
 
 
 def basket_sql(grain: str = "order", clash: str = "brand", unit: int | None = None) -> str:
