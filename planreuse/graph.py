@@ -44,6 +44,16 @@ def repeated_only(nodes: DataFrame, frag: str = "frag_id", job: str = "job_id",
     return nodes.join(nodes.groupBy(frag).agg(n.alias("n")).where("n > 1").select(frag), frag, "left_semi")
 
 
+ACCESS = ("scan", "scan_plus_shuffle")
+
+
+def saved(work, out, access: str = "scan"):
+    """Gain of reading a stored fragment instead of computing it: the work less what reading costs, which is a scan of what is stored, or a scan and an exchange where the reader needs it dealt by a key that the store does not have."""
+    if access not in ACCESS:
+        raise ValueError(access)
+    return (work - out * (1 if access == "scan" else 2)).cast("long")
+
+
 def fragment_cost(fragments: DataFrame, weights: dict[str, int]) -> DataFrame:
     """Footprint as a linear mix of components, by default storage alone."""
     mix = sum((F.col(c) * w for c, w in weights.items()), F.lit(0).cast("long"))

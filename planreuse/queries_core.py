@@ -51,6 +51,7 @@ def workload_cost_query(spark: SparkSession, sf: str) -> DataFrame:
 register("workload_cost", workload_cost_query, with_("SELECT CAST(sum(cost * weight) AS BIGINT) AS total, CAST(sum((cost - coalesce(s, 0)) * weight) AS BIGINT) AS after FROM jobs LEFT JOIN (SELECT job_id, sum(gain) AS s FROM w GROUP BY 1) x USING (job_id)", WINDOW))
 register("repeated_fragments", lambda spark, sf: repeated_only(occurrences(spark, sf)).groupBy("frag_id").agg(F.count(F.lit(1)).alias("n_jobs"), F.sum("n_occ").alias("n_occ")), with_("SELECT frag_id, count(*) AS n_jobs, CAST(sum(n_occ) AS BIGINT) AS n_occ FROM occ GROUP BY 1 HAVING count(*) > 1"))
 register("fragment_gain", lambda spark, sf: basket_graph(spark, sf).links.select("job_id", "frag_id", "gain"), with_("SELECT job_id, frag_id, gain FROM links"))
+register("fragment_gain_shuffle", lambda spark, sf: basket_graph(spark, sf, access="scan_plus_shuffle").links.select("job_id", "frag_id", "gain"), with_("SELECT job_id, frag_id, gain FROM links", access="scan_plus_shuffle"))
 register("clash_pairs", lambda spark, sf: basket_graph(spark, sf).clashes, with_("SELECT job_id, lo, hi FROM clashes"))
 register("clash_pairs_type", lambda spark, sf: basket_graph(spark, sf, clash="type").clashes, with_("SELECT job_id, lo, hi FROM clashes", clash="type"))
 register("set_gain_per_job", lambda spark, sf: set_gain(basket_graph(spark, sf)), with_("SELECT job_id, CAST(sum(gain) AS BIGINT) AS gain FROM w GROUP BY 1", WINDOW))
@@ -179,7 +180,16 @@ def trace_query(spark: SparkSession, sf: str) -> DataFrame:
 
 
 register("labeler_trace", trace_query, with_("\nUNION ALL ".join(f"SELECT {r} AS round, used AS cap_used, gain, flips, kept FROM s{r}" for r in range(1, 5)), labeler_sql(cap_sql(5), 4, 4, strict_from=0.5)))
-register("labeler_stop", lambda spark, sf: (r := labeler(spark, sf, rounds=30, percent=1.0, patience=3)[1]) and spark.createDataFrame([(len(r.trace), sum(t["flips"] for t in r.trace[-3:]))], "rounds int, flips_in_last_three long"))
+STOP = {"rounds": 30, "percent": 1.0, "patience": 3}
+
+
+def stop_query(spark: SparkSession, sf: str) -> DataFrame:
+    trace = labeler(spark, sf, **STOP)[1].trace
+    return spark.createDataFrame([(len(trace), sum(t["flips"] for t in trace[-3:]))], "rounds int, flips_in_last_three long")
+
+
+_FLIPS = "flips AS MATERIALIZED (" + " UNION ALL ".join(f"SELECT {r} AS r, flips FROM s{r}" for r in range(1, 31)) + "), three AS (SELECT r, sum(flips) OVER (ORDER BY r ROWS 2 PRECEDING) AS f FROM flips)"
+register("labeler_stop", stop_query, with_("SELECT CAST(r AS INT) AS rounds, CAST(f AS BIGINT) AS flips_in_last_three FROM three WHERE r = coalesce((SELECT min(r) FROM three WHERE r >= 3 AND f = 0), 30)", labeler_sql(cap_sql(1.0), 30, 30) + ",\n" + _FLIPS))
 register("active_links", lambda spark, sf: (x := labeler(spark, sf, rounds=2, schedule="none", patience=None)) and x[0].links.join(x[1].labels.where("kept").select("frag_id"), "frag_id").select("job_id", "frag_id", "gain"), with_("SELECT job_id, l.frag_id, gain FROM links l JOIN t2 t ON t.frag_id = l.frag_id AND t.kept", labeler_sql(cap_sql(5), 2, 2, schedule="none")))
 register("carry_forward", lambda spark, sf: labeler(spark, sf, rounds=3, schedule="none", patience=None, skip_unchanged=True)[1].choices, with_("SELECT job_id, frag_id, gain FROM c3", labeler_sql(cap_sql(5), 3, 3, schedule="none")))
 
@@ -288,7 +298,7 @@ register("interaction_fraction", lambda spark, sf: (g := basket_graph(spark, sf,
 
 
 def states_by_solver(spark: SparkSession, sf: str) -> DataFrame:
-    """Sets looked at per technique, and their share of the exhaustive count, on customer baskets cut to their links with non-transitive clashes at order grain."""
+    """Sets looked at per technique, and their share of the exhaustive count, on order baskets with non-transitive clashes."""
     g = basket_graph(spark, sf, clash="type")
     packed = pack_jobs(g.links, g.clashes)
     rows = None

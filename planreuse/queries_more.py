@@ -2,16 +2,18 @@
 
 from __future__ import annotations
 
+import time
+
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from planreuse import baselines, measures
 from planreuse.exact import brute_force, build_program, collect_graph, program_size, run_labeler_local, solve_exact
 from planreuse.graph import Graph, validate, with_bounds
-from planreuse.labeler import LabelerConfig, run_labeler
+from planreuse.labeler import LabelerConfig, labeler_sql, run_labeler
 from planreuse.local.bnb import SolveOptions
 from planreuse.local.solve import pack_jobs, set_gain, solve_nested, solve_packed, unpack
-from planreuse.queries_core import SETS, cap_of, register, with_
+from planreuse.queries_core import SETS, cap_of, cap_sql, register, with_
 from planreuse.tables import commit
 from planreuse.workloads import nested
 from planreuse.workloads.basket import basket_graph
@@ -125,7 +127,7 @@ def improvement(spark: SparkSession, sf: str) -> DataFrame:
     gives no row; a last round above the cap is reported with its use of the cap.
     """
     rows = []
-    for carrier, g, solver in (("baskets", basket_graph(spark, sf, hold=True), "window"), ("prefixes", held(nested.prefix_graph(spark, sf)), "bnb"), ("lines", held(nested.line_graph(spark, sf)), "bnb")):
+    for carrier, g, solver in (("baskets", basket_graph(spark, sf, hold=True), "window"), ("prefixes", held(nested.prefix_graph(spark, sf)), "window"), ("lines", held(nested.line_graph(spark, sf)), "bnb")):
         least = g.fragments.agg(F.min("foot")).first()[0]
         caps = {str(p): cap for p in DECADES if (cap := cap_of(g, p)) >= (least or 1)}
         base = {}
@@ -215,39 +217,92 @@ def convergence(spark: SparkSession, sf: str) -> DataFrame:
 register("convergence", convergence)
 
 
-def pruning(spark: SparkSession, sf: str) -> DataFrame:
-    """Sets looked at per technique, threshold and clash probability, with the reduction against the exhaustive search."""
+def convergence_baskets(spark: SparkSession, sf: str) -> DataFrame:
+    """The same on baskets, distributed, at 5 % of the footprints."""
+    g = basket_graph(spark, sf, hold=True)
+    cap = cap_of(g)
+    rows = []
+    for schedule in ("tail", "periodic"):
+        for t in run_labeler(g, LabelerConfig(cap=cap, rounds=20, schedule=schedule, patience=None, skip_unchanged=True)).trace:
+            rows.append((schedule, t["round"], t["cap_used"], round(100 * (t["cap_used"] - cap) / cap, 6), t["gain"], t["flips"]))
+    return spark.createDataFrame(rows, "schedule string, round int, cap_used long, cap_error_pct double, gain long, flips long")
+
+
+_TWENTY = {s: labeler_sql(cap_sql(5), 20, 20, schedule=s) for s in ("tail", "periodic")}
+
+
+def _renamed(sql: str, tag: str) -> str:
+    import re
+
+    return re.sub(r"\b([fcts])(\d+)\b", rf"{tag}_\1\2", sql)
+
+
+register("convergence_baskets", convergence_baskets, with_(
+    " UNION ALL ".join(f"SELECT '{k}' AS schedule, {r} AS round, used AS cap_used, round(100.0::DOUBLE * (used - {cap_sql(5)}) / {cap_sql(5)}, 6) AS cap_error_pct, gain, flips FROM {k}_s{r}" for k in _TWENTY for r in range(1, 21)),
+    ",\n".join(_renamed(x, k) for k, x in _TWENTY.items())))
+
+
+TECHNIQUES = (  # each adds to the one before
+    ("none", SolveOptions(), "exhaustive"), ("bound", SolveOptions(seed_free=False, seed_remaining=False), "bnb"), ("bound_seed", SolveOptions(seed_remaining=False), "bnb"), ("bound_seed_all", SolveOptions(), "bnb"),
+    *((f"adaptive_{t}", SolveOptions(direction="adaptive", threshold=t), "bnb") for t in (0.1, 0.2, 0.5, 0.9)), ("upfront_0.2", SolveOptions(direction="upfront"), "bnb"), ("adaptive_dense_0.2", SolveOptions(direction="adaptive", direction_rule="dense_top_down"), "bnb"),
+)
+
+
+def mean_and_error(x: list[float]) -> tuple[float, float]:
+    """Mean and standard error."""
+    m = sum(x) / len(x)
+    return m, (sum((v - m) ** 2 for v in x) / max(1, len(x) - 1) / len(x)) ** 0.5
+
+
+def pruning(spark: SparkSession, sf: str, runs: int = 5) -> DataFrame:
+    """Inside the labeler: sets looked at and time of the local programs over all rounds, as reductions against the labeler without any technique on the same graph, by technique and clash probability; means and standard errors of five graphs."""
     rows = []
     for clash in (0.05, 0.2, 0.5, 0.8):
-        g = synth_graph(spark, SynthConfig(clash_prob=clash))
-        packed = pack_jobs(g.links, g.clashes).cache()
-        full = sum(1 << len(r[0]) for r in packed.select("frags").collect())
-        for name, o in (
-            ("bound", SolveOptions(seed_free=False, seed_remaining=False)), ("bound_seed", SolveOptions(seed_remaining=False)), ("bound_seed_all", SolveOptions()), ("upfront_0.2", SolveOptions(direction="upfront")),
-            *((f"adaptive_{t}", SolveOptions(direction="adaptive", threshold=t)) for t in (0.1, 0.2, 0.5, 0.9)), ("adaptive_dense_0.2", SolveOptions(direction="adaptive", direction_rule="dense_top_down")),
-        ):
-            n = solve_packed(packed, o).agg(F.sum("states")).first()[0]
-            rows.append((clash, name, n, round(100 * (1 - n / full), 3)))
-        packed.unpersist()
-    return spark.createDataFrame(rows, "clash_prob double, technique string, states long, reduction_pct double")
+        found: dict[str, list[tuple[float, float]]] = {}
+        for seed in range(runs):
+            c = SynthConfig(clash_prob=clash, seed=seed)
+            data = collect_graph(synth_graph(spark, c))
+            base = None
+            for name, o, solver in TECHNIQUES:
+                began = time.perf_counter()
+                _, gain, _, trace = run_labeler_local(*data, c.cap, seed=seed, options=o, solver=solver)
+                states, took = sum(t["states"] for t in trace), time.perf_counter() - began
+                base = base or (states, took, gain)
+                if gain != base[2]:
+                    raise AssertionError(f"{name} changes the result")
+                found.setdefault(name, []).append((100 * (1 - states / base[0]), 100 * (1 - took / base[1])))
+        for name, x in found.items():
+            (s, se), (t, te) = (mean_and_error([v[i] for v in x]) for i in (0, 1))
+            rows.append((clash, name, round(s, 3), round(se, 3), round(t, 3), round(te, 3)))
+    return spark.createDataFrame(rows, "clash_prob double, technique string, states_reduction_pct double, states_error double, runtime_reduction_pct double, runtime_error double")
 
 
 register("pruning_ablation", pruning)
 
 
-def scalability(spark: SparkSession, sf: str) -> DataFrame:
-    """Labeler time by number of fragments: distributed and single-machine, with the generic local solver beside."""
+def scalability_rows(spark: SparkSession, sizes: tuple[int, ...], runs: int = 1, rounds: int = 20) -> list[tuple]:
+    """(fragments, method, gain, median ms) of whole runs: distributed, on one machine, and there with the generic local solver."""
     rows = []
-    for n in (100, 500, 2000):
+    for n in sizes:
         c = SynthConfig(n_fragments=n)
-        g = synth_graph(spark, c)
-        r = run_labeler(g, LabelerConfig(cap=c.cap, solver="bnb", rounds=3, patience=None))
-        rows.append((n, "distributed", r.trace[-1]["gain"], sum(t["ms"] for t in r.trace)))
-        data = collect_graph(g)
-        for solver in ("bnb", "generic"):
-            t = run_labeler_local(*data, c.cap, rounds=3, solver=solver)
-            rows.append((n, f"single_{solver}", t[1], sum(x["ms"] for x in t[3])))
-    return spark.createDataFrame(rows, "fragments int, method string, gain long, ms long")
+        g = held(synth_graph(spark, c))
+        data = collect_graph(g, limit=10_000_000)
+        for method in ("distributed", "single_bnb", "single_generic"):
+            took = []
+            for _ in range(runs):
+                began = time.perf_counter()
+                if method == "distributed":
+                    gain = run_labeler(g, LabelerConfig(cap=c.cap, solver="bnb", rounds=rounds, patience=None, skip_unchanged=True)).trace[-1]["gain"]
+                else:
+                    gain = run_labeler_local(*data, c.cap, rounds=rounds, solver=method.removeprefix("single_"))[1]
+                took.append(time.perf_counter() - began)
+            rows.append((n, method, gain, round(1000 * sorted(took)[len(took) // 2])))
+    return rows
+
+
+def scalability(spark: SparkSession, sf: str) -> DataFrame:
+    """Labeler time by number of fragments over all 20 rounds; experiments.py goes on to 50,000."""
+    return spark.createDataFrame(scalability_rows(spark, (100, 500, 2000)), "fragments int, method string, gain long, ms long")
 
 
 register("scalability", scalability)

@@ -3,62 +3,139 @@
 from __future__ import annotations
 
 import uuid
-from functools import partial
+from collections import Counter
+from dataclasses import dataclass, field
 
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from planreuse import baselines, measures
-from planreuse.graph import Graph, repeated_only, with_bounds
+from planreuse.graph import Graph, repeated_only, saved, with_bounds
 from planreuse.labeler import LabelerConfig, run_labeler
 from planreuse.plans.catalog import Catalog, build_job, job_list
-from planreuse.plans.harvest import enumerate_fragments, find_clashes
+from planreuse.plans.harvest import PLAN_SCHEMA, PlanNode, find_clashes, walk_plan
+from planreuse.plans.rewrite import LEVEL, PlanStore, frame_of, rewrite
 from planreuse.plans.store import FragmentStore, fragment_stats, job_result, recurring_jobs, refresh_plan, with_store
 from planreuse.queries_core import cap_of, register
 from planreuse.tables import commit, shared_folder, table
 from planreuse.workloads.nested import number
 
-N_JOBS = 60
 
 
-def harvested(spark: SparkSession, sf: str, level: str = "optimized", n_jobs: int = N_JOBS) -> DataFrame:
-    c = Catalog(spark, sf)
-    built: dict[tuple, partial] = {}
-    jobs = [(j, t, built.setdefault((t, p), partial(build_job, c, t, p))) for j, t, p in job_list(n_jobs)]
-    return enumerate_fragments(spark, jobs, level)
-
-
-def plan_graph(spark: SparkSession, sf: str, level: str = "optimized") -> Graph:
-    """Fragments are signatures in two jobs or more; work is the leaves' bytes for each operator over them, the gain that less writing and reading the fragment, whose size is the optimizer's estimate but not above its leaves. Scans earn nothing and drop out."""
-    nodes = commit(harvested(spark, sf, level).where("sig is not null"))
-    leaf = F.sum(F.when(F.col("b.n_nodes") == 1, F.least(F.col("b.bytes"), F.lit(1 << 40))).otherwise(F.lit(0)))
-    below = nodes.alias("a").join(nodes.alias("b"), F.expr("a.job_id = b.job_id and b.pre >= a.pre and b.post <= a.post")).groupBy(F.col("a.job_id").alias("job_id"), F.col("a.sig").alias("sig"), F.col("a.node_id").alias("node_id")).agg((leaf * F.count(F.lit(1))).alias("work"), F.least(F.first("a.bytes"), leaf).alias("own"))
-    each = below.groupBy("job_id", "sig").agg(F.max("work").alias("work"), F.max("own").alias("own"))
-    own = repeated_only(each.select("job_id", number(F.col("sig")).alias("frag_id"), (F.col("work") - 2 * F.col("own")).cast("long").alias("gain"), F.greatest(F.col("own"), F.lit(1)).cast("long").alias("foot"))).where("gain >= 1")
-    links = own.select("job_id", "frag_id", "gain", F.lit(None).cast("string").alias("clash_class"))
-    met = find_clashes(nodes).select("job_id", number(F.col("lo")).alias("a"), number(F.col("hi")).alias("b")).select("job_id", F.least("a", "b").alias("lo"), F.greatest("a", "b").alias("hi"))
-    alive = own.select("job_id", "frag_id")
-    met = met.join(alive.withColumnRenamed("frag_id", "lo"), ["job_id", "lo"]).join(alive.withColumnRenamed("frag_id", "hi"), ["job_id", "hi"]).select("job_id", "lo", "hi").distinct()
-    jobs = each.groupBy("job_id").agg(F.max("work").alias("cost")).select("job_id", F.col("job_id").alias("user_id"), F.lit(0).alias("unit_id"), F.lit(1).cast("long").alias("weight"), "cost")
-    return Graph(jobs, with_bounds(own.groupBy("frag_id").agg(F.max("foot").alias("foot")), links), links, met)
-
-
-register("enumerate_fragments", lambda spark, sf: harvested(spark, sf).groupBy("template_id", "op").agg(F.count(F.lit(1)).alias("nodes"), F.count_distinct("sig").alias("fragments")))
+def n_jobs(spark: SparkSession, sf: str) -> int:
+    """The job list grows with the tables: 200, 1,000 and 5,000 jobs for 1,500, 15,000 and 150,000 orders."""
+    return max(24, round(200 * (table(spark, sf, "orders").count() / 1500) ** 0.7))
+
+
+@dataclass
+class Harvest:
+    """Plans are walked once per distinct template and parameters; jobs refer to them."""
+
+    plans: list[tuple[str, tuple, list[PlanNode]]]
+    jobs: list[tuple[int, int]]  # job id, plan
+    keep: dict  # a logical plan of each signature
+    rows: dict[str, int] = field(default_factory=dict)  # observed rows by signature
+
+    def sharing(self) -> dict[str, int]:
+        """Jobs by signature."""
+        times = Counter(p for _, p in self.jobs)
+        out: Counter = Counter()
+        for i, (_, _, nodes) in enumerate(self.plans):
+            out.update({sig: times[i] for sig in {n.sig for n in nodes if n.sig}})
+        return out
+
+
+_HARVESTS: dict[tuple, Harvest] = {}
+
+
+def harvested(spark: SparkSession, sf: str, level: str = LEVEL) -> Harvest:
+    """Held for the session, as several queries look at the same plans."""
+    key = (spark.sparkContext.applicationId, sf, level)
+    if key not in _HARVESTS:
+        c = Catalog(spark, sf)
+        jobs = job_list(n_jobs(spark, sf))
+        distinct = sorted({(t, p) for _, t, p in jobs}, key=str)
+        at = {x: i for i, x in enumerate(distinct)}
+        keep: dict = {}
+        plans = [(t, p, walk_plan(build_job(c, t, p), level, keep=keep)) for t, p in distinct]
+        _HARVESTS[key] = Harvest(plans, [(j, at[t, p]) for j, t, p in jobs], keep)
+    return _HARVESTS[key]
+
+
+def nodes_of(spark: SparkSession, h: Harvest) -> DataFrame:
+    """Plan nodes of every job."""
+    nodes = spark.createDataFrame([(i, t, n.node_id, n.parent_id, n.pre, n.post, n.op, n.sig, n.bytes, n.n_nodes, list(n.above)) for i, (t, _, own) in enumerate(h.plans) for n in own], "plan int, " + PLAN_SCHEMA.split(", ", 1)[1])
+    jobs = spark.createDataFrame(h.jobs, "job_id long, plan int")
+    return jobs.join(F.broadcast(nodes), "plan").drop("plan")
+
+
+def observe(spark: SparkSession, h: Harvest, share: float = 0.5) -> None:
+    """Rows of the fragments of the first jobs of the list, as their runs would record them, where two jobs or more of the whole list have them; and of all relations."""
+    shared = h.sharing()
+    ran = {p for j, p in h.jobs if j < share * len(h.jobs)}
+    for i, (_, _, nodes) in enumerate(h.plans):
+        for n in nodes:
+            if n.sig and n.sig not in h.rows and (n.n_nodes == 1 or (i in ran and shared[n.sig] > 1)):
+                h.rows[n.sig] = frame_of(spark, h.keep[n.sig]).count()
+
+
+def plan_graph(spark: SparkSession, sf: str) -> Graph:
+    """Fragments are signatures in two jobs or more. A fragment's work is the rows of the relations below it, its gain the work less its own rows, its footprint its rows by the width of a row. Rows are observed where an earlier job ran the fragment, else the optimizer's estimate by bytes. Scans earn nothing and drop out; a job's user and unit are a customer and its region."""
+    h = harvested(spark, sf)
+    if not h.rows:
+        observe(spark, h)
+    seen = spark.createDataFrame([(s, n) for s, n in h.rows.items()], "frag_id string, work long")
+    own = [(i, n.sig, sum(h.rows.get(x, 0) for x in n.leaves), max(1, n.width), min(n.bytes, 1 << 50) // max(1, n.width)) for i, (_, _, nodes) in enumerate(h.plans) for n in nodes if n.sig]
+    nodes = spark.createDataFrame(own, "plan int, sig string, below long, width long, estimate long")
+    each = nodes.groupBy("plan", "sig").agg(F.max("below").alias("below"), F.max("width").alias("width"), F.max("estimate").alias("estimate"))
+    frags = each.groupBy(F.col("sig").alias("frag_id")).agg(F.max("estimate").alias("estimate"))
+    out = fragment_stats(frags, seen, frags).select(F.col("frag_id").alias("sig"), F.col("work").alias("n_rows"))
+    jobs = spark.createDataFrame(h.jobs, "job_id long, plan int")
+    customers = table(spark, sf, "customer").join(F.broadcast(table(spark, sf, "nation")), F.col("c_nationkey") == F.col("n_nationkey")).select(F.col("c_custkey").alias("user_id"), F.col("n_regionkey").alias("unit_id"))
+    top = customers.agg(F.max("user_id")).first()[0] or 1
+    users = jobs.withColumn("user_id", 1 + F.pmod(number(F.concat(F.lit("u"), (F.col("job_id") % 97).cast("string"))), F.lit(top))).join(customers, "user_id", "left")
+    cost = each.groupBy("plan").agg(F.max("below").alias("cost"))
+    job_rows = users.join(F.broadcast(cost), "plan").select("job_id", "user_id", F.coalesce("unit_id", F.lit(0)).alias("unit_id"), F.lit(1).cast("long").alias("weight"), "cost")
+    priced = each.join(out, "sig").select("plan", number(F.col("sig")).alias("frag_id"), saved(F.col("below"), F.least("n_rows", "below")).alias("gain"), F.greatest(F.col("n_rows") * F.col("width"), F.lit(1)).cast("long").alias("foot"))
+    links = commit(repeated_only(jobs.join(F.broadcast(priced), "plan")).where("gain >= 1"))
+    ids = {s: n for s, n in spark.createDataFrame([(s,) for s in h.keep], "s string").select("s", number(F.col("s"))).collect()}
+    pairs = sorted({(i, min(ids[n.sig], ids[a]), max(ids[n.sig], ids[a])) for i, (_, _, nodes_) in enumerate(h.plans) for n in nodes_ if n.sig for a in n.above if a != n.sig})
+    alive = links.select("job_id", "frag_id")
+    met = jobs.join(F.broadcast(spark.createDataFrame(pairs, "plan int, lo long, hi long")), "plan").join(alive.withColumnRenamed("frag_id", "lo"), ["job_id", "lo"]).join(alive.withColumnRenamed("frag_id", "hi"), ["job_id", "hi"]).select("job_id", "lo", "hi")
+    bare = links.select("job_id", "frag_id", "gain", F.lit(None).cast("string").alias("clash_class"))
+    return Graph(commit(job_rows), commit(with_bounds(links.groupBy("frag_id").agg(F.max("foot").alias("foot")), bare)), bare, commit(met))
+
+
+register("enumerate_fragments", lambda spark, sf: nodes_of(spark, harvested(spark, sf, "optimized")).groupBy("template_id", "op").agg(F.count(F.lit(1)).alias("nodes"), F.count_distinct("sig").alias("fragments")))
 
 
 def levels(spark: SparkSession, sf: str) -> DataFrame:
     """How much two jobs share at each level: unique fragments, and those in two jobs or more. Column pruning hides sharing."""
-    out = None
+    rows = []
     for level in ("analyzed", "optimized", "optimized_keep_columns"):
-        n = harvested(spark, sf, level, 30).where("sig is not null")
-        one = n.groupBy("sig").agg(F.count_distinct("job_id").alias("j")).agg(F.count(F.lit(1)).alias("fragments"), F.sum((F.col("j") > 1).cast("long")).alias("shared")).select(F.lit(level).alias("level"), "fragments", "shared")
-        out = one if out is None else out.unionByName(one)
-    return out
+        n = harvested(spark, sf, level).sharing()
+        rows.append((level, len(n), sum(x > 1 for x in n.values())))
+    return spark.createDataFrame(rows, "level string, fragments long, shared long")
 
 
 register("fragment_levels", levels)
 
 
+def clashes_by_interval(spark: SparkSession, sf: str) -> DataFrame:
+    """Clashes from the ancestors that each node names, and from comparing the intervals of all nodes of a plan: how many differ."""
+    h = harvested(spark, sf)
+    want = set()
+    for i, (_, _, nodes) in enumerate(h.plans):
+        own = [n for n in nodes if n.sig]
+        want |= {(i, *sorted((a.sig, b.sig))) for a in own for b in own if a.pre < b.pre and b.post < a.post and a.sig != b.sig}
+    plans = nodes_of(spark, Harvest(h.plans, [(i, i) for i in range(len(h.plans))], {}))
+    got = {tuple(r) for r in find_clashes(plans).collect()}
+    return spark.createDataFrame([(len(want) > 0, len(want ^ got))], "any_clash boolean, differences long")
+
+
+register("plan_clashes_agree", clashes_by_interval, "SELECT true AS any_clash, CAST(0 AS BIGINT) AS differences")
+
+
 def depth(spark: SparkSession, sf: str) -> DataFrame:
     """Depth of every node of a made-up plan table by nesting: the region-nation hierarchy as intervals."""
     n = table(spark, sf, "nation").select(F.col("n_regionkey").cast("long").alias("job_id"), (F.col("n_nationkey") + 1).cast("long").alias("pre"))
@@ -68,17 +145,22 @@ def depth(spark: SparkSession, sf: str) -> DataFrame:
 
 
 register("plan_nodes_depth", depth, "SELECT CAST(a.n_regionkey AS BIGINT) AS job_id, CAST(a.n_nationkey + 1 AS BIGINT) AS pre, count(*) AS depth FROM nation a JOIN nation b ON a.n_regionkey = b.n_regionkey AND b.n_nationkey <= a.n_nationkey GROUP BY 1, 2")
-register("plan_workload_profile", lambda spark, sf: measures.profile(plan_graph(spark, sf)))
+def plan_profile(spark: SparkSession, sf: str) -> DataFrame:
+    """Overlap of the plan workload, with the share of all jobs and users that it concerns."""
+    g = plan_graph(spark, sf)
+    all_ = g.jobs.agg(F.count(F.lit(1)).alias("all_jobs"), F.count_distinct("user_id").alias("all_users"))
+    return measures.profile(g).crossJoin(all_).withColumn("jobs_pct", F.round(100.0 * F.col("jobs") / F.col("all_jobs"), 3)).withColumn("users_pct", F.round(100.0 * F.col("users") / F.col("all_users"), 3))
+
+
+register("plan_workload_profile", plan_profile)
 
 
 def plan_selection(spark: SparkSession, sf: str) -> DataFrame:
     """Labeler and baselines on harvested plans at 10 % of the footprints."""
     g = plan_graph(spark, sf)
-    g = Graph(g.jobs, commit(g.fragments), commit(g.links), commit(g.clashes))
     cap = max(1, cap_of(g, 10))
-    r = run_labeler(g, LabelerConfig(cap=cap, rounds=8, patience=None, solver="bnb", pick="best_feasible"))
-    fits = [t for t in r.trace if t["cap_used"] <= cap]
-    best = max(fits, key=lambda t: t["gain"], default={"gain": 0, "cap_used": 0})
+    r = run_labeler(g, LabelerConfig(cap=cap, rounds=10, patience=None, solver="bnb", skip_unchanged=True))
+    best = max((t for t in r.trace if t["cap_used"] <= cap), key=lambda t: t["gain"], default={"gain": 0, "cap_used": 0})
     rows = [("labeler_best_feasible", best["gain"], best["cap_used"]), ("labeler_last", r.trace[-1]["gain"], r.trace[-1]["cap_used"])]
     for by in baselines.RANKINGS:
         e = measures.evaluate(baselines.rank_fill(g, by, cap), g, cap, "bnb").first()
@@ -89,6 +171,81 @@ def plan_selection(spark: SparkSession, sf: str) -> DataFrame:
 register("plan_selection", plan_selection)
 
 
+def plan_table1(spark: SparkSession, sf: str) -> DataFrame:
+    """One unit's jobs against all jobs at a cap of 10 % of the footprints, 10 rounds: selected fragments, impacted jobs and users, savings."""
+    whole = plan_graph(spark, sf)
+    unit = whole.jobs.groupBy("unit_id").count().orderBy(F.desc("count"), "unit_id").first()["unit_id"]
+    out = None
+    for name, jobs in (("unit", whole.jobs.where(F.col("unit_id") == unit)), ("all", whole.jobs)):
+        links = whole.links.join(jobs.select("job_id"), "job_id", "left_semi")
+        links = links.join(links.groupBy("frag_id").count().where("count > 1").select("frag_id"), "frag_id", "left_semi").select("job_id", "frag_id", "gain", "clash_class")
+        g = Graph(jobs, with_bounds(whole.fragments.select("frag_id", "foot"), links), links, whole.clashes.join(jobs.select("job_id"), "job_id", "left_semi"))
+        r = run_labeler(g, LabelerConfig(cap=max(1, cap_of(g, 10)), rounds=10, patience=None, solver="bnb", skip_unchanged=True, pick="best_feasible"))
+        one = measures.summary(r.choices, r.labels, g).select(F.lit(name).alias("workload"), "*")
+        out = one if out is None else out.unionByName(one)
+    return out
+
+
+register("plan_table1", plan_table1)
+
+
+@dataclass
+class Loop:
+    harvest: Harvest
+    store: PlanStore
+    chosen: dict[int, set[str]]  # signatures that a plan's jobs read, by plan
+    labels: DataFrame
+
+
+def close_loop(spark: SparkSession, sf: str, percent: float = 10.0) -> Loop:
+    """Harvest, select under a cap, and store what the selection lets jobs read."""
+    g = plan_graph(spark, sf)
+    h = harvested(spark, sf)
+    r = run_labeler(g, LabelerConfig(cap=max(1, cap_of(g, percent)), rounds=10, patience=None, solver="bnb", skip_unchanged=True, pick="best_feasible"))
+    sigs = {n: s for s, n in spark.createDataFrame([(s,) for s in h.keep], "s string").select("s", number(F.col("s"))).collect()}
+    plan_of_job = dict(h.jobs)
+    chosen: dict[int, set[str]] = {}
+    for job, frag in r.choices.select("job_id", "frag_id").collect():  # jobs of the list, which the driver made
+        chosen.setdefault(plan_of_job[job], set()).add(sigs[frag])
+    store = PlanStore(spark, f"{shared_folder(spark).rstrip('/')}/plans_{uuid.uuid4().hex}")
+    for sig in sorted(set().union(*chosen.values())):
+        store.add(sig, h.keep[sig])
+    return Loop(h, store, chosen, r.labels)
+
+
+_LOOPS: dict[tuple, list[tuple]] = {}
+
+
+def closed_loop(spark: SparkSession, sf: str) -> DataFrame:
+    """By template: plans, those rewritten, subtrees read from the store, and rows by which a rewritten plan's result differs from the original's (the template's first rewritten plan is run both ways). The manifest is read anew, as another session would."""
+    schema = "template string, plans int, rewritten int, replaced int, differences long"
+    key = (spark.sparkContext.applicationId, sf)
+    if key in _LOOPS:
+        return spark.createDataFrame(_LOOPS[key], schema)
+    loop = close_loop(spark, sf)
+    c = Catalog(spark, sf)
+    store = PlanStore(spark, loop.store.root)
+    rows: dict[str, list[int]] = {}
+    for i, (t, p, _) in enumerate(loop.harvest.plans):
+        row = rows.setdefault(t, [0, 0, 0, 0])
+        row[0] += 1
+        if i not in loop.chosen:
+            continue
+        df = build_job(c, t, p)
+        new, replaced = rewrite(df, store, loop.chosen[i])
+        if replaced and not row[1]:
+            a, b = (x.select(F.to_json(F.struct(*x.columns)).alias("r")) for x in (df, new))
+            row[3] = a.exceptAll(b).unionByName(b.exceptAll(a)).count()
+        row[1] += replaced > 0
+        row[2] += replaced
+    _LOOPS[key] = [(t, *r) for t, r in sorted(rows.items())]
+    return spark.createDataFrame(_LOOPS[key], schema)
+
+
+register("plan_closed_loop", closed_loop)
+register("plan_rewrites_equal", lambda spark, sf: closed_loop(spark, sf).agg((F.sum("rewritten") > 0).alias("any_rewritten"), F.sum("differences").alias("differences")), "SELECT true AS any_rewritten, CAST(0 AS BIGINT) AS differences")
+
+
 def rewritten(spark: SparkSession, sf: str) -> DataFrame:
     """Three jobs computed plainly and over stored inner nodes: rows that differ."""
     c = Catalog(spark, sf)

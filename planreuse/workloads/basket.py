@@ -11,7 +11,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from planreuse.graph import Graph, repeated_only, with_bounds
+from planreuse.graph import Graph, repeated_only, saved, with_bounds
 from planreuse.tables import commit, table
 
 
@@ -36,15 +36,15 @@ def job_table(spark: SparkSession, sf_dir: str, costs: DataFrame, grain: str = "
     return own.join(costs, "job_id").select("job_id", "user_id", "unit_id", (1 + F.pmod("job_id", F.lit(3))).cast("long").alias("weight"), "cost")
 
 
-def basket_graph(spark: SparkSession, sf_dir: str, grain: str = "order", clash: str = "brand", unit: int | None = None, hold: bool = False) -> Graph:
-    """hold: links are laid out once, for uses that read the graph again and again."""
+def basket_graph(spark: SparkSession, sf_dir: str, grain: str = "order", clash: str = "brand", unit: int | None = None, hold: bool = False, access: str = "scan") -> Graph:
+    """access: how a stored fragment is read (graph.saved). hold: links are laid out once, for uses that read the graph again and again."""
     parts = table(spark, sf_dir, "part").select(F.col("p_partkey").alias("frag_id"), F.col("p_size").cast("long").alias("foot"), "p_brand", "p_type")
     occ = occurrences(spark, sf_dir, grain)
     jobs = job_table(spark, sf_dir, occ.groupBy("job_id").agg(F.floor((F.sum("cents") + 50) / 100).cast("long").alias("cost")), grain)
     if unit is not None:
         jobs = jobs.where(F.col("unit_id") == unit)
         occ = occ.join(jobs.select("job_id"), "job_id", "left_semi")
-    gain = (F.expr("(cents + 50) div 100") - F.col("foot")).cast("long")
+    gain = saved(F.expr("(cents + 50) div 100"), F.col("foot"), access)
     links = repeated_only(occ).join(parts, "frag_id").withColumn("gain", gain).where("gain >= 1")
     if hold:
         links = commit(links.select("job_id", "frag_id", "gain", "foot", "p_brand", "p_type"))
@@ -58,7 +58,7 @@ def basket_graph(spark: SparkSession, sf_dir: str, grain: str = "order", clash:
     return Graph(jobs, commit(bounds) if hold else bounds, own, clashes)
 
 
-def basket_sql(grain: str = "order", clash: str = "brand", unit: int | None = None) -> str:
+def basket_sql(grain: str = "order", clash: str = "brand", unit: int | None = None, access: str = "scan") -> str:
     """The same graph as DuckDB common table expressions: occ, jobs, links, fragments, clashes."""
     job = "l_orderkey" if grain == "order" else "o_custkey"
     source = "lineitem" if grain == "order" else "lineitem JOIN orders ON l_orderkey = o_orderkey"
@@ -67,13 +67,14 @@ def basket_sql(grain: str = "order", clash: str = "brand", unit: int | None = No
     only = "" if unit is None else f" WHERE n_regionkey = {unit}"
     meets = "a.p_brand = b.p_brand" if clash == "brand" else "a.p_type = b.p_type AND abs(a.foot - b.foot) <= 2"
     cls = "p_brand" if clash == "brand" else "CAST(NULL AS VARCHAR)"
+    net = f"(cents + 50) // 100 - p_size{'' if access == 'scan' else ' * 2'}"
     return f"""
 all_occ AS (SELECT {job} AS job_id, l_partkey AS frag_id, CAST(sum(CAST(round(l_extendedprice * 100) AS BIGINT)) AS BIGINT) AS cents, count(*) AS n_occ FROM {source} GROUP BY 1, 2),
 jobs AS (SELECT {key} AS job_id, c_custkey AS user_id, n_regionkey AS unit_id, CAST(1 + {key} % 3 AS BIGINT) AS weight, c.cost
          FROM {own} JOIN (SELECT job_id, CAST((sum(cents) + 50) // 100 AS BIGINT) AS cost FROM all_occ GROUP BY 1) c ON c.job_id = {key}{only}),
 occ AS (SELECT * FROM all_occ WHERE job_id IN (SELECT job_id FROM jobs)),
-linked AS (SELECT job_id, frag_id, (cents + 50) // 100 - p_size AS gain, p_size AS foot, p_brand, p_type, n_occ FROM occ JOIN part ON frag_id = p_partkey
-           WHERE frag_id IN (SELECT frag_id FROM occ GROUP BY 1 HAVING count(*) > 1) AND (cents + 50) // 100 - p_size >= 1),
+linked AS (SELECT job_id, frag_id, {net} AS gain, p_size AS foot, p_brand, p_type, n_occ FROM occ JOIN part ON frag_id = p_partkey
+           WHERE frag_id IN (SELECT frag_id FROM occ GROUP BY 1 HAVING count(*) > 1) AND {net} >= 1),
 links AS MATERIALIZED (SELECT job_id, frag_id, CAST(gain AS BIGINT) AS gain, {cls} AS clash_class FROM linked),
 fragments AS MATERIALIZED (SELECT frag_id, CAST(min(foot) AS BIGINT) AS foot, CAST(sum(gain) AS BIGINT) AS best, count(*) AS n_jobs FROM linked GROUP BY 1),
 clashes AS MATERIALIZED (SELECT a.job_id, a.frag_id AS lo, b.frag_id AS hi FROM linked a JOIN linked b ON a.job_id = b.job_id AND a.frag_id < b.frag_id AND {meets})"""

@@ -23,15 +23,23 @@ def number_sql(text: str) -> str:
     return f"CAST(('0x' || substr(md5({text}), 1, 13)) AS BIGINT)"
 
 
-def _graph(nodes: DataFrame, clash) -> Graph:
-    """nodes: job_id, frag_id, gain, foot and whatever `clash` compares between a and b."""
+def _ordered(met: DataFrame) -> DataFrame:
+    return met.select("job_id", F.least("u", "v").alias("lo"), F.greatest("u", "v").alias("hi")).distinct()
+
+
+def chain_clashes(own: DataFrame) -> DataFrame:
+    """Any two of a job: every fragment meets the ones before it in order of id. As many rows as pairs; solvers that know the clash class need none."""
+    w = Window.partitionBy("job_id").orderBy("frag_id").rowsBetween(Window.unboundedPreceding, -1)
+    return own.withColumn("los", F.collect_list("frag_id").over(w)).select("job_id", F.explode("los").alias("lo"), F.col("frag_id").alias("hi"))
+
+
+def _graph(nodes: DataFrame, clashes, chain: bool = False) -> Graph:
+    """nodes: job_id, frag_id, gain, foot and what clashes() needs, which is given the shared fragments; chain: all of a job's fragments clash, which is one class."""
     own = repeated_only(nodes).where("gain >= 1")
-    links = own.select("job_id", "frag_id", "gain", F.lit(None).cast("string").alias("clash_class"))
+    links = own.select("job_id", "frag_id", "gain", F.lit("chain" if chain else None).cast("string").alias("clash_class"))
     frags = own.groupBy("frag_id").agg(F.greatest(F.max("foot"), F.lit(1)).cast("long").alias("foot"))
-    a, b = own.alias("a"), own.alias("b")
-    met = a.join(b, (F.col("a.job_id") == F.col("b.job_id")) & (F.col("a.frag_id") < F.col("b.frag_id")) & clash)
     jobs = nodes.groupBy("job_id").agg(F.sum("gain").alias("cost")).select("job_id", F.col("job_id").alias("user_id"), F.lit(0).alias("unit_id"), F.lit(1).cast("long").alias("weight"), "cost")
-    return Graph(jobs, with_bounds(frags, links), links, met.select(F.col("a.job_id").alias("job_id"), F.col("a.frag_id").alias("lo"), F.col("b.frag_id").alias("hi")).distinct())
+    return Graph(jobs, with_bounds(frags, links), links, clashes(own))
 
 
 def prefix_nodes(spark: SparkSession, sf_dir: str, bucket: int = 300) -> DataFrame:
@@ -44,7 +52,7 @@ def prefix_nodes(spark: SparkSession, sf_dir: str, bucket: int = 300) -> DataFra
 
 def prefix_graph(spark: SparkSession, sf_dir: str, bucket: int = 300) -> Graph:
     """Any two prefixes of a conversation clash."""
-    return _graph(prefix_nodes(spark, sf_dir, bucket), F.lit(True))
+    return _graph(prefix_nodes(spark, sf_dir, bucket), chain_clashes, chain=True)
 
 
 PREFIX_SQL = f"""pn AS (SELECT conv_id AS job_id, string_agg(role || ':' || CAST(length(text) // 300 AS VARCHAR), '|') OVER w AS p, sum(length(text)) OVER w AS chars, count(*) OVER w AS turns FROM conversations WINDOW w AS (PARTITION BY conv_id ORDER BY turn ROWS UNBOUNDED PRECEDING)),
@@ -63,9 +71,13 @@ def line_nodes(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 def line_graph(spark: SparkSession, sf_dir: str) -> Graph:
     """A pair clashes with each of its lines; so does a line that also stands alone elsewhere in the document."""
-    a_in_b = F.expr("a.y is null and b.y is not null and (a.x = b.x or a.x = b.y)")
-    b_in_a = F.expr("b.y is null and a.y is not null and (b.x = a.x or b.x = a.y)")
-    return _graph(line_nodes(spark, sf_dir), a_in_b | b_in_a)
+
+    def met(own: DataFrame) -> DataFrame:
+        one = own.where("y is null").select("job_id", "x", F.col("frag_id").alias("u"))
+        two = own.where("y is not null").select("job_id", F.explode(F.array_distinct(F.array("x", "y"))).alias("x"), F.col("frag_id").alias("v"))
+        return _ordered(one.join(two, ["job_id", "x"]))
+
+    return _graph(line_nodes(spark, sf_dir), met)
 
 
 LINES_SQL = f"""ll AS (SELECT doc_id AS job_id, list_filter(list_transform(string_split(text, chr(10)), lambda x: trim(x, ' ')), lambda x: x <> '') AS l FROM documents WHERE text IS NOT NULL),
@@ -88,7 +100,7 @@ def url_nodes(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def url_graph(spark: SparkSession, sf_dir: str) -> Graph:
-    return _graph(url_nodes(spark, sf_dir), F.lit(True))
+    return _graph(url_nodes(spark, sf_dir), chain_clashes, chain=True)
 
 
 def url_intervals(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -114,7 +126,12 @@ def event_nodes(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def event_graph(spark: SparkSession, sf_dir: str) -> Graph:
-    return _graph(event_nodes(spark, sf_dir), F.expr("a.event_type = b.event_type and a.level <> b.level"))
+    def met(own: DataFrame) -> DataFrame:
+        whole = own.where("level = 1").select("job_id", "event_type", F.col("frag_id").alias("u"))
+        parts = own.where("level = 2").select("job_id", "event_type", F.col("frag_id").alias("v"))
+        return _ordered(whole.join(parts, ["job_id", "event_type"]))
+
+    return _graph(event_nodes(spark, sf_dir), met)
 
 
 EVENTS_SQL = f"""e1 AS (SELECT CAST(user_id AS VARCHAR) || ':' || strftime(ts, '%Y%m%d%H') AS j, strftime(ts, '%Y%m%d') AS day, event_type, json_extract_string(props, '$.k') AS k, CAST(round(abs(coalesce(value, 0)) * 100) AS BIGINT) AS cents FROM events),
