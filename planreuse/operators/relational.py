@@ -47,6 +47,21 @@ def partitioned_sink(spark: SparkSession, sf: str) -> DataFrame:
 
 register("sink_partitioned", partitioned_sink, "SELECT strftime(o_orderdate, '%Y-%m') AS batch, count(*) AS n FROM orders WHERE strftime(o_orderdate, '%Y-%m') IN ('1996-03', '1996-04') GROUP BY 1")
 
+
+def bucketed_sink(spark: SparkSession, sf: str) -> DataFrame:
+    """Two tables bucketed alike, written in two appends each, and joined without an exchange."""
+    names = {}
+    for name, key, cols in (("orders", "o_orderkey", ["o_orderkey", "o_orderstatus"]), ("lineitem", "l_orderkey", ["l_orderkey", "l_quantity"])):
+        names[name] = f"bucketed_{name}_{uuid.uuid4().hex}"
+        t = T(spark, sf, name).select(*cols)
+        for part in (0, 1):
+            t.where(F.col(key) % 2 == part).write.format("parquet").option("path", f"{shared_folder(spark).rstrip('/')}/{names[name]}").bucketBy(8, key).sortBy(key).mode("append").saveAsTable(names[name])
+    a, b = spark.table(names["orders"]), spark.table(names["lineitem"])
+    return a.hint("merge").join(b, F.col("o_orderkey") == F.col("l_orderkey")).groupBy("o_orderstatus").agg(F.count(F.lit(1)).alias("n"), F.sum(F.col("l_quantity").cast("long")).alias("quantity"))
+
+
+register("sink_bucketed", bucketed_sink, "SELECT o_orderstatus, count(*) AS n, CAST(sum(CAST(l_quantity AS BIGINT)) AS BIGINT) AS quantity FROM orders JOIN lineitem ON o_orderkey = l_orderkey GROUP BY 1")
+
 # --- projection, filter, joins --------------------------------------------------------------
 register(
     "filter_project",
@@ -102,7 +117,18 @@ register("join_full_outer", lambda s, d: T(s, d, "customer").groupBy(F.col("c_na
 register("agg_basic", lambda s, d: T(s, d, "lineitem").groupBy("l_returnflag", "l_linestatus").agg(F.sum(_cents()).alias("cents"), F.min("l_quantity").alias("lo"), F.max("l_quantity").alias("hi"), F.count(F.lit(1)).alias("n")), f"SELECT l_returnflag, l_linestatus, CAST(sum({_C}) AS BIGINT) AS cents, min(l_quantity) AS lo, max(l_quantity) AS hi, count(*) AS n FROM lineitem GROUP BY 1, 2")
 register("agg_distinct", lambda s, d: T(s, d, "lineitem").groupBy("l_returnflag").agg(F.count_distinct("l_partkey").alias("parts"), F.count_distinct("l_suppkey").alias("suppliers")), "SELECT l_returnflag, count(DISTINCT l_partkey) AS parts, count(DISTINCT l_suppkey) AS suppliers FROM lineitem GROUP BY 1")
 register("agg_filter", lambda s, d: T(s, d, "orders").groupBy("o_orderpriority").agg(F.expr("count(1) filter (where o_orderstatus = 'F')").alias("f"), F.expr("count(1) filter (where o_totalprice > 200000)").alias("big")), "SELECT o_orderpriority, count(*) FILTER (o_orderstatus = 'F') AS f, count(*) FILTER (o_totalprice > 200000) AS big FROM orders GROUP BY 1")
-register("agg_approx", lambda s, d: T(s, d, "lineitem").agg(F.approx_count_distinct("l_partkey").alias("parts"), F.percentile_approx("l_quantity", 0.5).alias("median")))
+
+
+def approximate(spark: SparkSession, d: str) -> DataFrame:
+    """Approximate aggregates within their stated errors: distinct parts by 10 % (rsd 0.02), and medians by 1 % of the ranks."""
+    t = T(spark, d, "lineitem")
+    a = t.agg(F.approx_count_distinct("l_partkey", 0.02).alias("parts"), F.percentile_approx("l_quantity", 0.5, 1000).alias("median"), F.count_distinct("l_partkey").alias("exact_parts"), F.count(F.lit(1)).alias("n"))
+    ranks = t.crossJoin(F.broadcast(a)).groupBy("parts", "exact_parts", "n").agg(F.sum((F.col("l_quantity") < F.col("median")).cast("long")).alias("below"), F.sum((F.col("l_quantity") <= F.col("median")).cast("long")).alias("upto"))
+    half = F.col("n") / 2
+    return ranks.select("exact_parts", (F.abs(F.col("parts") - F.col("exact_parts")) <= 0.1 * F.col("exact_parts")).alias("parts_close"), ((F.col("below") <= half + 0.01 * F.col("n")) & (F.col("upto") >= half - 0.01 * F.col("n"))).alias("median_close"))
+
+
+register("agg_approx", approximate, "SELECT count(DISTINCT l_partkey) AS exact_parts, true AS parts_close, true AS median_close FROM lineitem")
 register("agg_collect", lambda s, d: T(s, d, "nation").groupBy("n_regionkey").agg(F.concat_ws(",", F.sort_array(F.collect_list("n_name"))).alias("names"), F.max_by("n_name", "n_nationkey").alias("last"), F.bit_or("n_nationkey").alias("bits")), "SELECT n_regionkey, string_agg(n_name, ',' ORDER BY n_name) AS names, max_by(n_name, n_nationkey) AS last, bit_or(n_nationkey) AS bits FROM nation GROUP BY 1")
 
 

@@ -296,6 +296,22 @@ register("recurring_jobs", recurring, """SELECT template, period, share FROM (SE
 SELECT template, gap, count(*) AS n FROM (SELECT template, day - lag(day) OVER (PARTITION BY template ORDER BY day) AS gap FROM (SELECT DISTINCT event_type || ':' || CAST(user_id AS VARCHAR) AS template, epoch_us(ts) // 86400000000 AS day FROM events)) WHERE gap IS NOT NULL GROUP BY 1, 2)) WHERE r = 1""")
 
 
+def recurrence_of_plans(spark: SparkSession, sf: str) -> DataFrame:
+    """Two jobs that run with another date each time, one daily and one every third day: they are told by their recurring signatures, and their periods are found."""
+    e = table(spark, sf, "events")
+    rows = []
+    for day in range(1, 13):
+        daily = e.where(F.col("ts") >= F.lit(f"2024-01-{day:02d}").cast("timestamp")).groupBy("event_type").agg(F.count(F.lit(1)).alias("n"))
+        rows.append((walk_plan(daily, LEVEL, "recurring")[0].sig, day))
+        if day % 3 == 0:
+            third = e.where(F.col("ts") < F.lit(f"2024-01-{day:02d}").cast("timestamp")).groupBy("user_id").agg(F.max("value").alias("top"))
+            rows.append((walk_plan(third, LEVEL, "recurring")[0].sig, day))
+    return recurring_jobs(spark.createDataFrame(rows, "template string, day int"), "template", "day").select("period", "share")
+
+
+register("plan_recurrence", recurrence_of_plans, "SELECT * FROM (VALUES (1, 1.0::DOUBLE), (3, 1.0::DOUBLE)) t(period, share)")
+
+
 def stats(spark: SparkSession, sf: str) -> DataFrame:
     """Brands as fragments: observed work where the part was sold often, else an estimate from its size."""
     p = table(spark, sf, "part").select(F.col("p_partkey").alias("frag_id"), F.col("p_size").cast("long").alias("estimate"))

@@ -32,6 +32,28 @@ def run_available(spark: SparkSession, streamed: DataFrame, mode: str) -> DataFr
     return spark.table(name)
 
 
+def run_to_table(spark: SparkSession, streamed: DataFrame) -> DataFrame:
+    """Run what is there to its end in append mode into Parquet in the shared folder, batch by batch, and read the table: only closed windows leave the state, and no output is held by the driver."""
+    path = f"{shared_folder(spark).rstrip('/')}/{uuid.uuid4().hex}"
+    q = streamed.writeStream.format("parquet").option("path", f"{path}/out").option("checkpointLocation", f"{path}/state").outputMode("append").trigger(availableNow=True).start()
+    try:
+        q.awaitTermination()
+    finally:
+        q.stop()
+    return spark.read.schema(streamed.schema).parquet(f"{path}/out")
+
+
+def closed_sliding(spark: SparkSession, sf: str) -> DataFrame:
+    """Sliding windows that the watermark has closed: later than them by an hour some event has come."""
+    w = event_stream(spark, sf).withWatermark("ts", "1 hour").groupBy(F.window("ts", "1 day", "12 hours"), "event_type").agg(F.count(F.lit(1)).alias("n"))
+    return run_to_table(spark, w).select(_us("window.start").alias("start_us"), "event_type", "n")
+
+
+def closed_sessions(spark: SparkSession, sf: str) -> DataFrame:
+    w = event_stream(spark, sf).withWatermark("ts", "1 hour").groupBy(F.session_window("ts", "2 hours"), "user_id").agg(F.count(F.lit(1)).alias("n"))
+    return run_to_table(spark, w).select(_us("session_window.start").alias("start_us"), "user_id", "n")
+
+
 def _us(c):
     return F.expr(f"unix_micros({c})")
 
@@ -76,6 +98,9 @@ _DAY = "(epoch_us(ts) // 86400000000) * 86400000000"
 register("stream_tumbling", tumbling, f"SELECT {_DAY} AS start_us, event_type, count(*) AS n FROM events GROUP BY 1, 2")
 register("stream_sliding", sliding, "SELECT start_us, event_type, count(*) AS n FROM (SELECT event_type, (epoch_us(ts) // 43200000000 - i) * 43200000000 AS start_us FROM events, range(2) t(i)) GROUP BY 1, 2")
 register("stream_session", sessions, "SELECT CAST(min(epoch_us(ts)) AS BIGINT) AS start_us, user_id, count(*) AS n FROM (SELECT *, sum(new) OVER (PARTITION BY user_id ORDER BY ts, event_id ROWS UNBOUNDED PRECEDING) AS g FROM (SELECT *, CASE WHEN epoch_us(ts) - lag(epoch_us(ts)) OVER (PARTITION BY user_id ORDER BY ts, event_id) < 7200000000 THEN 0 ELSE 1 END AS new FROM events)) GROUP BY user_id, g")
+_CLOSED = "(SELECT max(epoch_us(ts)) - 3600000000 FROM events)"
+register("stream_sliding_closed", closed_sliding, f"SELECT * FROM (SELECT start_us, event_type, count(*) AS n FROM (SELECT event_type, (epoch_us(ts) // 43200000000 - i) * 43200000000 AS start_us FROM events, range(2) t(i)) GROUP BY 1, 2) WHERE start_us + 86400000000 <= {_CLOSED}")
+register("stream_session_closed", closed_sessions, f"SELECT start_us, user_id, n FROM (SELECT CAST(min(epoch_us(ts)) AS BIGINT) AS start_us, max(epoch_us(ts)) + 7200000000 AS end_us, user_id, count(*) AS n FROM (SELECT *, sum(new) OVER (PARTITION BY user_id ORDER BY ts, event_id ROWS UNBOUNDED PRECEDING) AS g FROM (SELECT *, CASE WHEN epoch_us(ts) - lag(epoch_us(ts)) OVER (PARTITION BY user_id ORDER BY ts, event_id) < 7200000000 THEN 0 ELSE 1 END AS new FROM events)) GROUP BY user_id, g) WHERE end_us <= {_CLOSED}")
 register("stream_dedup", dedup, "SELECT DISTINCT user_id, event_type FROM events")
 register("stream_join", stream_static, "SELECT event_type, count(*) AS hits FROM events WHERE event_type <> 'view' GROUP BY 1")
 register("stream_stream_join", stream_stream, "SELECT a.event_id AS a, b.event_id AS b FROM events a JOIN events b ON a.event_type = 'click' AND b.event_type = 'purchase' AND a.user_id = b.user_id AND b.ts >= a.ts AND b.ts <= a.ts + INTERVAL 1 HOUR")
