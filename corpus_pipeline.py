@@ -5,7 +5,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from planreuse.llm.decontaminate import contamination
+from planreuse.llm.decontaminate import contamination, row_keys
 from planreuse.llm.jaccard_join import jaccard_components
 from planreuse.llm.queries import tokenizer_file
 from planreuse.llm.sentence_pieces import encode_documents
@@ -16,21 +16,21 @@ from planreuse.llm.toxicity import learn, score_documents
 COLUMNS = ["doc_id", "text", "lang", "source", "n_chars"]
 
 
-def _kept(docs: DataFrame, decided: DataFrame, drop: str) -> DataFrame:
-    """The rows whose id is not decided against; rows without an id stay."""
-    gone = decided.where(drop).select("doc_id").distinct()
-    return docs.select(*COLUMNS).join(gone, "doc_id", "left_anti").select(*COLUMNS)
-
-
 def toxicity(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Documents that the classifier calls toxic go."""
+    """Documents that the classifier calls toxic go; every row is judged by its own text, without a shuffle."""
     model = learn(docs, table(spark, sf_dir, "labels"))
-    return _kept(docs, score_documents(docs, model), "predicted = 1")
+    return score_documents(docs, model, keep=tuple(COLUMNS[1:])).where("predicted = 0").select(*COLUMNS)
 
 
 def near_duplicates(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Of each group of linked documents (shingles of five words, similarity 0.8 or more) the one with the least id stays."""
-    return _kept(docs, jaccard_components(docs, k=5, percent=80), "doc_id <> component_id")
+    """Of each group of linked documents (shingles of five words, similarity 0.8 or more) the one with the least id stays.
+
+    Rows that share an id are judged by their own texts; those that also share
+    their text are one document and stay or go together. Rows without an id stay.
+    """
+    gone = jaccard_components(docs, k=5, percent=80, with_text_key=True).where("doc_id <> component_id").select(F.col("doc_id").alias("gone"), "text_key").distinct()
+    keyed = docs.select(*COLUMNS, F.xxhash64(F.coalesce("text", F.lit(""))).alias("own_key"))
+    return keyed.join(gone, (F.col("doc_id") == F.col("gone")) & (F.col("own_key") == F.col("text_key")), "left_anti").select(*COLUMNS)
 
 
 def substring_dedup(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
@@ -41,8 +41,9 @@ def substring_dedup(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFr
 
 
 def decontamination(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Documents that hold benchmark passages go."""
-    return _kept(docs, contamination(docs, table(spark, sf_dir, "benchmark")), "contaminated")
+    """Documents that hold benchmark passages go; every row is judged by its own text."""
+    gone = contamination(docs, table(spark, sf_dir, "benchmark"), with_row_keys=True).where("contaminated").select("k1", "k2").distinct()
+    return docs.select(*COLUMNS, *row_keys("doc_id", "text")).join(gone, ["k1", "k2"], "left_anti").select(*COLUMNS)
 
 
 def encoding(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
@@ -58,7 +59,7 @@ STAGES = [
     ("sentencepiece", encoding),
 ]
 
-#: SQL cannot express a fitted classifier or a tokenizer; tests/llm holds a brute-force version.
+#: SQL cannot express a fitted classifier or a tokenizer; tests/llm/test_pipeline.py holds every stage against a brute-force version on the stage's own input.
 ORACLE_SQL = None
 
 

@@ -21,7 +21,7 @@ from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql.types import ArrayType, BinaryType, IntegerType, LongType, StringType, StructField, StructType
 
@@ -86,7 +86,13 @@ def in_bits(codes: np.ndarray, table: np.ndarray) -> np.ndarray:
     return (table[(at >> np.uint64(6)).astype(np.int64)] >> (at & np.uint64(63)) & np.uint64(1)).astype(bool)
 
 
-def contamination(docs: DataFrame, items: DataFrame, id_col: str = "doc_id", text_col: str = "text", item_col: str = "item_id", item_text: str = "text", window: int = 13, grams: int = 7, most_bits: int = 27) -> DataFrame:
+def row_keys(id_col: str, text_col: str) -> tuple[Column, Column]:
+    """Two hashes (k1, k2) that rows of equal id and text share."""
+    text = F.col(text_col).cast("string")
+    return F.xxhash64(F.col(id_col), text).alias("k1"), F.xxhash64(text, F.lit(1)).alias("k2")
+
+
+def contamination(docs: DataFrame, items: DataFrame, id_col: str = "doc_id", text_col: str = "text", item_col: str = "item_id", item_text: str = "text", window: int = 13, grams: int = 7, most_bits: int = 27, with_row_keys: bool = False) -> DataFrame:
     """Per document: (id, n_words, n_hit, n_items, items_sha256, contaminated).
 
     Words are the runs of digits, ASCII letters (A-Z lower-cased) and non-ASCII
@@ -96,11 +102,12 @@ def contamination(docs: DataFrame, items: DataFrame, id_col: str = "doc_id", tex
     repeated items the id counts once. Other columns are not read.
 
     most_bits: the table of bits takes 2**most_bits at most (16 MB), a word of 64
-    of them being a row on the way to the driver.
+    of them being a row on the way to the driver. with_row_keys adds k1 and k2, what
+    row_keys() gives for the row.
     """
     spark = docs.sparkSession
     base = docs.select(F.col(id_col).alias("id"), F.col(text_col).cast("string").alias("text"))
-    base = base.select("id", F.xxhash64("id", "text").alias("k1"), F.xxhash64("text", F.lit(1)).alias("k2"), "text")
+    base = base.select("id", *row_keys("id", "text"), "text")
     cand = StructType([StructField("at", IntegerType()), StructField("size", IntegerType()), StructField("print", LongType()), StructField("words", BinaryType())])
     schema = StructType([base.schema["id"], StructField("k1", LongType()), StructField("k2", LongType()), StructField("n_words", LongType()), StructField("cands", ArrayType(cand))])
     kind = pa.list_(pa.struct([("at", pa.int32()), ("size", pa.int32()), ("print", pa.int64()), ("words", pa.binary())]))
@@ -131,9 +138,9 @@ def contamination(docs: DataFrame, items: DataFrame, id_col: str = "doc_id", tex
     # covered words, from spans in order
     covered = F.expr("aggregate(sort_array(spans), named_struct('upto', 0, 'n', 0L), (a, s) -> named_struct('upto', greatest(a.upto, s.to), 'n', a.n + greatest(0, s.to - greatest(a.upto, s.at))), a -> a.n)")
     by_row = found.groupBy("k1", "k2").agg(F.collect_set("span").alias("spans"), F.sort_array(F.array_distinct(F.flatten(F.collect_set("items")))).alias("names")).select("k1", "k2", covered.alias("n_hit"), "names")
-    some = rows.where("size(cands) > 0").select("id", "k1", "k2", "n_words").join(by_row, ["k1", "k2"], "left").select("id", "n_words", F.coalesce("n_hit", F.lit(0).cast("long")).alias("n_hit"), F.coalesce("names", F.array().cast("array<string>")).alias("names"))
-    none = rows.where("size(cands) = 0").select("id", "n_words", F.lit(0).cast("long").alias("n_hit"), F.array().cast("array<string>").alias("names"))
+    some = rows.where("size(cands) > 0").select("id", "k1", "k2", "n_words").join(by_row, ["k1", "k2"], "left").select("id", "k1", "k2", "n_words", F.coalesce("n_hit", F.lit(0).cast("long")).alias("n_hit"), F.coalesce("names", F.array().cast("array<string>")).alias("names"))
+    none = rows.where("size(cands) = 0").select("id", "k1", "k2", "n_words", F.lit(0).cast("long").alias("n_hit"), F.array().cast("array<string>").alias("names"))
     return some.unionByName(none).select(
         F.col("id").alias(id_col), "n_words", "n_hit", F.size("names").cast("long").alias("n_items"), F.sha2(F.concat_ws(",", "names").cast("binary"), 256).alias("items_sha256"),
-        ((F.col("n_hit") > 0) & (20 * F.col("n_hit") >= F.col("n_words"))).alias("contaminated"),
+        ((F.col("n_hit") > 0) & (20 * F.col("n_hit") >= F.col("n_words"))).alias("contaminated"), *(["k1", "k2"] if with_row_keys else []),
     )

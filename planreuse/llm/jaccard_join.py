@@ -72,14 +72,14 @@ def _rows(fields: dict[str, object]) -> StructType:
 
 
 def _classes(docs: DataFrame, k: int) -> DataFrame:
-    schema = _rows({"id": LongType(), "sig": LongType(), "n": IntegerType()})
+    schema = _rows({"id": LongType(), "h": LongType(), "sig": LongType(), "n": IntegerType()})
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for b in K.slices(batches, "text"):
             sets = shingle_sets(b.column(1), k)
-            yield pa.record_batch([b.column(0), pa.array([digest(s) if len(s) else None for s in sets], pa.int64()), pa.array([len(s) for s in sets], pa.int32())], names=schema.names)
+            yield pa.record_batch([b.column(0), b.column(2), pa.array([digest(s) if len(s) else None for s in sets], pa.int64()), pa.array([len(s) for s in sets], pa.int32())], names=schema.names)
 
-    return docs.mapInArrow(run, schema)
+    return docs.select("id", "text", F.xxhash64("text").alias("h")).mapInArrow(run, schema)
 
 
 def _new_sets(batches: Iterator[pa.RecordBatch], k: int) -> Iterator[tuple[list[int], list[int], list[np.ndarray]]]:
@@ -326,14 +326,15 @@ def _pairs_left(open_: DataFrame, percent: int) -> DataFrame:
     return met.select(*ends, sure.alias("sure")).groupBy("a", "b").agg(F.first("a_rep").alias("a_rep"), F.first("b_rep").alias("b_rep"), F.max("sure").alias("sure"))
 
 
-def jaccard_components(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", k: int = 4, percent: int = 85, common_over: int = 64, block: int = 256) -> DataFrame:
+def jaccard_components(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", k: int = 4, percent: int = 85, common_over: int = 64, block: int = 256, with_text_key: bool = False) -> DataFrame:
     """Per document: (id, n_shingles, component_id), the least id reachable over links of at least `percent` % similarity.
 
     Words are split at ASCII white space, A-Z lower-cased. A document without
     words (or null) has an empty set, links with nothing and is its own component.
     Equal texts, repeated rows included, share a class; rows that share an id but
     not a text are documents of their own. Rows without an id come back with a
-    null component and link nothing. Other columns are not read.
+    null component and link nothing. Other columns are not read. with_text_key adds
+    text_key, xxhash64 of the text (null as empty), which tells apart the rows of one id.
     """
     spark = docs.sparkSession
     inv = F.bitwise_not
@@ -355,5 +356,6 @@ def jaccard_components(docs: DataFrame, id_col: str = "doc_id", text_col: str =
         named = classes.where("sig is not null and id is not null").groupBy("sig").agg(F.min("id").alias("rep")).join(parts.withColumnRenamed("node", "sig"), "sig", "left").withColumn("part", F.coalesce("component", "sig"))
         least = named.groupBy("part").agg(F.min("rep").alias("component_id"))
         by_sig = cut(named.select(inv("part").alias("key"), "sig").join(least.select(inv("part").alias("key"), "component_id"), "key").select(inv("sig").alias("key"), "component_id"))
-    out = classes.select(inv("sig").alias("key"), "id", "n").join(by_sig, "key", "left")
-    return out.select(F.col("id").alias(id_col), F.col("n").cast("long").alias("n_shingles"), F.when(F.col("id").isNotNull(), F.coalesce("component_id", "id")).alias("component_id"))
+    out = classes.select(inv("sig").alias("key"), "id", "h", "n").join(by_sig, "key", "left")
+    more = [F.col("h").alias("text_key")] if with_text_key else []
+    return out.select(F.col("id").alias(id_col), F.col("n").cast("long").alias("n_shingles"), F.when(F.col("id").isNotNull(), F.coalesce("component_id", "id")).alias("component_id"), *more)

@@ -204,9 +204,10 @@ def learn(docs: DataFrame, labels: DataFrame, id_col: str = "doc_id", text_col:
     return fit(x, np.array([y == 1 for y, _ in few], dtype=np.float64), used, buckets)
 
 
-def score_documents(docs: DataFrame, model: FactorizationMachine, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
-    """Per row: (id, held_out, score, predicted). Null and empty texts have no terms and get the bias's score; rows pass one by one, whatever repeats or other columns there are."""
-    base = docs.select(F.col(id_col), F.coalesce(held_out(id_col), F.lit(False)).alias("held_out"), F.col(text_col).cast("string").alias("text"))
+def score_documents(docs: DataFrame, model: FactorizationMachine, id_col: str = "doc_id", text_col: str = "text", keep: tuple[str, ...] = ()) -> DataFrame:
+    """Per row: (id, held_out, score, predicted, *keep), keep being columns that ride along. Null and empty texts have no terms and get the bias's score; rows pass one by one, whatever repeats or other columns there are."""
+    own = F.struct(F.col(id_col).alias("id"), *(F.col(c).alias(f"k{i}") for i, c in enumerate(keep)))
+    base = docs.select(own.alias("own"), F.coalesce(held_out(id_col), F.lit(False)).alias("held_out"), F.col(text_col).cast("string").alias("text"))
     schema = StructType([base.schema[0], StructField("held_out", BooleanType()), StructField("score", DoubleType()), StructField("predicted", IntegerType())])
     shared = docs.sparkSession.sparkContext.broadcast(model)
 
@@ -216,4 +217,4 @@ def score_documents(docs: DataFrame, model: FactorizationMachine, id_col: str =
             s = m.score(*term_buckets(b.column(2), m.buckets), b.num_rows)
             yield pa.record_batch([b.column(0), b.column(1), pa.array(s), pa.array((s >= 0.5).astype(np.int32))], names=schema.names)
 
-    return base.mapInArrow(run, schema)
+    return base.mapInArrow(run, schema).select(F.col("own.id").alias(id_col), "held_out", "score", "predicted", *(F.col(f"own.k{i}").alias(c) for i, c in enumerate(keep)))

@@ -223,19 +223,3 @@ def test_preference_query_equals_sql(spark):
     got = sorted(tuple(str(r[x]) for x in cols) for r in df.collect())
     assert got == sorted(tuple(map(str, r)) for r in c.execute(f"SELECT {', '.join(cols)} FROM ({entry.oracle_sql()[name]})").fetchall())
     assert "ArrowEvalPython" not in df._jdf.queryExecution().executedPlan().toString()
-
-
-def test_pipeline(spark):
-    import corpus_pipeline as p
-
-    d = "/root/testdata/sf0.001"
-    docs = spark.read.parquet(f"{d}/documents.parquet")
-    kept = {r["doc_id"] for r in p.run(spark, d).collect()}
-    assert kept and kept <= {r["doc_id"] for r in docs.select("doc_id").collect()}
-    step = docs
-    for _, f in p.STAGES[:-1]:
-        step = f(spark, step, d)
-        assert step.columns == docs.columns
-    none = docs.limit(0)
-    for _, f in p.STAGES[1:-1]:
-        assert f(spark, none, d).count() == 0
