@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import re
 import tempfile
 import uuid
 
@@ -13,12 +14,14 @@ def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
 
 
 def shared_folder(spark: SparkSession) -> str:
-    """The cluster's checkpoint folder; a new local one only where none is set."""
+    """The cluster's checkpoint folder. Where none is set, a new one on this machine, in local mode only."""
     found = spark.conf.get("spark.checkpoint.dir", None) or spark.sparkContext.getConf().get("spark.checkpoint.dir")
     if found:
         return found
     own = spark.sparkContext.getCheckpointDir()
     if not own:
+        if not re.fullmatch(r"local(\[.*\])?", spark.sparkContext.master):
+            raise RuntimeError("set spark.checkpoint.dir to a folder that the driver and all executors share")
         spark.sparkContext.setCheckpointDir(tempfile.mkdtemp(prefix="ckpt_"))
         own = spark.sparkContext.getCheckpointDir()
     return own
@@ -31,7 +34,7 @@ def commit(df: DataFrame, how: str = "reliable") -> DataFrame:
     if how == "reliable":
         return df.checkpoint()
     if how == "parquet":
-        path = f"{folder.rstrip('/')}/{uuid.uuid4().hex}"
+        path = f"{folder.rstrip('/')}/{spark.sparkContext.applicationId}/{uuid.uuid4().hex}"  # a folder per session, to be removed after it
         df.write.parquet(path)
         return spark.read.schema(df.schema).parquet(path)
     raise ValueError(how)
