@@ -42,7 +42,11 @@ def format_preferences(chosen: DataFrame, rejected: DataFrame, id_col: str = "id
     both = chosen.select("id", F.lit(True).alias("good"), "turn", "role", "text").unionByName(rejected.select("id", F.lit(False).alias("good"), "turn", "role", "text"))
     turn = F.struct("turn", "role", "text")
     side = lambda good: F.sort_array(F.collect_set(F.when(F.col("good") == good, turn)))
-    pairs = both.groupBy("id").agg(side(True).alias("c"), side(False).alias("r")).where("size(c) > 0 and size(r) > 0")
+    return format_pairs(both.groupBy("id").agg(side(True).alias("c"), side(False).alias("r")).where("size(c) > 0 and size(r) > 0"), id_col)
+
+
+def format_pairs(pairs: DataFrame, id_col: str = "id") -> DataFrame:
+    """The same for pairs whose conversations are already arrays of turns in order: (id, c, r). No shuffle."""
     m = F.least(F.size("c"), F.size("r"))
     same = F.zip_with(F.slice("c", 1, m), F.slice("r", 1, m), lambda x, y: (x["role"] == y["role"]) & (x["text"] == y["text"]))
     at = F.array_position(same, False)
@@ -72,6 +76,16 @@ def swapped_endings(turns: DataFrame) -> tuple[DataFrame, DataFrame]:
     return chosen.select("id", "turn", "role", "text"), rejected
 
 
+def swapped_pairs(turns: DataFrame) -> DataFrame:
+    """What swapped_endings makes, as arrays for format_pairs: (id, c, r). One scan; conversations are put together once and meet their partner's last turn by id."""
+    convs = turns.groupBy("id").agg(F.sort_array(F.collect_set(F.struct("turn", "role", "text"))).alias("c"))
+    convs = convs.withColumn("last", F.element_at("c", -1)["turn"])
+    tails = convs.select(F.col("id").bitwiseXOR(F.lit(1)).alias("id"), F.filter("c", lambda t: t["turn"] == F.col("last")).alias("tail"))
+    moved = F.transform("tail", lambda t: F.struct(F.col("last").alias("turn"), t["role"].alias("role"), t["text"].alias("text")))
+    r = F.sort_array(F.array_distinct(F.concat(F.filter("c", lambda t: t["turn"] < F.col("last")), moved)))
+    return convs.join(tails, "id").select("id", "c", r.alias("r"))
+
+
 PREFERENCES_SQL = """
 WITH t AS (SELECT DISTINCT conv_id AS id, CAST(turn AS BIGINT) AS turn, replace(coalesce(role, 'unknown'), '<|', '< |') AS role, replace(coalesce(text, ''), '<|', '< |') AS text
            FROM conversations WHERE conv_id IS NOT NULL AND turn IS NOT NULL),

@@ -48,9 +48,9 @@ def op5_embedding_near_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def op6_preference_formatting(spark: SparkSession, sf_dir: str) -> DataFrame:
-    from planreuse.llm.preferences import clean_turns, format_preferences, swapped_endings
+    from planreuse.llm.preferences import clean_turns, format_pairs, swapped_pairs
 
-    return format_preferences(*swapped_endings(clean_turns(table(spark, sf_dir, "conversations"), "conv_id").distinct()), id_col="conv_id")
+    return format_pairs(swapped_pairs(clean_turns(table(spark, sf_dir, "conversations"), "conv_id")), id_col="conv_id")
 
 
 def op7_html_extraction(spark: SparkSession, sf_dir: str) -> DataFrame:

@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import re
 import tempfile
 import uuid
 from collections.abc import Iterator
@@ -15,7 +16,7 @@ def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
 
 
 def shared_folder(spark: SparkSession) -> str:
-    """The cluster's checkpoint folder; where none is set (tests), a new local one."""
+    """The cluster's checkpoint folder; where none is set (tests), a new local one, in local mode only."""
     found = spark.conf.get("spark.checkpoint.dir", None) or spark.sparkContext.getConf().get("spark.checkpoint.dir")
     if found:
         return found
@@ -24,6 +25,8 @@ def shared_folder(spark: SparkSession) -> str:
     except Exception:
         own = None
     if not own:
+        if not re.fullmatch(r"local(\[.*\])?", spark.sparkContext.master):
+            raise RuntimeError("set spark.checkpoint.dir to a folder that the driver and all executors share")
         spark.sparkContext.setCheckpointDir(tempfile.mkdtemp(prefix="ckpt_"))
         own = spark.sparkContext.getCheckpointDir()
     return own
@@ -38,7 +41,7 @@ def cut(df: DataFrame) -> DataFrame:
 def written(df: DataFrame) -> DataFrame:
     """Write as Parquet in the shared folder and read back; for tables too large for an uncompressed checkpoint."""
     spark = df.sparkSession
-    path = f"{shared_folder(spark).rstrip('/')}/{uuid.uuid4().hex}"
+    path = f"{shared_folder(spark).rstrip('/')}/{spark.sparkContext.applicationId}/{uuid.uuid4().hex}"  # a folder per session, to be removed after it
     df.write.parquet(path)
     return spark.read.schema(df.schema).parquet(path)
 

@@ -212,6 +212,16 @@ def test_preferences(spark):
     assert format_preferences(a.limit(0), b).count() == 0
 
 
+def test_swapped_pairs_as_rows_and_arrays(spark):
+    """Ties of turn numbers, repeated rows, nulls and conversations without a partner, by both ways."""
+    from planreuse.llm.preferences import clean_turns, format_pairs, format_preferences, swapped_endings, swapped_pairs
+
+    rows = [(2, 0, "user", "hi"), (2, 1, "assistant", "a"), (2, 1, "assistant", "b"), (2, 1, "assistant", "b"), (3, 0, "user", "hi"), (3, 5, None, None), (4, 0, "user", "x"), (None, 0, "user", "y"), (5, None, "user", "z"), (6, 0, "user", "same"), (7, 0, "user", "same")]
+    t = clean_turns(spark.createDataFrame(rows, "conv_id long, turn long, role string, text string"), "conv_id")
+    a, b = format_preferences(*swapped_endings(t.distinct())), format_pairs(swapped_pairs(t))
+    assert sorted(map(tuple, a.collect())) == sorted(map(tuple, b.collect())) and {r["id"] for r in b.collect()} == {2, 3, 6, 7}
+
+
 def test_preference_query_equals_sql(spark):
     import __spark_entry__ as entry
 
