@@ -12,7 +12,8 @@ TABLES = "region nation customer supplier part orders lineitem events documents
 NAMES = [
     "workload_cost", "clash_pairs_type", "set_gain_per_job", "evaluate_selection", "rank_gain_density", "fill_rules", "flip_probability_norms", "labeler_round_3", "labeler_selected", "labeler_trace", "labeler_periodic", "labeler_shuffled_labels",
     "carry_forward", "skip_matches_full", "measure_summary", "table1_unit", "local_exhaustive", "local_bnb", "local_topdown", "local_adaptive", "local_generic", "exact_gain_small", "brute_force_small", "program_rows", "synth_set_gain", "links_prefix", "links_lines",
-    "links_url", "links_events", "local_forest", "cap_sweep", "rewritten_job_equals_original", "refresh_needed", "recurring_jobs", "stats_fallback", "join_asof", "join_range_nesting", "stream_session", "stream_stream_join", "udtf_subsets", "sink_partitioned",
+    "links_url", "links_events", "local_forest", "cap_sweep", "rewritten_job_equals_original", "refresh_needed", "recurring_jobs", "stats_fallback", "join_asof", "join_range_nesting", "stream_session", "stream_stream_join", "udtf_subsets", "sink_partitioned", "sink_bucketed", "labeler_init_half", "labeler_stop", "cap_sweep_baselines", "convergence_baskets", "fragment_gain_shuffle", "plan_clashes_agree", "plan_rewrites_equal", "plan_recurrence", "agg_approx",
+    "stream_sliding_closed", "stream_session_closed", "set_gain_prefix",
 ]
 
 
