@@ -5,7 +5,8 @@ run. When no piece of the model holds a marker after another character, merges
 never join two chunks, so a text's ids are its chunks' ids in order: each
 distinct chunk is segmented once and its ids are joined back by position. The
 table lives in the Python worker, is filled batch by batch through the library
-itself, and is emptied when it outgrows its bound.
+itself, is emptied when it outgrows its bound, and goes with its task, so that a
+worker which is used again for something else does not hold it.
 """
 
 from __future__ import annotations
@@ -77,9 +78,6 @@ class ChunkTable:
         return "".join(map(self.shown.__getitem__, chunks))[1:]
 
 
-_tables: dict[tuple, ChunkTable] = {}
-
-
 def encode_documents(docs: DataFrame, model_file: str, id_col: str = "doc_id", text_col: str = "text", begin: bool = True, end: bool = True, digest_only: bool = False) -> DataFrame:
     """Encode and decode each text: (id, n_tokens, ids, decoded), or with digest_only their SHA-256.
 
@@ -93,10 +91,7 @@ def encode_documents(docs: DataFrame, model_file: str, id_col: str = "doc_id", t
     schema = StructType([StructField(id_col, docs.schema[id_col].dataType), StructField("n_tokens", LongType()), *ids])
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        key = (model_file, begin, end)
-        if key not in _tables:
-            _tables[key] = ChunkTable(model_file, begin, end)
-        tab = _tables[key]
+        tab = ChunkTable(model_file, begin, end)
         for whole in batches:
             for at in range(0, whole.num_rows, 256):
                 b = whole.slice(at, 256)

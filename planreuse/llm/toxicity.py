@@ -206,15 +206,18 @@ def learn(docs: DataFrame, labels: DataFrame, id_col: str = "doc_id", text_col:
 
 def score_documents(docs: DataFrame, model: FactorizationMachine, id_col: str = "doc_id", text_col: str = "text", keep: tuple[str, ...] = ()) -> DataFrame:
     """Per row: (id, held_out, score, predicted, *keep), keep being columns that ride along. Null and empty texts have no terms and get the bias's score; rows pass one by one, whatever repeats or other columns there are."""
-    own = F.struct(F.col(id_col).alias("id"), *(F.col(c).alias(f"k{i}") for i, c in enumerate(keep)))
+    others = [c for c in keep if c != text_col]
+    own = F.struct(F.col(id_col).alias("id"), *(F.col(c).alias(f"k{i}") for i, c in enumerate(others)))
     base = docs.select(own.alias("own"), F.coalesce(held_out(id_col), F.lit(False)).alias("held_out"), F.col(text_col).cast("string").alias("text"))
-    schema = StructType([base.schema[0], StructField("held_out", BooleanType()), StructField("score", DoubleType()), StructField("predicted", IntegerType())])
+    with_text = text_col in keep  # a text is sent once and comes back as it was
+    schema = StructType([base.schema[0], StructField("held_out", BooleanType()), StructField("score", DoubleType()), StructField("predicted", IntegerType()), *([base.schema["text"]] if with_text else [])])
     shared = docs.sparkSession.sparkContext.broadcast(model)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         m = shared.value
         for b in K.slices(batches, "text", 1 << 18):
             s = m.score(*term_buckets(b.column(2), m.buckets), b.num_rows)
-            yield pa.record_batch([b.column(0), b.column(1), pa.array(s), pa.array((s >= 0.5).astype(np.int32))], names=schema.names)
+            yield pa.record_batch([b.column(0), b.column(1), pa.array(s), pa.array((s >= 0.5).astype(np.int32)), *([b.column(2)] if with_text else [])], names=schema.names)
 
-    return base.mapInArrow(run, schema).select(F.col("own.id").alias(id_col), "held_out", "score", "predicted", *(F.col(f"own.k{i}").alias(c) for i, c in enumerate(keep)))
+    back = {c: F.col(f"own.k{i}") for i, c in enumerate(others)} | {text_col: F.col("text")}
+    return base.mapInArrow(run, schema).select(F.col("own.id").alias(id_col), "held_out", "score", "predicted", *(back[c].alias(c) for c in keep))
