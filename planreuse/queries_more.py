@@ -280,14 +280,17 @@ def pruning(spark: SparkSession, sf: str, runs: int = 5) -> DataFrame:
 register("pruning_ablation", pruning)
 
 
-def scalability_rows(spark: SparkSession, sizes: tuple[int, ...], runs: int = 1, rounds: int = 20) -> list[tuple]:
+METHODS = ("distributed", "single_bnb", "single_generic")
+
+
+def scalability_rows(spark: SparkSession, sizes: tuple[int, ...], runs: int = 1, rounds: int = 20, methods: tuple[str, ...] = METHODS) -> list[tuple]:
     """(fragments, method, gain, median ms) of whole runs: distributed, on one machine, and there with the generic local solver."""
     rows = []
     for n in sizes:
         c = SynthConfig(n_fragments=n)
         g = held(synth_graph(spark, c))
         data = collect_graph(g, limit=10_000_000)
-        for method in ("distributed", "single_bnb", "single_generic"):
+        for method in methods:
             took = []
             for _ in range(runs):
                 began = time.perf_counter()
@@ -301,8 +304,9 @@ def scalability_rows(spark: SparkSession, sizes: tuple[int, ...], runs: int = 1,
 
 
 def scalability(spark: SparkSession, sf: str) -> DataFrame:
-    """Labeler time by number of fragments over all 20 rounds; experiments.py goes on to 50,000."""
-    return spark.createDataFrame(scalability_rows(spark, (100, 500, 2000)), "fragments int, method string, gain long, ms long")
+    """Labeler time by number of fragments over all 20 rounds, up to 50,000 on one machine; experiments.py does so distributed too."""
+    rows = scalability_rows(spark, (100, 500, 2000)) + scalability_rows(spark, (10_000, 50_000), methods=METHODS[1:])
+    return spark.createDataFrame(rows, "fragments int, method string, gain long, ms long")
 
 
 register("scalability", scalability)
