@@ -73,10 +73,10 @@ def label_vertices(labels: DataFrame, s: State, cfg: LabelerConfig, round_: int)
     return labels.withColumn("flip", flip).withColumn("kept", F.col("kept") != F.col("flip"))
 
 
-def active_links(links: DataFrame, labels: DataFrame, limit: int = 0) -> DataFrame:
-    """Links with positive gain to kept fragments; the kept ids are broadcast while there are at most `limit`."""
+def active_links(links: DataFrame, labels: DataFrame, small: bool = False) -> DataFrame:
+    """Links with positive gain to kept fragments; small says that the caller has counted few enough kept ids to broadcast them."""
     kept = labels.where("kept").select("frag_id")
-    return links.where("gain > 0").join(F.broadcast(kept) if limit else kept, "frag_id", "left_semi")
+    return links.where("gain > 0").join(F.broadcast(kept) if small else kept, "frag_id", "left_semi")
 
 
 class _LinkSolver:
@@ -91,7 +91,7 @@ class _LinkSolver:
     def solve(self, labels: DataFrame, every: bool = False) -> DataFrame:
         """(job_id, frag_id, gain, states) of the used links; states is counted on one link per job, and 0 for a job that was not looked at."""
         small = labels.where("kept").limit(self.cfg.broadcast_limit + 1).count() <= self.cfg.broadcast_limit
-        active = active_links(self.links, labels, int(small))
+        active = active_links(self.links, labels, small)
         if not self.cfg.skip_unchanged or every:
             return self._solved(active)
         if self.before is None:

@@ -7,9 +7,9 @@ from pyspark.sql import functions as F
 
 from planreuse import baselines, measures
 from planreuse.graph import fragment_cost, repeated_only, workload_cost
-from planreuse.labeler import LabelerConfig, init_labels, label_vertices, labeler_sql, run_labeler
+from planreuse.labeler import LabelerConfig, init_labels, labeler_sql, run_labeler
 from planreuse.local.bnb import SolveOptions
-from planreuse.local.solve import clash_free, interaction_fraction, pack_jobs, set_gain, solve_packed, solve_sets, solve_window, unpack
+from planreuse.local.solve import clash_free, interaction_fraction, pack_jobs, set_gain, solve_packed, solve_sets, solve_window
 from planreuse.prob import State, flip_probability, flip_probability_sql
 from planreuse.queries import ORACLES, QUERIES
 from planreuse.workloads.basket import basket_graph, basket_sql, occurrences

@@ -12,7 +12,7 @@ from planreuse.exact import brute_force, build_program, collect_graph, program_s
 from planreuse.graph import Graph, validate, with_bounds
 from planreuse.labeler import LabelerConfig, labeler_sql, run_labeler
 from planreuse.local.bnb import SolveOptions
-from planreuse.local.solve import pack_jobs, set_gain, solve_nested, solve_packed, unpack
+from planreuse.local.solve import set_gain, solve_nested
 from planreuse.queries_core import SETS, cap_of, cap_sql, register, with_
 from planreuse.tables import commit
 from planreuse.workloads import nested
