@@ -122,7 +122,7 @@ def _common(docs: DataFrame, k: int, least: int) -> tuple[np.ndarray, np.ndarray
 
         for _, _, sets in _new_sets(batches, k):
             held += sets
-            if sum(map(len, held)) > 3_000_000:
+            if sum(map(len, held)) > 1_500_000:
                 yield flush()
         if held:
             yield flush()

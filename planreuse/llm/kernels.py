@@ -7,6 +7,8 @@ Hashes are 64-bit, deterministic across processes and machines.
 
 from __future__ import annotations
 
+import contextlib
+import ctypes
 from collections.abc import Iterator
 from dataclasses import dataclass
 
@@ -227,6 +229,15 @@ def slices(batches: Iterator[pa.RecordBatch], text: str, most: int = 1 << 20) ->
             j = max(i + 1, int(np.searchsorted(off, off[i] + most, "right")) - 1)
             yield b.slice(i, j - i)
             i = j
+        del b, col
+    give_back()
+
+
+def give_back() -> None:
+    """Return freed memory to the system at a task's end, as the worker waits for other work or is used again."""
+    pa.default_memory_pool().release_unused()
+    with contextlib.suppress(OSError, AttributeError):
+        ctypes.CDLL(None).malloc_trim(0)
 
 
 def flags_from_spans(start: np.ndarray, end: np.ndarray, total: int) -> np.ndarray:

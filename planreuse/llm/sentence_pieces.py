@@ -20,6 +20,8 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from planreuse.llm import kernels as K
+
 MARK = "▁"
 _CHUNKS = re.compile(r" +[^ ]*|[^ ]+")
 
@@ -104,5 +106,7 @@ def encode_documents(docs: DataFrame, model_file: str, id_col: str = "doc_id", t
                     first.append(hashlib.sha256(raw).hexdigest() if digest_only else raw)
                     second.append(hashlib.sha256(text.encode()).hexdigest() if digest_only else text)
                 yield pa.record_batch([b.column(0), pa.array(n, pa.int64()), pa.array(first), pa.array(second)], names=[f.name for f in schema])
+        del tab
+        K.give_back()
 
     return docs.select(F.col(id_col), F.col(text_col).cast("string").alias("text")).mapInArrow(run, schema)

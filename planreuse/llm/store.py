@@ -47,12 +47,14 @@ def written(df: DataFrame) -> DataFrame:
 
 
 @contextmanager
-def dropping_shuffles(spark: SparkSession) -> Iterator[None]:
-    """Frames made in this block give up their shuffle files when the action that made them ends; what is to be read again is cut or written first."""
-    key = "spark.sql.classic.shuffleDependency.fileCleanup.enabled"
-    before = spark.conf.get(key, "false")
-    spark.conf.set(key, "true")
+def dropping_shuffles(spark: SparkSession, batch_rows: int = 2000) -> Iterator[None]:
+    """What is computed in this block gives up its shuffle files when the action that made them ends, and goes to Python workers in smaller batches; what is to be read again is cut or written first."""
+    keys = {"spark.sql.classic.shuffleDependency.fileCleanup.enabled": "true", "spark.sql.execution.arrow.maxRecordsPerBatch": str(batch_rows)}
+    before = {k: spark.conf.get(k, None) for k in keys}
+    for k, v in keys.items():
+        spark.conf.set(k, v)
     try:
         yield
     finally:
-        spark.conf.set(key, before)
+        for k, v in before.items():
+            spark.conf.unset(k) if v is None else spark.conf.set(k, v)

@@ -22,7 +22,7 @@ from pyspark.sql import functions as F
 from pyspark.sql.types import ArrayType, BooleanType, DoubleType, IntegerType, LongType, StructField, StructType
 
 from planreuse.llm import kernels as K
-from planreuse.llm.store import written
+from planreuse.llm.store import dropping_shuffles, written
 
 PREFIXES = (4, 5, 6)
 
@@ -142,7 +142,13 @@ def _strong_pairs(sample: DataFrame, single: dict[int, float], n1: int, n0: int,
     return np.unique(parts[:, best])
 
 
-def learn(docs: DataFrame, labels: DataFrame, id_col: str = "doc_id", text_col: str = "text", label_col: str = "toxic", sample_rows: int = 20_000, terms: int = 1024, pairs: int = 256, reach: int = 6, buckets: int = 1 << 20) -> FactorizationMachine:
+def learn(docs: DataFrame, labels: DataFrame, **options) -> FactorizationMachine:
+    """_learn() in small batches."""
+    with dropping_shuffles(docs.sparkSession):
+        return _learn(docs, labels, **options)
+
+
+def _learn(docs: DataFrame, labels: DataFrame, id_col: str = "doc_id", text_col: str = "text", label_col: str = "toxic", sample_rows: int = 20_000, terms: int = 1024, pairs: int = 256, reach: int = 6, buckets: int = 1 << 20) -> FactorizationMachine:
     """Fit on at most `sample_rows` labelled rows that are not held out (those of least id hash; the bound of this model).
 
     The sample's ids are few enough to broadcast; rows that repeat an id count
