@@ -15,8 +15,11 @@ lists from being joined pair by pair are relations between sets:
 *   What is left of a list is divided into blocks by set size, and a member skips
     the blocks whose sizes cannot match its own.
 *   Two members' shared shingles are bounded from both sides by what each shares
-    with the leader. Most pairs are decided by that, linked or not, without
-    looking at the sets; only the others are verified.
+    with the leader. Many pairs are decided by that, linked or not, without
+    looking at the sets.
+*   The others are bounded once more, from bitmaps of the sets (a sixteenth to an
+    eighth of their bytes). Sets are sent only for pairs that this bound, too, lets
+    link.
 
 The result is the same as joining all pairs: a pair left out is connected
 already, or cannot reach the threshold. Links are exact on 64-bit shingle
@@ -39,9 +42,8 @@ from planreuse.llm.components import components
 from planreuse.llm.store import cut, dropping_shuffles, written
 
 _MOST_COMMON = 1 << 20  # entries of the table of common shingles that each worker holds (16 MB)
-
-
 _FEW_PAIRS = 200_000  # some 50 bytes each when broadcast
+_BITS = 4  # of a bitmap, per member of its set at least; under twice that
 
 
 def shingle_sets(texts: pa.Array, k: int) -> list[np.ndarray]:
@@ -67,6 +69,23 @@ def digest(s: np.ndarray) -> int:
     return int(K.mix(x).view(np.int64)[0])
 
 
+def bitmap(s: np.ndarray) -> np.ndarray:
+    """Packed bits, a power of two and eight at least, of which those are set that the low bits of the set's members name."""
+    m = 8 << max(0, (_BITS * len(s) - 1).bit_length() - 3)
+    on = np.zeros(m, dtype=np.uint8)
+    on[s & np.uint64(m - 1)] = 1
+    return np.packbits(on)
+
+
+def most_shared(x: np.ndarray, nx: int, y: np.ndarray, ny: int) -> int:
+    """Upper bound of the members that two sets of nx and ny share: a bit that one bitmap has alone stands for one member or more that the other set lacks."""
+    while len(x) > len(y):
+        x = x[: len(x) // 2] | x[len(x) // 2 :]
+    while len(y) > len(x):
+        y = y[: len(y) // 2] | y[len(y) // 2 :]
+    return min(nx - int(np.bitwise_count(x & ~y).sum()), ny - int(np.bitwise_count(y & ~x).sum()))
+
+
 def _rows(fields: dict[str, object]) -> StructType:
     return StructType([StructField(n, t) for n, t in fields.items()])
 
@@ -246,29 +265,39 @@ def _with_leaders(listed: DataFrame) -> DataFrame:
 
 
 def _verify(pairs: DataFrame, docs: DataFrame, k: int, block: int) -> DataFrame:
-    """Sizes and shared members of each pair (a, a_rep, b, b_rep): (a, b, na, nb, shared). Sets are sent to the blocks of pairs with the same b."""
+    """Sizes and shared members of each pair: (a, a_rep, b, b_rep, na, nb, shared)."""
+    return _meet(pairs, docs, k, block, False)
+
+
+def _bounded(pairs: DataFrame, docs: DataFrame, k: int, block: int) -> DataFrame:
+    """As _verify, but from bitmaps: shared is an upper bound."""
+    return _meet(pairs, docs, k, block, True)
+
+
+def _meet(pairs: DataFrame, docs: DataFrame, k: int, block: int, as_bitmaps: bool) -> DataFrame:
+    """Sets, or bitmaps of them, are sent to the blocks of pairs (a, a_rep, b, b_rep) with the same b."""
     inv = F.bitwise_not
     hubs = pairs.groupBy("b").agg(F.first("b_rep").alias("b_rep"), F.ceil(F.count(F.lit(1)) / block).cast("int").alias("blocks"))
     members = pairs.select(inv("b").alias("key"), "a", "a_rep", "b").join(hubs.select(inv("b").alias("key"), "blocks"), "key").select(F.col("a").alias("sig"), F.col("a_rep").alias("rep"), F.col("b").alias("hub"), F.pmod(F.xxhash64("a"), "blocks").cast("int").alias("salt"))
     heads = hubs.select(F.col("b").alias("sig"), F.col("b_rep").alias("rep"), F.col("b").alias("hub"), F.explode(F.sequence(F.lit(0), F.col("blocks") - 1)).alias("salt"))
     roles = members.unionByName(heads).groupBy(F.col("rep").alias("id"), "sig").agg(F.collect_list(F.struct("hub", "salt")).alias("roles"))
-    sent = _rows({"hub": LongType(), "salt": IntegerType(), "member": BooleanType(), "sig": LongType(), "members": BinaryType()})
-    result = _rows({"a": LongType(), "b": LongType(), "na": IntegerType(), "nb": IntegerType(), "shared": IntegerType()})
+    sent = _rows({"hub": LongType(), "salt": IntegerType(), "member": BooleanType(), "sig": LongType(), "rep": LongType(), "n": IntegerType(), "members": BinaryType()})
+    result = _rows({"a": LongType(), "a_rep": LongType(), "b": LongType(), "b_rep": LongType(), "na": IntegerType(), "nb": IntegerType(), "shared": IntegerType()})
 
     def send(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         rows: list[tuple] = []
         size = 0
 
         def packed() -> pa.RecordBatch:
-            return pa.record_batch([pa.array([r[i] for r in rows], t) for i, t in enumerate((pa.int64(), pa.int32(), pa.bool_(), pa.int64(), pa.binary()))], names=sent.names)
+            return pa.record_batch([pa.array([r[i] for r in rows], t) for i, t in enumerate((pa.int64(), pa.int32(), pa.bool_(), pa.int64(), pa.int64(), pa.int32(), pa.binary()))], names=sent.names)
 
         for b in K.slices(batches, "text"):
-            for s, sig, own in zip(shingle_sets(b.column(0), k), b.column(1).to_pylist(), b.column(2).to_pylist(), strict=True):
+            for s, sig, rep, own in zip(shingle_sets(b.column(0), k), b.column(1).to_pylist(), b.column(2).to_pylist(), b.column(3).to_pylist(), strict=True):
                 if not len(s) or digest(s) != sig:
                     continue  # another text under the same id
-                raw = s.tobytes()
+                raw = (bitmap(s) if as_bitmaps else s).tobytes()
                 for r in own:
-                    rows.append((r["hub"], r["salt"], r["hub"] != sig, sig, raw))
+                    rows.append((r["hub"], r["salt"], r["hub"] != sig, sig, rep, len(s), raw))
                     size += len(raw)
                     if size > 1 << 22:
                         yield packed()
@@ -277,20 +306,20 @@ def _verify(pairs: DataFrame, docs: DataFrame, k: int, block: int) -> DataFrame:
             yield packed()
 
     def meet(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        hub, head = None, None
+        hub, b_rep, nb, head = None, None, 0, None
         for b in batches:
             rows = []
-            for h, member, sig, raw in zip(b.column(0).to_pylist(), b.column(2).to_pylist(), b.column(3).to_pylist(), b.column(4), strict=True):
-                s = np.frombuffer(raw.as_buffer(), dtype=np.uint64)
+            for h, member, sig, rep, n, raw in zip(*(b.column(i).to_pylist() for i in (0, 2, 3, 4, 5)), b.column(6), strict=True):
+                s = np.frombuffer(raw.as_buffer(), dtype=np.uint8 if as_bitmaps else np.uint64)
                 if not member:
-                    hub, head = h, s
+                    hub, b_rep, nb, head = h, rep, n, s
                 elif h == hub:
-                    rows.append((sig, h, len(s), len(head), int(K.in_sorted(s, head).sum())))
+                    rows.append((sig, rep, h, b_rep, n, nb, most_shared(s, n, head, nb) if as_bitmaps else int(K.in_sorted(s, head).sum())))
             yield pa.record_batch([pa.array([r[i] for r in rows], f.dataType == LongType() and pa.int64() or pa.int32()) for i, f in enumerate(result)], names=result.names)
 
     if pairs.count() <= _FEW_PAIRS:  # a counted number: no text needs to be shuffled
         roles = F.broadcast(roles)
-    texts = docs.join(roles, "id").select("text", "sig", "roles")
+    texts = docs.join(roles, "id").select("text", "sig", "id", "roles")
     return texts.mapInArrow(send, sent).repartition("hub", "salt").sortWithinPartitions("hub", "salt", "member").mapInArrow(meet, result)
 
 
@@ -350,7 +379,8 @@ def jaccard_components(docs: DataFrame, id_col: str = "doc_id", text_col: str =
         links = first.where(linked).select("a", "b")
 
         left = cut(_pairs_left(written(_open_lists(starred, components(links), first)), percent))
-        more = cut(_verify(left.where("not sure"), known, k, block))
+        near = cut(_bounded(left.where("not sure"), known, k, block).where(linked).select("a", "a_rep", "b", "b_rep").distinct())
+        more = cut(_verify(near, known, k, block))
         parts = components(links.unionByName(left.where("sure").select("a", "b")).unionByName(more.where(linked).select("a", "b")))
 
         named = classes.where("sig is not null and id is not null").groupBy("sig").agg(F.min("id").alias("rep")).join(parts.withColumnRenamed("node", "sig"), "sig", "left").withColumn("part", F.coalesce("component", "sig"))

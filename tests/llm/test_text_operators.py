@@ -234,6 +234,46 @@ def test_jaccard_components(spark, options):
     assert [r["component_id"] for r in got if r["doc_id"] is None] == [None]
 
 
+def test_jaccard_sends_few_sets(spark, monkeypatch):
+    """Pairs of long texts that share a passage are told apart by bitmaps; only pairs near the threshold have their sets sent."""
+    from planreuse.llm import jaccard_join
+
+    rng = random.Random(5)
+    passage = [f"p{i}" for i in range(150)]
+    rows = [(i, " ".join([*passage, *(f"v{rng.randint(0, 10**9)}" for _ in range(1200))])) for i in range(40)]
+    rows += [(100 + i, " ".join([*rows[i][1].split(" ")[: -50 * (i % 5 + 1)], *(f"w{rng.randint(0, 10**9)}" for _ in range(50 * (i % 5 + 1)))])) for i in range(20)]
+    sent = []
+    verify = jaccard_join._verify
+
+    def counted(pairs, *args):
+        sent.append((pairs.count(), pairs.select("a", "b").distinct().count()))
+        return verify(pairs, *args)
+
+    monkeypatch.setattr(jaccard_join, "_verify", counted)
+    got = jaccard_join.jaccard_components(spark.createDataFrame([*rows, *rows[:3]], "doc_id long, text string")).collect()
+    want = jaccard(rows, 4, 85)
+    assert len(got) == 63 and all((r["n_shingles"], r["component_id"]) == want[r["doc_id"]] for r in got)
+    assert len({want[i][1] for i, _ in rows}) < 60
+    assert sent[-1][0] == sent[-1][1] <= 40  # of 1,762
+
+
+def test_jaccard_bitmaps_bound():
+    """The bound from bitmaps never falls below what two sets share, whatever their sizes, and is exact for equal sets."""
+    import numpy as np
+
+    from planreuse.llm.jaccard_join import bitmap, most_shared
+
+    rng = np.random.default_rng(6)
+    for _ in range(300):
+        a = np.unique(rng.integers(0, 2**64, rng.integers(1, 700), dtype=np.uint64))
+        b = np.unique(np.r_[rng.choice(a, rng.integers(0, len(a) + 1)), rng.integers(0, 2**64, rng.integers(1, 700), dtype=np.uint64)])
+        got = most_shared(bitmap(a), len(a), bitmap(b), len(b))
+        assert len(np.intersect1d(a, b)) <= got <= min(len(a), len(b)) and got == most_shared(bitmap(b), len(b), bitmap(a), len(a))
+        assert most_shared(bitmap(a), len(a), bitmap(a), len(a)) == len(a)
+    x, y = (np.unique(rng.integers(0, 2**64, 2000, dtype=np.uint64)) for _ in range(2))
+    assert 100 * (s := most_shared(bitmap(x), len(x), bitmap(y), len(y))) < 85 * (len(x) + len(y) - s)
+
+
 def test_jaccard_repeated_ids(spark):
     """Rows that share an id but not a text are documents of their own."""
     from planreuse.llm.jaccard_join import jaccard_components
